@@ -11,9 +11,14 @@ from pyspark.sql import DataFrame
 
 
 def plan_text(df: DataFrame) -> str:
-    out = io.StringIO()
-    with contextlib.redirect_stdout(out):
-        df.explain("formatted")
+    conf, key = df.sparkSession.conf, "spark.sql.maxMetadataStringLength"
+    before, out = conf.get(key), io.StringIO()
+    conf.set(key, "100000")
+    try:
+        with contextlib.redirect_stdout(out):
+            df.explain("formatted")
+    finally:
+        conf.set(key, before)
     return out.getvalue()
 
 
@@ -28,7 +33,7 @@ def exchanges(df: DataFrame) -> int:
 
 
 def pushed_filters(df: DataFrame) -> list[str]:
-    return re.findall(r"PushedFilters: \[(.*?)\]", plan_text(df))
+    return re.findall(r"PushedFilters: \[(.*)\]", plan_text(df))
 
 
 def read_schema(df: DataFrame) -> list[str]:

@@ -28,26 +28,31 @@ def attach(stream: DataFrame, store: CubeStore, spec: CubeSpec, to_cells: Callab
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint)
 
 
+def watermarked(events: DataFrame, late: str | None) -> DataFrame:
+    """Watermarks are kept on instants, so times without a zone are read in the session's."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late) if late else events
+
+
 def hourly(events: DataFrame, late: str | None = None) -> DataFrame:
     """Tumbling hours of each event type; `late` bounds state by a watermark for streams."""
-    df = events.withWatermark("ts", late) if late else events
+    df = watermarked(events, late)
     return df.groupBy(F.window("ts", "1 hour").alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum("cents").alias("cents")).select(F.col("w.start").alias("start"), "event_type", "n", "cents")
 
 
 def sliding(events: DataFrame, length: str = "2 hours", step: str = "1 hour", late: str | None = None) -> DataFrame:
-    df = events.withWatermark("ts", late) if late else events
+    df = watermarked(events, late)
     return df.groupBy(F.window("ts", length, step).alias("w"), "event_type").agg(F.count("*").alias("n"), F.sum("cents").alias("cents")).select(F.col("w.start").alias("start"), "event_type", "n", "cents")
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str | None = None) -> DataFrame:
     """Sessions of each user, apart by `gap` without events."""
-    df = events.withWatermark("ts", late) if late else events
+    df = watermarked(events, late)
     return df.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"), F.sum("cents").alias("cents")).select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", "cents")
 
 
 def once_each(events: DataFrame, late: str = "1 day") -> DataFrame:
     """Events less those whose id came before, within the watermark."""
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+    return watermarked(events, late).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def with_labels(events: DataFrame, labels: DataFrame, on: str) -> DataFrame:
