@@ -59,7 +59,7 @@ def put(batch: pa.RecordBatch, name: str, values: pa.Array) -> pa.RecordBatch:
 
 
 def map_columns(
-    df: DataFrame, work: Callable[[pa.RecordBatch], dict[str, pa.Array]], added: dict[str, T.DataType]
+    df: DataFrame, work: Callable[[pa.RecordBatch], dict[str, pa.Array]], added: dict[str, T.DataType], limit: int = 8 << 20
 ) -> DataFrame:
     """df with columns computed a batch at a time; all others pass through as Arrow. A column of a name in `added` is replaced."""
     fields = [T.StructField(f.name, added.get(f.name, f.dataType), True) for f in df.schema.fields]
@@ -68,7 +68,7 @@ def map_columns(
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in sliced(batch):
+            for part in sliced(batch, limit):
                 out = part
                 for name, values in work(part).items():
                     out = put(out, name, values)
@@ -77,7 +77,7 @@ def map_columns(
     return df.mapInArrow(run, T.StructType(fields))
 
 
-def sliced(batch: pa.RecordBatch, limit: int = 24 << 20) -> Iterator[pa.RecordBatch]:
+def sliced(batch: pa.RecordBatch, limit: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Parts of about `limit` bytes, a row at least: very long texts never pile up in one step."""
     n = batch.num_rows
     step = max(1, n if batch.nbytes <= limit else int(n * limit / batch.nbytes))

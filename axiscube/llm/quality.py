@@ -26,7 +26,7 @@ _MASK = np.uint64(DIMS - 1)
 class _Ids(dict):
     """Token to hash, kept for at most `most` tokens."""
 
-    def __init__(self, most: int = 1 << 19) -> None:
+    def __init__(self, most: int = 1 << 17) -> None:
         super().__init__()
         self.most = most
 
@@ -41,12 +41,12 @@ def features(text: bytes | None, ids: dict) -> np.ndarray:
     """The distinct hashed 1- and 2-grams of the whole text, and one for the number, in powers of two, of words that follow themselves."""
     tokens = _TOKEN.findall((text or b"").translate(LOWER))
     if not tokens:
-        return np.zeros(0, np.int64)
+        return np.zeros(0, np.int32)
     h = np.fromiter(map(ids.__getitem__, tokens), np.uint64, len(tokens))
     one = (h * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(40)
     two = ((h[:-1] * np.uint64(0xC2B2AE3D27D4EB4F)) ^ (h[1:] * np.uint64(0x165667B19E3779F9))) >> np.uint64(40)
     again = np.uint64(int((h[1:] == h[:-1]).sum()).bit_length())
-    return np.unique(np.r_[one, two, again] & _MASK).astype(np.int64)
+    return np.unique(np.r_[one, two, again] & _MASK).astype(np.int32)
 
 
 def dual_coordinate_descent(rows: list[np.ndarray], values: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = 20, seed: int = 7) -> np.ndarray:
