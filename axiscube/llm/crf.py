@@ -102,10 +102,10 @@ def viterbi(e: np.ndarray, trans: np.ndarray, layout: Layout) -> np.ndarray:
 class Lexicon:
     """Emission scores of words as themselves, as the word before and as the word after, kept for at most `most` words."""
 
-    def __init__(self, weight: np.ndarray, features: Callable[[bytes], tuple[list[int], list[int], list[int]]], most: int = 1 << 19) -> None:
+    def __init__(self, weight: np.ndarray, features: Callable[[bytes], tuple[list[int], list[int], list[int]]], most: int = 1 << 17) -> None:
         self.weight, self.features, self.most = weight, features, most
         self.ids: dict[bytes, int] = {}
-        self.rows = np.zeros((0, 3, weight.shape[1]))
+        self.rows = np.zeros((0, 3, weight.shape[1]), np.float32)
 
     def scores(self, words: list[bytes], layout: Layout) -> np.ndarray:
         if len(self.ids) > self.most:
@@ -115,14 +115,14 @@ class Lexicon:
             for w in new:
                 self.ids[w] = len(self.ids)
             made = [self.features(w) for w in new]
-            out = np.empty((len(new), 3, self.weight.shape[1]))
+            out = np.empty((len(new), 3, self.weight.shape[1]), np.float32)
             for role in range(3):
                 flat = np.array([f for m in made for f in m[role]], np.int64)
                 cuts = np.r_[0, np.cumsum([len(m[role]) for m in made])[:-1]]
                 out[:, role] = np.add.reduceat(self.weight[flat], cuts, axis=0)
             self.rows = np.concatenate([self.rows, out])
         ids = np.fromiter(map(self.ids.__getitem__, words), np.int64, len(words))
-        e = self.rows[ids, 0]
+        e = self.rows[ids, 0].astype(np.float64)
         if len(ids) > 1:
             joined = ~layout.first[1:]
             e[1:][joined] += self.rows[ids[:-1][joined], 1]

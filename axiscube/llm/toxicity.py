@@ -41,13 +41,20 @@ def features(word: bytes) -> tuple[list[int], list[int], list[int]]:
 
 def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: float = 20.0) -> set[bytes]:
     """Word forms and beginnings (marked by a leading ^) of toxic documents that are `times` more frequent there."""
-    seen = {0: Counter(), 1: Counter()}
+    def forms(words: list[bytes]) -> set[bytes]:
+        own = set(words)
+        return own | {b"^" + s for w in own for s in stems(w)}
+
+    toxic, others = Counter(), Counter()
+    for words, t in zip(docs, y.tolist(), strict=True):
+        if t:
+            toxic.update(forms(words))
+    often = {f for f, n in toxic.items() if n >= least}
     for words, t in zip(docs, y.tolist(), strict=True):
-        forms = set(words)
-        forms |= {b"^" + s for w in forms for s in stems(w)}
-        seen[t].update(forms)
+        if not t:
+            others.update(forms(words) & often)
     n1, n0 = y.sum() + 1, (y == 0).sum() + 1
-    return {f for f, n in seen[1].items() if n >= least and (n + 0.5) / n1 >= times * (seen[0][f] + 0.5) / n0}
+    return {f for f in often if (toxic[f] + 0.5) / n1 >= times * (others[f] + 0.5) / n0}
 
 
 def _words(text: bytes | None) -> list[bytes]:
@@ -62,7 +69,8 @@ def _summary(p: np.ndarray) -> tuple[float, float]:
 
 def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
     """A model from (id, text, toxic) rows; without both classes, one that scores every text by the prior."""
-    docs = [_words(None if t is None else t.encode()) for _, t, _ in rows]
+    known: dict[bytes, bytes] = {}  # one object for each word
+    docs = [[known.setdefault(w, w) for w in _words(None if t is None else t.encode())] for _, t, _ in rows]
     y = np.array([int(bool(t)) for *_, t in rows], np.int64)
     if not (len(y) and y.any() and not y.all()):
         prior = (y.sum() + 1) / (len(y) + 2)
@@ -78,8 +86,9 @@ def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
             tags += [int(y[i] == 1 and (w in marks or any(b"^" + s in marks for s in stems(w)))) for w in docs[i]]
     weight, trans = crf.train(words, np.array(lengths), np.array(tags, np.int64), features, DIMS, 2)
     model = {"weight": weight.astype(np.float32), "trans": trans}
-    at = _scored(docs, crf.Lexicon(model["weight"], features), trans)
-    model["curve"] = fit_logistic(np.array([_summary(p) for p in at]), y.astype(float))
+    lexicon = crf.Lexicon(model["weight"], features)
+    told = [_summary(p) for i in range(0, len(docs), 200) for p in _scored(docs[i : i + 200], lexicon, trans)]
+    model["curve"] = fit_logistic(np.array(told), y.astype(float))
     return model
 
 
@@ -120,7 +129,7 @@ def score_toxicity(docs: DataFrame, model: dict, out: str = "toxic_score", spans
         found = [_offsets(t, p, least) if len(p) and p.max() >= least else [] for t, p in zip(texts, at, strict=True)]
         return {out: pa.array(logistic(z), pa.float64()), spans: pa.array(found, arrow_spans)}
 
-    return map_columns(docs, work, {out: T.DoubleType(), spans: SPANS})
+    return map_columns(docs, work, {out: T.DoubleType(), spans: SPANS}, 2 << 20)
 
 
 def _offsets(text: bytes, p: np.ndarray, least: float) -> list[dict]:
