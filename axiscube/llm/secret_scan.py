@@ -8,6 +8,7 @@ other names and forms. Base spans always stay; decoded spans that touch none of
 from __future__ import annotations
 
 import re
+from collections import Counter
 from zlib import crc32
 
 import numpy as np
@@ -23,7 +24,7 @@ from .models import fit_in_task
 DIMS = 1 << 16
 OUT, BEGIN, INSIDE = 0, 1, 2
 # The base patterns and the least lengths of what they find.
-ASSIGN = re.compile(r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
+ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")  # runs, as a shorter one has no part of 32
 ASSIGN_LEAST, ACCESS_LEAST = 8, 16
@@ -59,18 +60,49 @@ def _shape(w: str) -> str:
     return out[:12]
 
 
-def features(word: bytes) -> tuple[list[int], list[int], list[int]]:
-    w = word.decode("utf-8", "replace")
-    core = w.strip(_EDGE)
-    low = core.lower()
-    shape, size = _shape(core), min(len(core) // 4, 12)
-    kinds = sum((any(c.islower() for c in core), any(c.isupper() for c in core), any(c.isdigit() for c in core), any(not c.isalnum() for c in core)))
-    name = re.split(r"[:=\"']", low, maxsplit=1)[0][:20]
-    marks = "".join(c for c in "=:_-+/" if c in core)
-    odd = len(core) >= 16 and all(c in "0123456789abcdef" for c in core)
-    own = [0, _h("shape", shape), _h("size", size), _h("kinds", (kinds, size)), _h("name", name), _h("marks", (marks, size)), _h("hex", odd), _h("digits", sum(c.isdigit() for c in core) * 4 // max(1, len(core)))]
-    side = name if len(low) <= 20 else "long"
-    return own, [_h("before", side), _h("bshape", shape)], [_h("after", side), _h("ashape", shape)]
+_EDGE_BYTES = _EDGE.encode()
+
+
+class WordFeatures:
+    """Features of words as themselves and as neighbours. Words of one form share their features; a name counts only if it is one of `names`, those that stood in or beside marked tokens in training."""
+
+    def __init__(self, names: frozenset[bytes]) -> None:
+        self.names = names
+        self.known: dict[tuple, tuple[list[int], list[int], list[int]]] = {}
+
+    def __call__(self, word: bytes) -> tuple[list[int], list[int], list[int]]:
+        core = word.strip(_EDGE_BYTES).rstrip(b".")
+        name = re.split(rb"[:=\"']", core, maxsplit=1)[0].lower() if b"=" in core or b":" in core else core.lower()
+        name = name if name in self.names else b""
+        size = min(len(core) // 4, 12)
+        if core.isalpha() and core.islower() and len(core) < 16:
+            form = ("a", size, 1, "", False, 0)
+        else:
+            w = core.decode("utf-8", "replace")
+            kinds = sum((any(c.islower() for c in w), any(c.isupper() for c in w), any(c.isdigit() for c in w), any(not c.isalnum() for c in w)))
+            odd = len(w) >= 16 and all(c in "0123456789abcdef" for c in w)
+            form = (_shape(w), size, kinds, "".join(c for c in "=:_-+/" if c in w), odd, sum(c.isdigit() for c in w) * 4 // max(1, len(w)))
+        key = (name, form)
+        made = self.known.get(key)
+        if made is None:
+            if len(self.known) >= 1 << 15:
+                self.known.clear()
+            shape, size, kinds, marks, odd, digits = form
+            own = [0, _h("shape", shape), _h("size", size), _h("kinds", (kinds, size)), _h("name", name), _h("marks", (marks, size)), _h("hex", odd), _h("digits", digits)]
+            made = self.known[key] = own, [_h("before", name), _h("bshape", shape)], [_h("after", name), _h("ashape", shape)]
+        return made
+
+
+def _names_near(words: list[bytes], tags: list[int], most: int = 4000) -> frozenset[bytes]:
+    """The commonest name parts of marked tokens and of the word before each."""
+    seen: Counter[bytes] = Counter()
+    for i in np.flatnonzero(np.array(tags)).tolist():
+        for w in words[max(0, i - 1) : i + 1]:
+            core = w.strip(_EDGE_BYTES).rstrip(b".")
+            name = re.split(rb"[:=\"']", core, maxsplit=1)[0].lower()
+            if 0 < len(name) <= 20:
+                seen[name] += 1
+    return frozenset(n for n, k in sorted(seen.items(), key=lambda x: (-x[1], x[0]))[:most] if k > 2)
 
 
 def _file(text: bytes) -> int:
@@ -99,7 +131,7 @@ def _tagged(text: str) -> list[int]:
     return tags
 
 
-def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
+def fit(rows: list[tuple], most_words: int = 300_000) -> dict:
     """A model from (id, text) rows; texts with base spans come first, and words stop at `most_words`."""
     texts = [t for _, t in rows if t]
     marked = [t for t in texts if base_spans(t)]
@@ -116,10 +148,11 @@ def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
             tags += _tagged(t)
             extra += [_file(raw)] * len(mine)
     if not marked:
-        return {"weight": np.tile([1.0, 0.0, 0.0], (DIMS, 1)).astype(np.float32), "trans": np.zeros((3, 3))}
-    weight, trans = crf.train(words, np.array(lengths), np.array(tags, np.int64), features, DIMS, 3, np.array(extra, np.int64))
+        return {"weight": np.tile([1.0, 0.0, 0.0], (DIMS, 1)).astype(np.float32), "trans": np.zeros((3, 3)), "names": frozenset()}
+    names = _names_near(words, tags)
+    weight, trans = crf.train(words, np.array(lengths), np.array(tags, np.int64), WordFeatures(names), DIMS, 3, np.array(extra, np.int64))
     trans[OUT, INSIDE] = -1e4  # a secret begins before it goes on
-    return {"weight": weight.astype(np.float32), "trans": trans}
+    return {"weight": weight.astype(np.float32), "trans": trans, "names": names}
 
 
 def fit_secrets(docs: DataFrame, rows: int = 6000, id_col: str = "doc_id", text_col: str = "text") -> dict:
@@ -128,14 +161,15 @@ def fit_secrets(docs: DataFrame, rows: int = 6000, id_col: str = "doc_id", text_
     return fit_in_task(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id"), fit)
 
 
-def crf_spans(texts: list[bytes], model: dict, lexicon: crf.Lexicon) -> list[list[tuple[int, int]]]:
-    """Byte spans that Viterbi decoding tags, less quotes and brackets at their edges."""
+def crf_spans(texts: list[bytes], model: dict, lexicon: crf.Lexicon, caution: float = 1.0) -> list[list[tuple[int, int]]]:
+    """Byte spans of the tokens that Viterbi decoding tags; `caution` is added to each token's score of lying outside."""
     tokens = [_tokens(t) for t in texts]
     words = [w for d in tokens for w in d]
     if not words:
         return [[] for _ in texts]
     layout = crf.Layout(np.array([n for d in tokens for n in crf.split(len(d))], np.int64))
     e = lexicon.scores(words, layout) + np.repeat(model["weight"][[_file(t) for t in texts]], [len(d) for d in tokens], axis=0)
+    e[:, OUT] += caution
     parts = np.split(crf.viterbi(e, model["trans"], layout), np.cumsum([len(d) for d in tokens])[:-1])
     out = []
     for text, tags in zip(texts, parts, strict=True):
@@ -167,7 +201,7 @@ def find_secrets(docs: DataFrame, model: dict, out: str = "secrets", text_col: s
     def work(batch: pa.RecordBatch):
         model = held.value
         if not kept:
-            kept.append(crf.Lexicon(model["weight"], features))
+            kept.append(crf.Lexicon(model["weight"], WordFeatures(model["names"])))
         texts = [t or b"" for t in texts_of(batch, text_col)]
         rows = []
         for raw, more in zip(texts, crf_spans(texts, model, kept[0]), strict=True):
@@ -184,4 +218,4 @@ def find_secrets(docs: DataFrame, model: dict, out: str = "secrets", text_col: s
             rows.append([{"kind": k, "start": x, "end": y} for k, x, y in sorted(spans, key=lambda p: (p[1], (*KINDS, "crf").index(p[0]), p[2]))])
         return {out: pa.array(rows, kind)}
 
-    return map_columns(docs, work, {out: T.ArrayType(SPAN)})
+    return map_columns(docs, work, {out: T.ArrayType(SPAN)}, 2 << 20)
