@@ -12,34 +12,30 @@ from pyspark.sql import functions as F
 from ..domain import CubeSpec
 from ..measures import combine, difference, running
 from ..plans.build import DRIVER_AXIS, choose_path, plan_build
-from ..techniques.core import AxisEncoding
 from .base import densify
 
 
-def _lo(df: DataFrame, c: str, enc: AxisEncoding) -> DataFrame:
-    """df with `_lo` of coordinate c: an expression, or a broadcast table of the axis's n rows."""
-    expr = enc.lo_expr(F.col(c))
-    if expr is not None:
-        return df.withColumn("_lo", expr.cast("int"))
-    if enc.n > DRIVER_AXIS:
-        raise ValueError("an axis this long needs an encoding with an expression for lo")
-    table = enc.axis_table(df.sparkSession).withColumnsRenamed({"j": "_j", "lo": "_lo"})
-    return df.join(F.broadcast(table), df[c] == F.col("_j")).drop("_j")
+def _less_before(df: DataFrame, spec: CubeSpec, i: int) -> DataFrame:
+    """Running sums `_p_*` at each cell less those just before its run.
 
-
-def _minus_before(df: DataFrame, spec: CubeSpec, i: int) -> DataFrame:
-    """Running sums `_p_*` at each cell less those at the cell before its run; both sides are dealt by the other axes already."""
-    others = [c for j, c in enumerate(spec.coords) if j != i]
-    before = df.select(*[F.col(c).alias(f"_o_{c}") for c in others], F.col(spec.coords[i]).alias("_at"), *[F.col(f"_p_{v}").alias(f"_q_{v}") for v in spec.values])
-    cond = F.col("_at") == F.col("_lo") - 1
-    for c in others:
-        cond &= F.col(c) == F.col(f"_o_{c}")
-    joined = df.join(before, cond, "left")
-    return joined.select("addr", *spec.coords, *[difference(F.col(f"_p_{v}"), F.col(f"_q_{v}"), spec.group(v)).alias(v) for v in spec.values])
+    A running sum goes to its own cell and, with opposite sign, to the cells whose runs start just after it; as rows are dealt by the other axes
+    already, adding them up takes no shuffle, and the plan below stands once, however many axes follow.
+    """
+    enc, c = spec.encodings[i], spec.coords[i]
+    others = [x for j, x in enumerate(spec.coords) if j != i]
+    after = enc.after_expr(F.col(c))
+    if after is None:
+        table = enc.after_table(df.sparkSession).withColumnsRenamed({"k": "_k"})
+        df = df.join(F.broadcast(table) if enc.n <= DRIVER_AXIS else table, df[c] == F.col("_k"), "left").drop("_k")
+        after = F.coalesce(F.col("after"), F.array().cast("array<int>"))
+    own = F.array(F.struct(F.col(c).alias("j"), F.lit(1).alias("w")))
+    rows = df.withColumn("_e", F.explode(F.concat(own, F.transform(after, lambda j: F.struct(j.alias("j"), F.lit(-1).alias("w"))))))
+    made = rows.groupBy(*others, F.col("_e.j").alias(c)).agg(*[combine(f"_p_{v}", spec.group(v), F.col("_e.w")).alias(v) for v in spec.values])
+    return made.select(spec.addr().alias("addr"), *spec.coords, *[F.col(v).cast(df.schema[f"_p_{v}"].dataType).alias(v) for v in spec.values])
 
 
 def encode_window(df: DataFrame, spec: CubeSpec, i: int) -> DataFrame:
-    """One axis by windows. Prefix, equal-block local and anchored encodings need block windows alone; others look up the running sum before each run."""
+    """One axis by windows. Prefix, equal-block local and anchored encodings need block windows alone; others take running sums less those before each run."""
     enc, c = spec.encodings[i], spec.coords[i]
     if enc.name == "raw":
         return df
@@ -61,7 +57,7 @@ def encode_window(df: DataFrame, spec: CubeSpec, i: int) -> DataFrame:
                 made[v] = F.when(F.col(c) == block, running(v, spec.group(v), line)).otherwise(rest)
         return df.select("addr", *spec.coords, *[made[v].alias(v) for v in spec.values])
     summed = df.select("addr", *spec.coords, *[running(v, spec.group(v), line).alias(f"_p_{v}") for v in spec.values])
-    return _minus_before(_lo(summed, c, enc), spec, i)
+    return _less_before(summed, spec, i)
 
 
 def encode_scan(df: DataFrame, spec: CubeSpec, i: int, chunk: int = 1 << 16) -> DataFrame:
@@ -72,14 +68,15 @@ def encode_scan(df: DataFrame, spec: CubeSpec, i: int, chunk: int = 1 << 16) ->
     others = [x for j, x in enumerate(spec.coords) if j != i]
     mine = ((F.col(c) - F.pmod(F.col(c), F.lit(chunk))) / F.lit(chunk)).cast("int")
     df = df.withColumn("_chunk", mine)
-    totals = df.groupBy(*others, "_chunk").agg(*[combine(v, spec.group(v)) for v in spec.values])
+    inner = Window.partitionBy(*others, "_chunk").orderBy(c).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    local = df.select("addr", *spec.coords, "_chunk", *[running(v, spec.group(v), inner).alias(f"_w_{v}") for v in spec.values])
+    # The last running sum of a chunk is its total; both uses of `local` read one shuffle.
+    totals = local.where((F.pmod(F.col(c), F.lit(chunk)) == chunk - 1) | (F.col(c) == enc.n - 1))
     line = Window.partitionBy(*([F.col(x) for x in others] or [F.lit(0)])).orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = totals.select(*[F.col(x).alias(f"_t_{x}") for x in [*others, "_chunk"]], *[running(v, spec.group(v), line).alias(f"_t_{v}") for v in spec.values])
+    offsets = totals.select(*[F.col(x).alias(f"_t_{x}") for x in [*others, "_chunk"]], *[running(f"_w_{v}", spec.group(v), line).alias(f"_t_{v}") for v in spec.values])
     cond = F.lit(True)
     for x in [*others, "_chunk"]:
         cond &= F.col(x) == F.col(f"_t_{x}")
-    inner = Window.partitionBy(*others, "_chunk").orderBy(c).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    local = df.select("addr", *spec.coords, "_chunk", *[running(v, spec.group(v), inner).alias(f"_w_{v}") for v in spec.values])
 
     def plus(v: str) -> Column:
         g, b = spec.group(v), F.coalesce(F.col(f"_t_{v}"), F.lit(0).cast("bigint"))
@@ -89,7 +86,7 @@ def encode_scan(df: DataFrame, spec: CubeSpec, i: int, chunk: int = 1 << 16) ->
         return F.pmod(out, F.lit(int(g[4:]))).cast("bigint") if g.startswith("mod:") else out
 
     summed = local.join(offsets, cond, "left").select("addr", *spec.coords, *[plus(v).alias(f"_p_{v}") for v in spec.values])
-    return _minus_before(_lo(summed, c, enc), spec, i)
+    return _less_before(summed, spec, i)
 
 
 def encode_tile(df: DataFrame, spec: CubeSpec, which: Sequence[int]) -> DataFrame:

@@ -104,7 +104,7 @@ def cell_value(cube: DataFrame, spec: CubeSpec, cell: Sequence[int]) -> DataFram
 def batch_cells(queries: DataFrame, spec: CubeSpec) -> DataFrame:
     """(qid, addr, w): the cells that each query (qid, lo1, hi1, lo2, ...) reads.
 
-    The walks of both ends come from broadcast tables of each axis; cells on both walks cancel before axes are multiplied, so that the rows of a
+    The walks of both ends are expressions or come from broadcast tables of each axis; cells on both walks cancel before axes are multiplied, so that the rows of a
     query are the cells it reads.
     """
     df = queries
@@ -115,10 +115,11 @@ def batch_cells(queries: DataFrame, spec: CubeSpec) -> DataFrame:
         if e.name == "raw":
             cells = F.when(F.col(lo) <= F.col(hi), F.transform(F.sequence(lo, hi), lambda l: F.struct(l.cast("int").alias("l"), F.lit(1).cast("bigint").alias("w"))))
         else:
-            table = e.chain_table(spark)
-            ends = table.withColumnsRenamed({"y": "_hy", "cells": "_hc"})
-            starts = table.withColumnsRenamed({"y": "_ly", "cells": "_lc"})
-            df = df.join(F.broadcast(ends), F.col(hi) == F.col("_hy")).join(F.broadcast(starts), F.col(lo) - 1 == F.col("_ly"))
+            end, before = e.chain_expr(F.col(hi)), e.chain_expr(F.col(lo) - 1)
+            if end is not None:
+                df = df.withColumns({"_hc": end, "_lc": before})
+            else:
+                df = _walks(df, e.chain_table(spark), lo, hi)
             less = F.transform(F.array_except("_lc", "_hc"), lambda p: F.struct(p["l"].alias("l"), (-p["w"]).alias("w")))
             cells = F.when(F.col(lo) <= F.col(hi), F.concat(F.array_except("_hc", "_lc"), less))
         df = df.withColumn(out, F.explode(cells)).drop("_hy", "_hc", "_ly", "_lc")
@@ -127,6 +128,13 @@ def batch_cells(queries: DataFrame, spec: CubeSpec) -> DataFrame:
     return df.select("qid", addr.alias("addr"), w.alias("w"))
 
 
+def _walks(df: DataFrame, table: DataFrame, lo: str, hi: str) -> DataFrame:
+    """df with the walks of both ends, from the broadcast table of an axis's walks."""
+    ends = table.withColumnsRenamed({"y": "_hy", "cells": "_hc"})
+    starts = table.withColumnsRenamed({"y": "_ly", "cells": "_lc"})
+    return df.join(F.broadcast(ends), F.col(hi) == F.col("_hy")).join(F.broadcast(starts), F.col(lo) - 1 == F.col("_ly"))
+
+
 def range_agg_batch(cube: DataFrame, spec: CubeSpec, queries: DataFrame, finish: bool = True, costs: bool = False) -> DataFrame:
     """(qid, measures) of each query (qid, lo1, hi1, ...); with costs, also `cells`, the distinct cells read. Queries with an empty range give the identity."""
     cells = batch_cells(queries, spec).withColumnsRenamed({"addr": "_addr"})

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Mapping, Sequence
+from itertools import product
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -13,6 +14,8 @@ from ..plans.build import choose_path
 from .construct import build_cube, encode_scatter
 from .query import cell_value
 
+LISTED = 100_000  # cells of one change that the driver lists
+
 
 def normalise(deltas: DataFrame, spec: CubeSpec) -> DataFrame:
     """One change for each cell."""
@@ -49,8 +52,15 @@ def _change(cube: DataFrame, spec: CubeSpec, cell: Sequence[int], values: Mappin
 
 
 def apply_delta(cube: DataFrame, spec: CubeSpec, cell: Sequence[int], values: Mapping[str, int]) -> DataFrame:
-    """cube with one source cell changed by `values`, as one more layer of the few cells that this touches."""
-    return cube.unionByName(fan_out(_change(cube, spec, cell, values), spec))
+    """cube with one source cell changed by `values`, as one more layer of the cells that this touches; they are listed on the driver up to `LISTED`."""
+    if touched(spec, cell) > LISTED or any(not e.integral for e in spec.encodings):
+        return cube.unionByName(fan_out(_change(cube, spec, cell, values), spec))
+    rows = []
+    for cells in product(*[e.touched_by(u) for e, u in zip(spec.encodings, cell, strict=True)]):
+        rows.append((sum(c * s for c, s in zip(cells, spec.strides, strict=True)), *cells, *[int(values.get(v, 0)) for v in spec.values]))
+    kinds = ", ".join(["addr bigint", *(f"{c} int" for c in spec.coords), *(f"{v} bigint" for v in spec.values)])
+    layer = cube.sparkSession.createDataFrame(rows, kinds)
+    return cube.unionByName(layer.select("addr", *spec.coords, *[F.col(v).cast(cube.schema[v].dataType).alias(v) for v in spec.values]))
 
 
 def set_cell(cube: DataFrame, spec: CubeSpec, cell: Sequence[int], values: Mapping[str, int]) -> DataFrame:

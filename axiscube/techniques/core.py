@@ -37,6 +37,14 @@ class AxisEncoding:
         """The start of j's block, for encodings that block windows can build."""
         return None
 
+    def chain_expr(self, y: Column) -> Column | None:
+        """The walk of an end as an array of (l, w), or None where it needs the chain table."""
+        return None
+
+    def after_expr(self, k: Column) -> Column | None:
+        """The cells whose runs start just after k as an array, or None where it needs a table."""
+        return None
+
     def describe(self) -> str:
         return f"{self.name}({self.n})"
 
@@ -141,6 +149,10 @@ class AxisEncoding:
                 touched[k].append((j, 1))
         return spark.createDataFrame(list(enumerate(touched)), "k int, cells array<struct<l:int,w:bigint>>")
 
+    def after_table(self, spark: SparkSession) -> DataFrame:
+        """(k, after): the cells whose runs start just after k."""
+        return self.axis_table(spark).where("lo > 0").groupBy((F.col("lo") - 1).alias("k")).agg(F.collect_list("j").alias("after"))
+
     def unit_table(self, spark: SparkSession) -> DataFrame:
         """(j, l, w): the cells that give source cell j back."""
         rows = [(j, l, w) for j in range(self.n) for l, w in self.needed_for(j, j).items()]
@@ -153,6 +165,14 @@ def _frame(spark: SparkSession, columns: dict, schema: str) -> DataFrame:
     return spark.createDataFrame(pd.DataFrame(columns), schema)
 
 
+def _step(y: Column) -> Column:
+    return F.struct(y.cast("int").alias("l"), F.lit(1).cast("bigint").alias("w"))
+
+
+def _no_steps() -> Column:
+    return F.array().cast("array<struct<l:int,w:bigint>>")
+
+
 class Raw(AxisEncoding):
     """The source itself: a range reads all of its cells, an update one."""
 
@@ -182,6 +202,12 @@ class Prefix(AxisEncoding):
     def lo_expr(self, j):
         return F.lit(0)
 
+    def chain_expr(self, y):
+        return F.when(y >= 0, F.array(_step(y))).otherwise(_no_steps())
+
+    def after_expr(self, k):
+        return F.array().cast("array<int>")
+
     def block_expr(self, j):
         return F.lit(0)
 
@@ -241,6 +267,18 @@ class Anchored(AxisEncoding):
     def block_expr(self, j):
         return None if self.s is None or self.heads == "last" else (j - j % self.s)
 
+    def chain_expr(self, y):
+        if self.s is None or self.heads == "last":
+            return None
+        head = y - y % self.s
+        return F.when(y < 0, _no_steps()).when(y == head, F.array(_step(y))).otherwise(F.array(_step(y), _step(head)))
+
+    def after_expr(self, k):
+        if self.s is None or self.heads == "last":
+            return None
+        last = F.least(k + self.s - 1, F.lit(self.n - 1))
+        return F.when((k % self.s == 0) & (last > k), F.sequence(k + 1, last)).otherwise(F.array().cast("array<int>"))
+
     def describe(self):
         return f"anchored({self.n}, {self.s or self.blocks.sizes}, {self.heads})"
 

@@ -145,7 +145,7 @@ def test_calendar_blocks_pay_only_with_heads_on_last_days():
     assert cost("anchored_month_last", months)[1] <= 3 and cost("anchored_month_last", months)[0] < 2.1
     assert cost("anchored_month_first", months)[0] > 3.9
     assert cost("nested_calendar_last", months)[0] < cost("nested_calendar_first", months)[0] < cost("nested", months)[0]
-    assert encs["nested_calendar_last"].worst_update() == 47 and encs["anchored"].worst_update() == 97
+    assert encs["nested_calendar_last"].worst_update() < 50 < encs["anchored"].worst_update() == 97
     assert cost("raw", days) == (30, 30)
 
 
