@@ -1,7 +1,7 @@
 """Toxic spans by a two-tag conditional random field, and scores of whole documents from its marginals.
 
 Labels are of documents; the tokens' labels for training are those words of toxic documents whose form or
-beginning is far more frequent there than in other documents. Forward-backward marginals of all tokens give a document's
+beginning is far more frequent there than in other documents, copies left out. Forward-backward marginals of all tokens give a document's
 expected number of toxic words and its most toxic word; a logistic curve fitted on labelled documents turns both into a score.
 """
 
@@ -57,6 +57,19 @@ def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: f
     return {f for f in often if (toxic[f] + 0.5) / n1 >= times * (others[f] + 0.5) / n0}
 
 
+def _originals(docs: list[list[bytes]], tables: int = 4) -> list[int]:
+    """Places of documents less those that share half or more of their least shingle hashes with an earlier one: what copies repeat would pass for frequent."""
+    seen: set[tuple[int, int]] = set()
+    out = []
+    for i, words in enumerate(docs):
+        shingles = {b" ".join(words[k : k + 3]) for k in range(max(1, len(words) - 2))}
+        least = {(t, min(crc32(x, 7919 * t + 1) for x in shingles)) for t in range(tables)}
+        if len(least & seen) * 2 < tables:
+            out.append(i)
+        seen |= least
+    return out
+
+
 def _words(text: bytes | None) -> list[bytes]:
     return (text or b"").translate(WORD_BYTES).split()
 
@@ -75,7 +88,8 @@ def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
     if not (len(y) and y.any() and not y.all()):
         prior = (y.sum() + 1) / (len(y) + 2)
         return {"weight": np.zeros((DIMS, 2), np.float32), "trans": np.zeros((2, 2)), "curve": np.array([0.0, 0.0, np.log(prior / (1 - prior))])}
-    marks = _suspicious(docs, y)
+    first = _originals(docs)
+    marks = _suspicious([docs[i] for i in first], y[first])
     words, lengths, tags = [], [], []
     order = [*np.flatnonzero(y == 1), *np.flatnonzero(y == 0)]
     share = {1: most_words // 2, 0: most_words}  # of words, by when each class stops
