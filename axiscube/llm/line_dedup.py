@@ -133,7 +133,7 @@ def repeated_keys(
 ) -> DataFrame:
     """(key, n_docs, first_id, first_line) of the keys found in at least `min_docs` documents, exactly counted."""
     slim = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
-    size = slim.agg(F.sum(F.length("_text") - F.length(F.translate("_text", "\n", "")) + 1).alias("n")).first()["n"] or 0
+    size = slim.agg(F.sum(F.octet_length("_text") - F.octet_length(F.replace("_text", F.lit("\n"), F.lit(""))) + 1).alias("n")).first()["n"] or 0
     bits = min(max(1 << 19, 1 << math.ceil(math.log2(max(1, size * bits_per_line)))), max_filter_bits)
     twice = docs.sparkSession.sparkContext.broadcast(_twice_filter(slim, "_text", bits, min_chars).tobytes())
 
