@@ -101,7 +101,7 @@ def vocabulary(path: str) -> tuple[set[str], set[str]]:
     return plain, plain
 
 
-def count_tokens(docs: DataFrame, first: set[str], later: set[str], start: str = "▁", text_col: str = "text", most_kept: int = 1 << 19) -> DataFrame:
+def count_tokens(docs: DataFrame, first: set[str], later: set[str], start: str = "▁", text_col: str = "text", most_kept: int = 1 << 18) -> DataFrame:
     """docs with n_words, n_tokens and n_unknown (long) over whole texts.
 
     Words are what white space ([\\x09-\\x0D\\x20]) parts, with `start` before each. A word that some character of it breaks counts
