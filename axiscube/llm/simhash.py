@@ -212,6 +212,102 @@ def near_duplicate_classes(
     return slim.join(table, slim["fingerprint"] == table["fp"]).select("doc_id", "fingerprint", "component_id")
 
 
+def _signs(words: list[bytes], tables: int) -> list[int]:
+    """`tables` fingerprints of the set of words; each takes its own bits of the words' hashes. No words: 0."""
+    distinct = set(words)
+    if not distinct:
+        return [0] * tables
+    parts = [b"".join([xxhash.xxh3_128_digest(w, seed) for w in distinct]) for seed in range((tables + 1) // 2)]
+    bits = np.concatenate([np.frombuffer(p, np.uint8).reshape(-1, 16) for p in parts], axis=1)[:, : 8 * tables]
+    counts = np.unpackbits(bits, axis=1).sum(axis=0, dtype=np.int64)
+    return np.packbits(counts * 2 > len(distinct)).view(np.int64).tolist()
+
+
+def _sketch(words: list[bytes], shingle: int, size: int) -> np.ndarray:
+    """The `size` least hashes of the set of shingles: all of them for short texts."""
+    if not words:
+        return np.zeros(0, np.int32)
+    joined = b" ".join(words)
+    ends = list(accumulate(len(w) + 1 for w in words))
+    k = min(shingle, len(words))
+    starts = [0, *ends[: len(words) - k]]
+    hashes = np.array([xxhash.xxh3_64_intdigest(joined[s : e - 1]) for s, e in zip(starts, ends[k - 1 :])], np.uint64)
+    return np.unique(hashes.astype(np.uint32).view(np.int32))[:size]
+
+
+def _similarity(a: str, b: str, size: int) -> F.Column:
+    """The share of shingles that two sketches have in common: exact where both are whole, else estimated from the least `size` of both together. Two empty ones are alike."""
+    least = F.slice(F.array_sort(F.array_union(a, b)), 1, size)
+    both = F.size(F.array_intersect(least, F.array_intersect(a, b)))
+    return F.when(F.size(least) == 0, F.lit(1.0)).otherwise(both / F.size(least))
+
+
+def near_copies(
+    docs: DataFrame,
+    similarity: float = 0.8,
+    shingle: int = 5,
+    radius: int = 3,
+    segments: int = 2,
+    tables: int = 3,
+    sketch: int = 256,
+    id_col: str = "doc_id",
+    text_col: str = "text",
+) -> DataFrame:
+    """(doc_id, kept_id, similarity) of documents whose word shingles are to `similarity` or more those of another, which has the smaller id and stays or is itself listed.
+
+    Candidates come from `tables` fingerprints of each document's set of words, which few edits move by few bits; multi-index hashing links those within `radius`. In each
+    linked class every document meets the one of the smallest id; those that differ from it meet again in groups that share a least shingle hash.
+    Rows of null ids are never listed, blank texts are alike, and rows that repeat an id are not listed for each other.
+    """
+
+    def work(batch: pa.RecordBatch):
+        words = [(t or b"").translate(LOWER).split() for t in texts_of(batch, "_text")]
+        signs = np.array([_signs(w, tables) for w in words], np.int64).reshape(-1, tables)
+        out = {f"fp{t}": pa.array(signs[:, t]) for t in range(tables)}
+        return out | {"sketch": pa.array([_sketch(w, shingle, sketch) for w in words], pa.list_(pa.int32()))}
+
+    slim = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("_text"))
+    added = {f"fp{t}": T.LongType() for t in range(tables)} | {"sketch": T.ArrayType(T.IntegerType())}
+    pool = materialise(map_columns(slim, work, added).drop("_text"), "sketches")
+    found: DataFrame | None = None
+    for t in range(tables):
+        distinct = materialise(pool.groupBy(F.col(f"fp{t}").alias("fp")).count(), "distinct-fingerprints")
+        linked = connected_components(near_links(distinct, radius, segments))
+        classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "count")
+        many = classes.groupBy("c").agg(F.sum("count").alias("n")).where("n > 1").select("c")
+        classes = classes.join(many, "c", "left_semi").select("fp", "c")
+        left = pool.select("doc_id", F.col(f"fp{t}").alias("_fp"), "sketch")
+        left = materialise(left.join(classes, F.col("_fp") == F.col("fp")).select("doc_id", "sketch", "c"), "near-copies")
+        for again in range(3):
+            least = F.array_min(F.transform("sketch", lambda x: F.xxhash64(x, F.lit(again)))) if again else F.lit(0).cast("long")
+            left = left.withColumn("g", F.coalesce(least, F.lit(0).cast("long")))
+            leaders = left.groupBy("c", "g").agg(F.min(F.struct("doc_id", "sketch")).alias("first"), F.count("*").alias("n")).where("n > 1")
+            leaders = leaders.select(F.col("c").alias("_c"), F.col("g").alias("_g"), F.col("first.doc_id").alias("kept_id"), F.col("first.sketch").alias("_sketch"))
+            met = left.join(leaders, (F.col("c") == F.col("_c")) & (F.col("g") == F.col("_g")))
+            met = materialise(met.select("doc_id", "sketch", "c", "kept_id", _similarity("sketch", "_sketch", sketch).alias("similarity")), "near-copies")
+            alike = met.where((F.col("similarity") >= similarity) & (F.col("doc_id") != F.col("kept_id"))).select("doc_id", "kept_id", "similarity")
+            found = alike if found is None else found.unionByName(alike)
+            left = met.where((F.col("similarity") < similarity) & (F.col("doc_id") != F.col("kept_id"))).select("doc_id", "sketch", "c")
+            if left.isEmpty():
+                break
+        if t + 1 < tables:
+            gone = found.select(F.col("doc_id").alias("_gone")).distinct()
+            pool = materialise(pool.join(gone, pool["doc_id"] == F.col("_gone"), "left_anti"), "sketches")
+    return materialise(found, "near-copies").groupBy("doc_id").agg(F.min("kept_id").alias("kept_id"), F.max("similarity").alias("similarity"))
+
+
+def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """docs less the documents that near_copies lists. Rows alike in id and text fall to one; rows of null ids all stay."""
+    gone = near_copies(docs, id_col=id_col, text_col=text_col, **options).select(F.col("doc_id").alias("_gone"))
+    left = docs.join(gone, docs[id_col] == F.col("_gone"), "left_anti")
+    twice = docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("_twice")).count().where("count > 1").select("_twice")
+    if twice.isEmpty():
+        return left
+    once = left.join(twice, left[id_col] == F.col("_twice"), "left_anti")
+    again = left.join(twice, left[id_col] == F.col("_twice"), "left_semi").dropDuplicates([id_col, text_col])
+    return once.unionByName(again)
+
+
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """docs less all but the document of the smallest id of each class. Rows that repeat that id fall to one of them; rows of null ids stay only if no row of their class has an id."""
     classes = near_duplicate_classes(docs, id_col=id_col, **options)

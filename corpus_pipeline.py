@@ -23,8 +23,8 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate class: five-word shingles, three differing bits."""
-    return simhash.keep_one_of_each(docs, shingle=5, radius=3)
+    """Documents less those whose five-word shingles are to four fifths those of another; candidates by three SimHash fingerprints at three differing bits."""
+    return simhash.drop_near_copies(docs, similarity=0.8, shingle=5, radius=3)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

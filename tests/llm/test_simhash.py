@@ -114,3 +114,41 @@ def test_odd_rows(odd, empty):
     ids = sorted(x["doc_id"] for x in kept.select("doc_id").where("doc_id is not null").collect())
     assert ids == [1, 4, 5, 6, 7]
     assert s.near_duplicate_classes(empty).isEmpty() and s.keep_one_of_each(empty).isEmpty()
+
+
+def test_near_copies_are_caught_and_others_left(make):
+    r = random.Random(5)
+    words = [f"w{i}" for i in range(3000)]
+    texts, groups = [], []
+    for g in range(40):
+        t = [r.choice(words) for _ in range(r.choice([60, 200, 600]))]
+        for edits in (0, 0, 1, 1, max(1, len(t) // 200)):
+            u = list(t)
+            for _ in range(edits):
+                u[r.randrange(len(u))] = r.choice(words)
+            texts.append(" ".join(u))
+            groups.append(g)
+        texts.append(" ".join(t[: len(t) // 2] + [r.choice(words) for _ in range(len(t) // 2)]))  # half of it is new
+        groups.append(1000 + g)
+    rows = s.near_copies(make(texts)).collect()
+
+    def jaccard(a, b):
+        x, y = ({tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for t in (texts[a], texts[b]))
+        return len(x & y) / len(x | y)
+
+    for x in rows:
+        assert x["kept_id"] < x["doc_id"] and abs(jaccard(x["doc_id"], x["kept_id"]) - x["similarity"]) < 0.15
+    kept = {x["doc_id"] for x in s.drop_near_copies(make(texts)).collect()}
+    assert {i for i, g in enumerate(groups) if g >= 1000} <= kept
+    for g in range(40):
+        mine = [i for i, x in enumerate(groups) if x == g]
+        sure = [i for i in mine[1:] if jaccard(i, mine[0]) >= 0.9]
+        assert mine[0] in kept and sum(i in kept for i in sure) <= 0.1 * len(sure) + 0.5
+
+
+def test_near_copies_of_odd_rows(odd, empty):
+    kept = s.drop_near_copies(odd)
+    assert kept.columns == odd.columns
+    ids = [x["doc_id"] for x in kept.collect()]
+    assert sorted(i for i in ids if i is not None) == [1, 4, 5, 6, 7] and ids.count(None) == 1
+    assert s.drop_near_copies(empty).isEmpty()
