@@ -67,3 +67,8 @@ def encode_by(df: DataFrame, column: str, table: DataFrame, out: str, limit: int
     side = table.select(F.col("label").alias(f"_{out}_label"), F.col("ordinal").alias(out))
     small = table.limit(limit + 1).count() <= limit
     return df.join(F.broadcast(side) if small else side, F.col(column) == F.col(f"_{out}_label"), "left").drop(f"_{out}_label")
+
+
+def by_function(f, returns: str = "int"):
+    """An encoder of the user's own Python function, where no expression fits: batches go over as Arrow."""
+    return F.udf(f, returns, useArrow=True)

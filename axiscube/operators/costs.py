@@ -148,3 +148,32 @@ def pareto(table: DataFrame, query: str = "query_cost", update: str = "update_co
     best = best.withColumn("_before", F.min("_u").over(order)).where(F.col("_before").isNull() | (F.col("_u") < F.col("_before")))
     side = best.select(F.col(query).alias("_q"), "_u")
     return table.join(F.broadcast(side), (F.col(query) == F.col("_q")) & (F.col(update) == F.col("_u"))).drop("_q", "_u")
+
+
+def construction_report(spark: SparkSession, spec: CubeSpec, base: DataFrame, kernel: str = "window") -> DataFrame:
+    """(axis, technique, rows): cells that each axis's pass writes, counted as they pass by; their sum is the construction cost."""
+    from pyspark.sql import Observation
+
+    from .base import densify
+    from .construct import encode_axis
+
+    df, seen = densify(base, spec), []
+    for i in range(spec.d):
+        seen.append(Observation(f"axis{i + 1}"))
+        df = encode_axis(df, spec, i, kernel).observe(seen[-1], F.count(F.lit(1)).alias("rows"))
+    df.write.format("noop").mode("overwrite").save()
+    return spark.createDataFrame([(a.name, e.name, o.get["rows"]) for a, e, o in zip(spec.axes, spec.encodings, seen, strict=True)], "axis string, technique string, rows bigint")
+
+
+def measure_run(df: DataFrame) -> dict:
+    """Wall seconds, rows, and what the plan reads and moves of one run into no sink."""
+    import time
+
+    from pyspark.sql import Observation
+
+    from ..plans.inspect import exchanges, pushed_filters, read_schema
+
+    seen = Observation("run")
+    began = time.perf_counter()
+    df.observe(seen, F.count(F.lit(1)).alias("rows")).write.format("noop").mode("overwrite").save()
+    return {"seconds": time.perf_counter() - began, "rows": seen.get["rows"], "exchanges": exchanges(df), "pushed": pushed_filters(df), "read": read_schema(df), "files": len(df.inputFiles())}

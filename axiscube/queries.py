@@ -607,6 +607,63 @@ def sql_range_c1(s, d):
     return sqlapi.range_sql(s, cube, "v_sum", [("prefix", 5, 0), ("nested", 2405, 0)], BOX)
 
 
+@query_of(sql.box_sql(sql.FACTS["c1"], BOX, "min(v) AS v_min, max(v) AS v_max, count(DISTINCT v) AS v_distinct, CAST(sum(v) AS BIGINT) AS v_sum, count(v) AS v_cnt"))
+def scan_without_inverse(s, d):
+    """Aggregates that cannot be undone come from the facts, beside those that can."""
+    extra = [F.min("v").alias("v_min"), F.max("v").alias("v_max"), F.count_distinct("v").alias("v_distinct")]
+    return baselines.scan_range_agg(placed(s, d, "c1"), CUBES["c1"].spec, BOX, extra)
+
+
+@query_of(
+    f"WITH b AS ({sql.base_sql(sql.FACTS['c1m'], 2)}), r AS (SELECT *, row_number() OVER (PARTITION BY c1 ORDER BY v_sum DESC, c2) AS rn, rank() OVER (PARTITION BY c1 ORDER BY v_cnt DESC) AS rk, "
+    "ntile(4) OVER (PARTITION BY c1 ORDER BY c2) AS quarter, v_sum - lag(v_sum) OVER (PARTITION BY c1 ORDER BY c2) AS step, lead(v_sum) OVER (PARTITION BY c1 ORDER BY c2) AS following FROM b) "
+    "SELECT c1, c2, v_sum, rn::INT AS rn, rk::INT AS rk, quarter::INT AS quarter, step::BIGINT AS step, following::BIGINT AS following FROM r WHERE rn <= 5"
+)
+def months_ranked(s, d):
+    """The five best months of each region, with ranks, quartiles and steps from month to month."""
+    spec = C1M.with_encodings("prefix", "anchored")
+    cells = construct.decode_cube(construct.build_cube(base_cube(c1_by_month(s, d), spec), spec), spec).where("v_cnt > 0")
+    by, line = Window.partitionBy("c1"), Window.partitionBy("c1").orderBy("c2")
+    cells = cells.select(
+        "c1",
+        "c2",
+        "v_sum",
+        F.row_number().over(by.orderBy(F.desc("v_sum"), "c2")).alias("rn"),
+        F.rank().over(by.orderBy(F.desc("v_cnt"))).alias("rk"),
+        F.ntile(4).over(line).alias("quarter"),
+        (F.col("v_sum") - F.lag("v_sum").over(line)).alias("step"),
+        F.lead("v_sum").over(line).alias("following"),
+    )
+    return cells.where("rn <= 5")
+
+
+@query_of("SELECT * FROM (VALUES ('size', 'nested', 7500::BIGINT), ('brand', 'local', 7500), ('type', 'prefix', 7500)) t(axis, technique, rows)")
+def construction_cost_c4(s, d):
+    """Cells written by the pass of each axis, counted on the way: d times the cube in all."""
+    return costs.construction_report(s, CUBES["c4"].spec.with_encodings("nested", "local", "prefix"), base_of(s, d, "c4"))
+
+
+@query_of(sql.cells_sql(sql.FACTS["c1"], SHAPES["c1"], [("raw",), ("raw",)]).replace("SELECT addr", "SELECT DISTINCT addr"))
+def layers_union_c1(s, d):
+    """Two halves of the base as layers: their union, summed, is the whole."""
+    spec = CUBES["c1"].spec
+    old, new = _held_out(s, d)
+    return densify(update.compact(old.unionByName(new), spec), spec)
+
+
+@query_of(sql.batch_sql(sql.FACTS["c1"], 2, Q1[:300], "CAST(coalesce(sum(f.v), 0) AS BIGINT) AS v_sum"))
+def lateral_c1(s, d):
+    """A batch by a lateral join: each query's corner cells are listed for its row, then met by an equi-join."""
+    cube, spec = w.cube_of(s, d, "c1", ["prefix", "prefix"])
+    corners = s.createDataFrame([(0, 0, 1), (0, 1, -1), (1, 0, -1), (1, 1, 1)], "a int, b int, w int")
+    q = w.frame(s, Q1[:300]).alias("q")
+    k1 = F.when(F.col("a") == 0, F.col("hi1").outer()).otherwise(F.col("lo1").outer() - 1)
+    k2 = F.when(F.col("b") == 0, F.col("hi2").outer()).otherwise(F.col("lo2").outer() - 1)
+    cells = q.lateralJoin(corners.select(k1.alias("k1"), k2.alias("k2"), "w"))
+    joined = cells.join(cube, (F.col("k1") == cube["c1"]) & (F.col("k2") == cube["c2"]), "left")
+    return joined.groupBy("qid").agg(F.coalesce(F.sum(F.col("v_sum") * F.col("w")), F.lit(0)).alias("v_sum"))
+
+
 # streams, other tables, dimensions
 
 @query_of(sql.cells_sql(sql.FACTS["c6"], SHAPES["c6"], [("anchored", Anchored(720).s), ("prefix",), ("raw",)]))

@@ -63,3 +63,10 @@ def with_labels(events: DataFrame, labels: DataFrame, on: str) -> DataFrame:
 def running_totals(events: DataFrame) -> DataFrame:
     """Totals of each event type so far: update mode keeps one row of state a type."""
     return events.groupBy("event_type").agg(F.count("*").alias("n"), F.sum("cents").alias("cents"))
+
+
+def rate_events(spark: SparkSession, rows_per_second: int = 10) -> DataFrame:
+    """A stream of made-up events for trials, in the shape of the events table."""
+    rate = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    kinds = F.array(*[F.lit(k) for k in ("click", "error", "purchase", "signup", "view")])
+    return rate.select(F.col("value").alias("event_id"), F.col("timestamp").alias("ts"), F.element_at(kinds, (F.pmod("value", F.lit(5)) + 1).cast("int")).alias("event_type"), F.pmod("value", F.lit(997)).alias("user_id"), (F.pmod("value", F.lit(100)) / 10).alias("value"))

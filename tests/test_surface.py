@@ -179,3 +179,23 @@ def test_reference_grid(spark):
     assert touched(spec, (2, 4)) == 9
     changed = apply_delta(two, spec, (2, 4), {"v_sum": -2})
     assert {(r["c1"], r["c2"]) for r in changed.exceptAll(two).collect()} == {(i, j) for i in (2, 3, 6) for j in (4, 5, 6)}
+
+
+def test_trials_and_measures(spark, sf):
+    rate = stream.rate_events(spark, 50)
+    run = rate.writeStream.format("memory").queryName("t_rate").start()
+    run.stop()
+    assert set(rate.columns) == {"event_id", "ts", "event_type", "user_id", "value"}
+    c = CUBES["c3"]
+    got = costs.measure_run(base_cube(c.facts(spark, sf), c.spec))
+    assert got["rows"] > 0 and got["exchanges"] == 1 and got["files"] >= 1
+
+
+def test_own_encoders(spark):
+    from axiscube.functions import ordinals as o
+
+    df = spark.createDataFrame([("b",), ("a",), (None,), ("c",)], "k string")
+    got = o.encode_by(df, "k", o.dictionary(df, "k"), "c1").select("k", "c1", o.by_function(lambda k: len(k or ""))(F.col("k")).alias("n")).collect()
+    assert {(r["k"], r["c1"], r["n"]) for r in got} == {("a", 0, 1), ("b", 1, 1), ("c", 2, 1), (None, None, 0)}
+    n = spark.createDataFrame([(1,), (2,), (3,), (1023,), (1024,)], "x bigint").select(o.log_band(F.col("x")).alias("b"), o.bucket(F.col("x"), 10, 5).alias("k"), o.bands(F.col("x"), [2, 1000]).alias("c")).collect()
+    assert [(r["b"], r["k"], r["c"]) for r in n] == [(0, 0, 0), (1, 0, 1), (1, 0, 1), (9, 4, 2), (10, 4, 2)]
