@@ -90,15 +90,17 @@ def encode_scan(df: DataFrame, spec: CubeSpec, i: int, chunk: int = 1 << 16) ->
 
 
 def encode_tile(df: DataFrame, spec: CubeSpec, which: Sequence[int]) -> DataFrame:
-    """Several axes in one pass: cells that share the other coordinates form a tile, encoded in memory along each axis. All cells of a tile must be there."""
+    """Several axes in one pass: cells that share the other coordinates form a tile, encoded in memory along each axis.
+
+    Cells of a tile that are not there hold the identity; a tile without any cell is left out.
+    """
     which = [i for i in which if spec.encodings[i].name != "raw"]
     if not which:
         return df
-    others = [c for j, c in enumerate(spec.coords) if j not in which]
+    rest = [i for i in range(spec.d) if i not in which]
     shape = [spec.shape[i] for i in which]
     los = [spec.encodings[i].los() for i in which]
-    columns, groups, values = spec.coords, {v: spec.group(v) for v in spec.values}, spec.values
-    mine = [spec.coords[i] for i in which]
+    columns, strides, groups, values = spec.coords, spec.strides, {v: spec.group(v) for v in spec.values}, spec.values
 
     def along(a: np.ndarray, lo: np.ndarray, group: str) -> np.ndarray:
         """Encode the first dimension."""
@@ -108,24 +110,36 @@ def encode_tile(df: DataFrame, spec: CubeSpec, which: Sequence[int]) -> DataFram
         return out % int(group[4:]) if group.startswith("mod:") else out
 
     def work(table: pa.Table) -> pa.Table:
-        at = np.ravel_multi_index([table[c].to_numpy() for c in mine], shape)
-        order = np.argsort(at, kind="stable")
-        table = table.take(pa.array(order))
+        at = np.ravel_multi_index([table[columns[i]].to_numpy() for i in which], shape)
+        places = dict(zip(which, np.unravel_index(np.arange(int(np.prod(shape))), shape), strict=True))
+        places |= {i: np.full(int(np.prod(shape)), table[columns[i]][0].as_py()) for i in rest}
+        addr = sum(places[i].astype(np.int64) * strides[i] for i in range(len(columns)))
+        made = [pa.array(addr, pa.int64()), *[pa.array(places[i].astype(np.int32), pa.int32()) for i in range(len(columns))]]
         for v in values:
             kind = table.schema.field(v).type
             exact = pa.types.is_decimal(kind)
-            flat = np.array([int(x) for x in table[v].to_pylist()], object) if exact else table[v].to_numpy()
-            a = flat.reshape(shape)
+            given = np.array([int(x) for x in table[v].to_pylist()], object) if exact else table[v].to_numpy()
+            a = np.zeros(int(np.prod(shape)), object if exact else np.int64)
+            (np.bitwise_xor if groups[v] == "xor" else np.add).at(a, at, given)
+            a = a.reshape(shape)
             for k, lo in enumerate(los):
                 a = np.moveaxis(along(np.moveaxis(a, k, 0), lo, groups[v]), 0, k)
             flat = a.ravel()
-            made = pa.array([int(x) for x in flat], pa.decimal128(38, 0)).cast(kind) if exact else pa.array(np.ascontiguousarray(flat), kind)
-            table = table.set_column(table.schema.get_field_index(v), v, made)
-        return table.select(["addr", *columns, *values])
+            made.append(pa.array([int(x) for x in flat], pa.decimal128(38, 0)).cast(kind) if exact else pa.array(np.ascontiguousarray(flat), kind))
+        return pa.table(made, names=["addr", *columns, *values])
 
     slim = df.select("addr", *columns, *values)
-    keys = [F.col(c) for c in others]  # none: the whole cube is one tile of at most TILE_CELLS cells
-    return slim.groupBy(*keys).applyInArrow(work, slim.schema)
+    return slim.groupBy(*[F.col(columns[i]) for i in rest]).applyInArrow(work, slim.schema)  # no others: one tile of TILE_CELLS cells at most
+
+
+def _tiles(base: DataFrame, spec: CubeSpec, which: Sequence[int]) -> DataFrame:
+    """base with a cell of the identity in each tile, so that none is left out: a row a tile, where a dense grid has a row a cell."""
+    rest = [i for i in range(spec.d) if i not in which]
+    sub = CubeSpec(tuple(spec.axes[i] for i in rest), spec.measures) if rest else None
+    spark = base.sparkSession
+    tiles = spark.range(sub.size).select(*[c.alias(spec.coords[i]) for i, c in zip(rest, sub.decode(F.col("id")), strict=True)]) if sub else spark.range(1)
+    zero = {c: F.lit(0).cast("int") for i, c in enumerate(spec.coords) if i in which} | {v: F.lit(0).cast(base.schema[v].dataType) for v in spec.values}
+    return base.unionByName(tiles.withColumns(zero).withColumn("addr", spec.addr()).select("addr", *spec.coords, *spec.values))
 
 
 def encode_scatter(base: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -159,8 +173,11 @@ def build_cube(base: DataFrame, spec: CubeSpec, kernel: str = "auto", order: Seq
     """
     if kernel == "scatter" or (kernel == "auto" and choose_path(spec, base_cells) == "scatter"):
         return encode_scatter(base, spec)
+    passes = plan_build(spec, order, kernel)
+    if len(passes) == 1 and passes[0].kernel == "tile":
+        return encode_tile(_tiles(base.select("addr", *spec.coords, *spec.values), spec, passes[0].axes), spec, passes[0].axes)
     df = densify(base, spec)
-    for p in plan_build(spec, order, kernel):
+    for p in passes:
         if p.kernel == "tile":
             df = encode_tile(df, spec, p.axes)
         else:

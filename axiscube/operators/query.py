@@ -12,6 +12,7 @@ from ..domain import CubeSpec
 from ..measures import combine
 
 Box = Sequence[tuple[int, int]]
+BROADCAST_CELLS = 2_000_000  # rows of (qid, address, weight), 24 bytes each, that a batch may broadcast
 LISTED = 1000  # cells whose addresses are stated in the filter, for row-group pruning
 
 
@@ -138,13 +139,18 @@ def _walks(df: DataFrame, table: DataFrame, lo: str, hi: str) -> DataFrame:
 def range_agg_batch(cube: DataFrame, spec: CubeSpec, queries: DataFrame, finish: bool = True, costs: bool = False) -> DataFrame:
     """(qid, measures) of each query (qid, lo1, hi1, ...); with costs, also `cells`, the distinct cells read. Queries with an empty range give the identity."""
     cells = batch_cells(queries, spec).withColumnsRenamed({"addr": "_addr"})
-    joined = cells.join(cube, F.col("_addr") == cube["addr"], "left")
-    aggs = [combine(v, spec.group(v), F.col("w")).alias(v) for v in spec.values]
+    most = 1
+    for e in spec.encodings:
+        most *= e.query_bound()
+    # Rows of cells that the queries can make at most: few enough, and they go to the cube rather than the cube to them.
+    small = most <= BROADCAST_CELLS and queries.limit(BROADCAST_CELLS // most + 1).count() * most <= BROADCAST_CELLS
+    joined = cube.join(F.broadcast(cells) if small else cells, cube["addr"] == F.col("_addr"))
+    got = joined.groupBy("qid").agg(*[combine(v, spec.group(v), F.col("w")).alias(v) for v in spec.values]).withColumnRenamed("qid", "_qid")
+    every = queries.select("qid").join(got, F.col("qid") == F.col("_qid"), "left")
     if costs:
-        aggs.append(F.count_distinct("_addr").alias("cells"))
-    got = joined.groupBy("qid").agg(*aggs).withColumnRenamed("qid", "_qid")
-    zero = [F.coalesce(v, F.lit(0)).alias(v) for v in [*spec.values, *(["cells"] if costs else [])]]
-    every = queries.select("qid").join(got, F.col("qid") == F.col("_qid"), "left").select("qid", *zero)
+        read = cells.groupBy(F.col("qid").alias("_cq")).agg(F.count_distinct("_addr").alias("cells"))
+        every = every.join(read, F.col("qid") == F.col("_cq"), "left")
+    every = every.select("qid", *[F.coalesce(v, F.lit(0)).alias(v) for v in [*spec.values, *(["cells"] if costs else [])]])
     if not finish:
         return every
     return every.select("qid", *[c for m in spec.measures for c in m.result()], *(["cells"] if costs else []))

@@ -99,9 +99,10 @@ def axis_order_c4(s, d):
 register("bit_tree_c3", _cells("c3", ["bit_tree"], "window"), sql.cells_sql(sql.FACTS["c3"], SHAPES["c3"], [("bit_tree",)]))
 
 
-@query_of(None)
+# Five blocks of five nations, then running sums among the other four of each: the same runs as anchored blocks of five.
+@query_of(sql.cells_sql(sql.FACTS["c2"], SHAPES["c2"], [("nested",), ("anchored", 5), ("prefix",), ("raw",)]))
 def c2_selection_cells(s, d):
-    """The four-axis choice: all 207,500 cells. Queries over them are held against the facts in range_c2_batch."""
+    """The four-axis choice: all 207,500 cells."""
     return w.cube_of(s, d, "c2", w.selection_encodings())[0]
 
 
@@ -437,10 +438,21 @@ def aligned_vs_unaligned_cost(s, d):
     return advisor.workload_costs(s, w.calendar_encodings(), {"months": w.aligned(), "thirty_days": w.unaligned()})
 
 
-@query_of(None)
+REPORT_NS = sorted({n for shape in SHAPES.values() for n in shape if 3 <= n <= 83})
+
+
+def _report_sql() -> str:
+    rows = [(e, n, 2 if e == "nested" else _enc_sql(e, n)[1]) for n in REPORT_NS for e in ("raw", "prefix", "anchored", "nested", "local")]
+    form_q = "CASE technique WHEN 'raw' THEN n WHEN 'prefix' THEN 2 WHEN 'anchored' THEN 4 WHEN 'nested' THEN 2 * ceil(log2(n)) WHEN 'local' THEN param + 1 END"
+    root = "CASE WHEN floor(sqrt(n)) ** 2 = n THEN 2 * floor(sqrt(n)) - 2 ELSE floor(2 * sqrt(n)) END"
+    form_u = f"CASE technique WHEN 'raw' THEN 1 WHEN 'prefix' THEN n WHEN 'anchored' THEN {root} WHEN 'nested' THEN ceil(log2(n)) WHEN 'local' THEN (n + param - 1) // param END"
+    return f"SELECT technique, n, param, worst_query, worst_update, ({form_q})::BIGINT AS form_query, ({form_u})::BIGINT AS form_update, worst_query <= {form_q} AND worst_update <= {form_u} AS holds FROM ({sql.costs_sql(rows)})"
+
+
+@query_of(_report_sql())
 def cost_report(s, d):
     """Exact worst costs beside the published forms, for the axes of all cubes."""
-    ns = sorted({n for shape in SHAPES.values() for n in shape if 3 <= n <= 83})
+    ns = REPORT_NS
     return costs.cost_report(s, [e for n in ns for e in (Raw(n), Prefix(n), Anchored(n), Nested(n), Local(n))])
 
 

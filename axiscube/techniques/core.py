@@ -15,6 +15,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+EXACT = 5000  # cells of an axis up to which all ranges are counted
+
+
 class AxisEncoding:
     """A linear map from n cells to n cells along one axis."""
 
@@ -105,11 +108,22 @@ class AxisEncoding:
         out[x, y] = cost
         return out
 
+    def query_bound(self) -> int:
+        """At least the worst query cost, in one pass over the axis: the longest walks of both ends."""
+        depth = np.zeros(self.n, np.int64)
+        for j, lo in enumerate(self.los().tolist()):
+            depth[j] = 1 + (depth[lo - 1] if lo else 0)
+        return int(2 * depth.max())
+
     def worst_query(self) -> int:
-        return int(self.range_costs().max())
+        """Exact up to EXACT cells by counting every range; the bound beyond."""
+        return int(self.range_costs().max()) if self.n <= EXACT else self.query_bound()
 
     def avg_query(self, ranges: Sequence[tuple[int, int]] | None = None) -> float:
         """Over all ranges, or over a stated workload."""
+        if ranges is None and self.n > EXACT:
+            r = np.random.default_rng(self.n)
+            ranges = np.sort(r.integers(0, self.n, (EXACT, 2)), axis=1).tolist()  # a sample of ranges
         if ranges is not None:
             return float(np.mean([len(self.needed_for(x, y)) for x, y in ranges]))
         return float(self.range_costs().sum() / (self.n * (self.n + 1) / 2))
@@ -190,6 +204,9 @@ class Raw(AxisEncoding):
     def avg_query(self, ranges=None):
         return super().avg_query(ranges) if ranges is not None else (self.n + 2) / 3
 
+    def query_bound(self):
+        return self.n
+
 
 class Prefix(AxisEncoding):
     """Cumulative sums: a range reads two cells at most, an update changes all that follow."""
@@ -416,6 +433,9 @@ class Coeff(AxisEncoding):
                 out[x, y] = len(self.needed_for(x, y))
         return out
 
+    def query_bound(self):
+        return self.n
+
     def update_costs(self):
         return np.array([len(self.touched_by(u)) for u in range(self.n)])
 
