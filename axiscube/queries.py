@@ -513,8 +513,8 @@ def exactness_c1(s, d):
 
 # calendar workloads
 
-MONTHS = [(i, *r) for i, r in enumerate(w.aligned()[::7])]
-THIRTY = [(i, *r) for i, r in enumerate(w.unaligned()[::31])]
+MONTHS = [(i, *r) for i, r in enumerate(w.aligned())]
+THIRTY = [(i, *r) for i, r in enumerate(w.unaligned())]
 
 
 @query_of(sql.batch_sql(sql.FACTS["c3"], 1, MONTHS))
@@ -655,7 +655,7 @@ def construction_cost_c4(s, d):
     return costs.construction_report(s, CUBES["c4"].spec.with_encodings("nested", "local", "prefix"), base_of(s, d, "c4"))
 
 
-@query_of(sql.cells_sql(sql.FACTS["c1"], SHAPES["c1"], [("raw",), ("raw",)]).replace("SELECT addr", "SELECT DISTINCT addr"))
+@query_of(sql.cells_sql(sql.FACTS["c1"], SHAPES["c1"], [("raw",), ("raw",)]))
 def layers_union_c1(s, d):
     """Two halves of the base as layers: their union, summed, is the whole."""
     spec = CUBES["c1"].spec

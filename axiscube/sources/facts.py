@@ -40,11 +40,6 @@ def nation_axis(spark, sf_dir) -> DataFrame:
     return o.dictionary(n, "n_nationkey", "n_regionkey")
 
 
-def small(df: DataFrame, rows: int = 1_000_000) -> DataFrame:
-    """df to be broadcast if it has `rows` rows or fewer, as counted; as it is otherwise."""
-    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
-
-
 def c1(spark, d):
     orders = table(spark, d, "orders", "o_custkey", "o_orderdate", "o_totalprice")
     people = table(spark, d, "customer", "c_custkey", "c_nationkey").join(F.broadcast(table(spark, d, "nation", "n_nationkey", "n_regionkey")), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_regionkey")

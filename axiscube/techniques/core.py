@@ -515,10 +515,6 @@ def make(name: str, n: int, *args, **options) -> AxisEncoding:
     return REGISTRY[name](n, *args, **options)
 
 
-def starts_of(sizes: Sequence[int]) -> list[int]:
-    return [0, *np.cumsum(sizes)[:-1].tolist()]
-
-
 def encoding_from_hierarchy(kind: str, n: int, levels: Sequence[Sequence[int]], heads: str = "first") -> AxisEncoding:
     """An encoding whose blocks are the nodes of a hierarchy: `levels` lists block starts from the top level down. Anchored and local blocks take the lowest level."""
     low = sorted({0, *levels[-1]})

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from datetime import date, timedelta
+from datetime import date
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,8 +10,9 @@ from pyspark.sql import functions as F
 from .domain import CubeSpec
 from .operators import base as b
 from .operators import construct, query
+from .operators.advisor import aligned_ranges
 from .sources.facts import CUBES, ORIGIN_YEAR
-from .techniques.core import Anchored, AxisEncoding, Local, Nested, Prefix, Raw, make
+from .techniques.core import Anchored, AxisEncoding, Local, Nested, Prefix, Raw
 
 DAY0 = date(ORIGIN_YEAR, 1, 1)
 ORDER_DAYS, SHIP_DAYS = 2405, 2500
@@ -64,8 +65,7 @@ def q_mixed(shape: tuple[int, ...], count: int) -> list[tuple[int, ...]]:
 
 def aligned(n: int = ORDER_DAYS, longest: int = 12) -> list[tuple[int, int]]:
     """Spans of 1 to 12 whole months."""
-    starts = month_starts(n)
-    return [(starts[i], x - 1) for i in range(len(starts)) for j in range(i, min(len(starts), i + longest)) for x in [[*starts, n][j + 1]]]
+    return aligned_ranges(month_starts(n), n, longest)
 
 
 def unaligned(n: int = ORDER_DAYS, width: int = 30) -> list[tuple[int, int]]:
@@ -95,10 +95,6 @@ def calendar_encodings(n: int = ORDER_DAYS) -> dict[str, AxisEncoding]:
     }
 
 
-def to_date(day: int) -> date:
-    return DAY0 + timedelta(days=day)
-
-
 def cube_of(spark: SparkSession, sf_dir: str, name: str, encodings: list[str | AxisEncoding] | None = None, kernel: str = "auto") -> tuple[DataFrame, CubeSpec]:
     """An encoded cube of a named fact set, with its specification."""
     c = CUBES[name]
@@ -154,6 +150,3 @@ def grid_example(spark: SparkSession) -> DataFrame:
 
 def answer_batch(cube: DataFrame, spec: CubeSpec, rows: list[tuple[int, ...]], **options) -> DataFrame:
     return query.range_agg_batch(cube, spec, frame(cube.sparkSession, rows), **options)
-
-
-__all__ = ["make", "cube_of", "answer_batch"]

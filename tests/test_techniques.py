@@ -171,3 +171,35 @@ def test_refusals():
     with pytest.raises(IndexError):
         Prefix(4).needed_for(0, 4)
     assert Prefix(4).needed_for(3, 2) == {}
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.data())
+def test_any_composition_answers_any_box(data):
+    """Up to four axes, each with an encoding of its own: stored cells, weights and costs of random boxes and updates."""
+    import numpy as np
+
+    from axiscube.domain import CubeSpec, axes
+    from axiscube.measures import Measure
+    from axiscube.operators.query import cell_list, query_cost
+    from axiscube.operators.update import touched
+
+    d = data.draw(st.integers(1, 4))
+    shape = [data.draw(st.integers(1, 6)) for _ in range(d)]
+    encs = tuple(data.draw(st.sampled_from(kinds(n))) for n in shape)
+    spec = CubeSpec(axes(*[(f"a{i}", n) for i, n in enumerate(shape)]), (Measure("sum", "v", "v"),), encs)
+    source = np.array(data.draw(st.lists(st.integers(-99, 99), min_size=spec.size, max_size=spec.size)), np.int64).reshape(shape)
+
+    def stored(a):
+        for i in data.draw(st.permutations(range(d))):
+            a = np.apply_along_axis(lambda x, e=encs[i]: np.array(e.encode(x.tolist()), np.int64), i, a)
+        return a
+
+    cube = stored(source)
+    box = [tuple(sorted((data.draw(st.integers(0, n - 1)), data.draw(st.integers(0, n - 1))))) for n in shape]
+    cells = cell_list(spec, box)
+    assert sum(cube.ravel()[a] * w for a, w in cells) == source[tuple(slice(x, y + 1) for x, y in box)].sum()
+    assert len(cells) == query_cost(spec, box) == math.prod(len(e.needed_for(*b)) for e, b in zip(encs, box, strict=True))
+    at = tuple(data.draw(st.integers(0, n - 1)) for n in shape)
+    source[at] += 7
+    assert (stored(source) != cube).sum() == touched(spec, at)
