@@ -273,16 +273,16 @@ def near_copies(
     for t in range(tables):
         distinct = materialise(pool.groupBy(F.col(f"fp{t}").alias("fp")).count(), "distinct-fingerprints")
         linked = connected_components(near_links(distinct, radius, segments))
-        classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "count")
-        many = classes.groupBy("c").agg(F.sum("count").alias("n")).where("n > 1").select("c")
-        classes = classes.join(many, "c", "left_semi").select("fp", "c")
+        # A class of more than one document: a fingerprint that is linked, or that several have.
+        classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").where("count > 1 or component is not null").select("fp", F.coalesce("component", "fp").alias("c"))
         left = pool.select("doc_id", F.col(f"fp{t}").alias("_fp"), "sketch")
         left = materialise(left.join(classes, F.col("_fp") == F.col("fp")).select("doc_id", "sketch", "c"), "near-copies")
         for again in range(3):
             least = F.array_min(F.transform("sketch", lambda x: F.xxhash64(x, F.lit(again)))) if again else F.lit(0).cast("long")
             left = left.withColumn("g", F.coalesce(least, F.lit(0).cast("long")))
             leaders = left.groupBy("c", "g").agg(F.min(F.struct("doc_id", "sketch")).alias("first"), F.count("*").alias("n")).where("n > 1")
-            leaders = leaders.select(F.col("c").alias("_c"), F.col("g").alias("_g"), F.col("first.doc_id").alias("kept_id"), F.col("first.sketch").alias("_sketch"))
+            # Written, so that the join below has no aggregate in its stage and a hot class is split.
+            leaders = materialise(leaders.select(F.col("c").alias("_c"), F.col("g").alias("_g"), F.col("first.doc_id").alias("kept_id"), F.col("first.sketch").alias("_sketch")), "leaders")
             met = left.join(leaders, (F.col("c") == F.col("_c")) & (F.col("g") == F.col("_g")))
             met = materialise(met.select("doc_id", "sketch", "c", "kept_id", _similarity("sketch", "_sketch", sketch).alias("similarity")), "near-copies")
             alike = met.where((F.col("similarity") >= similarity) & (F.col("doc_id") != F.col("kept_id"))).select("doc_id", "kept_id", "similarity")

@@ -1,7 +1,6 @@
 import struct
 import zlib
 
-import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
