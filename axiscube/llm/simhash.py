@@ -275,6 +275,7 @@ def near_copies(
         linked = connected_components(near_links(distinct, radius, segments))
         # A class of more than one document: a fingerprint that is linked, or that several have.
         classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").where("count > 1 or component is not null").select("fp", F.coalesce("component", "fp").alias("c"))
+        classes = materialise(classes, "classes")  # a fingerprint that many documents have is split in the join below
         left = pool.select("doc_id", F.col(f"fp{t}").alias("_fp"), "sketch")
         left = materialise(left.join(classes, F.col("_fp") == F.col("fp")).select("doc_id", "sketch", "c"), "near-copies")
         for again in range(3):
