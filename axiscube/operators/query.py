@@ -145,12 +145,12 @@ def range_agg_batch(cube: DataFrame, spec: CubeSpec, queries: DataFrame, finish:
     # Rows of cells that the queries can make at most: few enough, and they go to the cube rather than the cube to them.
     small = most <= BROADCAST_CELLS and queries.limit(BROADCAST_CELLS // most + 1).count() * most <= BROADCAST_CELLS
     joined = cube.join(F.broadcast(cells) if small else cells, cube["addr"] == F.col("_addr"))
-    got = joined.groupBy("qid").agg(*[combine(v, spec.group(v), F.col("w")).alias(v) for v in spec.values]).withColumnRenamed("qid", "_qid")
-    every = queries.select("qid").join(got, F.col("qid") == F.col("_qid"), "left")
+    # A row of no weight for each query: those that read nothing answer with the identity, without a join back.
+    none = queries.select("qid", F.lit(0).cast(cells.schema["w"].dataType).alias("w"), *[F.lit(0).cast(cube.schema[v].dataType).alias(v) for v in spec.values])
+    every = joined.select("qid", "w", *spec.values).unionByName(none).groupBy("qid").agg(*[combine(v, spec.group(v), F.col("w")).alias(v) for v in spec.values])
     if costs:
         read = cells.groupBy(F.col("qid").alias("_cq")).agg(F.count_distinct("_addr").alias("cells"))
-        every = every.join(read, F.col("qid") == F.col("_cq"), "left")
-    every = every.select("qid", *[F.coalesce(v, F.lit(0)).alias(v) for v in [*spec.values, *(["cells"] if costs else [])]])
+        every = every.join(read, F.col("qid") == F.col("_cq"), "left").select("qid", *spec.values, F.coalesce("cells", F.lit(0)).alias("cells"))
     if not finish:
         return every
     return every.select("qid", *[c for m in spec.measures for c in m.result()], *(["cells"] if costs else []))
