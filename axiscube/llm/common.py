@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
+import ctypes
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -24,6 +28,7 @@ def shared_dir(spark: SparkSession) -> str:
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
         base = tempfile.mkdtemp(prefix="axiscube-")
+        atexit.register(shutil.rmtree, base, ignore_errors=True)
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")
 
@@ -58,8 +63,27 @@ def put(batch: pa.RecordBatch, name: str, values: pa.Array) -> pa.RecordBatch:
     return batch.set_column(at, name, values)
 
 
+def give_back() -> None:
+    """Return freed memory to the system: Python workers stay alive between tasks and would keep it from the JVM beside them."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no malloc_trim
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def trimmed(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """A batch function that gives memory back when its partition ends."""
+
+    def run(batches: Iterator) -> Iterator:
+        try:
+            yield from work(batches)
+        finally:
+            give_back()
+
+    return run
+
+
 def map_columns(
-    df: DataFrame, work: Callable[[pa.RecordBatch], dict[str, pa.Array]], added: dict[str, T.DataType], limit: int = 8 << 20
+    df: DataFrame, work: Callable[[pa.RecordBatch], dict[str, pa.Array]], added: dict[str, T.DataType], limit: int = 4 << 20
 ) -> DataFrame:
     """df with columns computed a batch at a time; all others pass through as Arrow. A column of a name in `added` is replaced."""
     fields = [T.StructField(f.name, added.get(f.name, f.dataType), True) for f in df.schema.fields]
@@ -74,10 +98,10 @@ def map_columns(
                     out = put(out, name, values)
                 yield out
 
-    return df.mapInArrow(run, T.StructType(fields))
+    return df.mapInArrow(trimmed(run), T.StructType(fields))
 
 
-def sliced(batch: pa.RecordBatch, limit: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+def sliced(batch: pa.RecordBatch, limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
     """Parts of about `limit` bytes, a row at least: very long texts never pile up in one step."""
     n = batch.num_rows
     step = max(1, n if batch.nbytes <= limit else int(n * limit / batch.nbytes))

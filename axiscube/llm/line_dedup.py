@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import LOWER, map_columns, materialise, sliced, texts_of
+from .common import LOWER, map_columns, materialise, sliced, texts_of, trimmed
 
 PIECE_BYTES = 1 << 16
 HASHES = 3
@@ -97,7 +97,7 @@ def _twice_filter(docs: DataFrame, text_col: str, bits: int, min_chars: int) ->
     shape = "piece int, once binary, twice binary"
     parts = docs.select(text_col)
     fan = max(1, math.isqrt(parts.rdd.getNumPartitions()))
-    made = parts.mapInArrow(build, shape).withColumn("lane", F.pmod(F.spark_partition_id(), F.lit(fan)))
+    made = parts.mapInArrow(trimmed(build), shape).withColumn("lane", F.pmod(F.spark_partition_id(), F.lit(fan)))
     merged = made.groupBy("piece", "lane").applyInArrow(lambda t: merge(t.drop_columns(["lane"])), shape)
     if fan > 1:
         merged = merged.groupBy("piece").applyInArrow(merge, shape)
@@ -172,7 +172,7 @@ def repeated_keys(
     )
     first = F.min(F.struct(F.col("id").isNull(), "id", "line"))
     return (
-        slim.mapInArrow(suspects, schema)
+        slim.mapInArrow(trimmed(suspects), schema)
         .groupBy("key")
         .agg(F.sum("n").alias("n_docs"), first.alias("f"))
         .where(F.col("n_docs") >= min_docs)
@@ -260,7 +260,7 @@ def _drop_by_join(docs: DataFrame, found: DataFrame, keep: str, min_chars: int,
     schema = T.StructType(
         [T.StructField("_id", kind), T.StructField("_md5", T.StringType()), T.StructField("line", T.LongType()), T.StructField("key", T.BinaryType())]
     )
-    hit = slim.mapInArrow(occurrences, schema).join(found, "key")
+    hit = slim.mapInArrow(trimmed(occurrences), schema).join(found, "key")
     if keep == "first":
         hit = hit.where(~(F.col("_id").eqNullSafe(F.col("first_id")) & (F.col("line") == F.col("first_line"))))
     gone = hit.groupBy("_id", "_md5").agg(F.collect_set("line").alias("_gone")).withColumnsRenamed({"_id": "_gid", "_md5": "_gmd5"})

@@ -9,6 +9,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .common import trimmed
+
 
 def fit_in_task(sample: DataFrame, fit: Callable[[list[tuple]], object]) -> object:
     """fit(rows) in one task; `sample` has a bounded number of rows, sorted here so that every run fits the same model."""
@@ -18,7 +20,7 @@ def fit_in_task(sample: DataFrame, fit: Callable[[list[tuple]], object]) -> obje
         rows.sort(key=lambda r: tuple((x is None, x) for x in r))
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fit(rows))], pa.binary())], names=["model"])
 
-    got = sample.repartition(1).mapInArrow(run, "model binary").collect()
+    got = sample.repartition(1).mapInArrow(trimmed(run), "model binary").collect()
     return pickle.loads(bytes(got[0]["model"])) if got else fit([])
 
 

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, map_columns, materialise, texts_of
+from .common import LOWER, map_columns, materialise, texts_of, trimmed
 from .components import connected_components, forest
 from pyspark.sql import types as T
 
@@ -113,9 +113,9 @@ def near_links(fps: DataFrame, radius: int = 3, segments: int = 2) -> DataFrame:
             _runs(edges, *left, radius)
         yield from edges.batches()
 
-    tables = fps.select("fp").mapInArrow(probes, "seg tinyint, key bigint, fp bigint, stored boolean")
+    tables = fps.select("fp").mapInArrow(trimmed(probes), "seg tinyint, key bigint, fp bigint, stored boolean")
     dealt = tables.repartition("seg", "key").sortWithinPartitions("seg", "key")
-    return dealt.mapInArrow(match, "a bigint, b bigint")
+    return dealt.mapInArrow(trimmed(match), "a bigint, b bigint")
 
 
 class _Edges:

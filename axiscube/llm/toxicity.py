@@ -49,7 +49,8 @@ def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: f
     for words, t in zip(docs, y.tolist(), strict=True):
         if t:
             toxic.update(forms(words))
-    often = {f for f, n in toxic.items() if n >= least}
+    toxic = {f: n for f, n in toxic.items() if n >= least}
+    often = set(toxic)
     for words, t in zip(docs, y.tolist(), strict=True):
         if not t:
             others.update(forms(words) & often)
@@ -80,7 +81,7 @@ def _summary(p: np.ndarray) -> tuple[float, float]:
     return float(np.log(top / (1 - top))), float(np.log1p(p[p > 0.5].sum())) if len(p) else 0.0
 
 
-def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
+def fit(rows: list[tuple], most_words: int = 250_000) -> dict:
     """A model from (id, text, toxic) rows; without both classes, one that scores every text by the prior."""
     known: dict[bytes, bytes] = {}  # one object for each word
     docs = [[known.setdefault(w, w) for w in _words(None if t is None else t.encode())] for _, t, _ in rows]
