@@ -160,6 +160,7 @@ def test_reference_grid(spark):
         pytest.skip("no reference here")
     lines = open(path).read().splitlines()
     rows = [list(map(int, line.split())) for line in lines if len(line.split()) == 30 and line.replace(" ", "").isdigit()]
+    rows = rows[:9]  # a later line has as many numbers
     grid = [r[1:10] for r in rows]
     if len(grid) != 9:
         pytest.skip("not found")
