@@ -9,6 +9,7 @@ forest of its links, never all of its pairs. Components over the forests give ea
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import accumulate, combinations
 
@@ -18,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, map_columns, materialise, texts_of, trimmed
+from .common import LOWER, discard, map_columns, materialise, sliced, texts_of, trimmed
 from .components import connected_components, forest
 from pyspark.sql import types as T
 
@@ -223,23 +224,161 @@ def _signs(words: list[bytes], tables: int) -> list[int]:
     return np.packbits(counts * 2 > len(distinct)).view(np.int64).tolist()
 
 
-def _sketch(words: list[bytes], shingle: int, size: int) -> np.ndarray:
-    """The `size` least hashes of the set of shingles: all of them for short texts."""
+_MIX = np.uint64(0x9E3779B97F4A7C15)
+
+
+def _shingles(words: list[bytes], shingle: int) -> np.ndarray:
+    """The sorted 64-bit hashes of the set of shingles; fewer words than a shingle are one shingle of them all."""
     if not words:
-        return np.zeros(0, np.int32)
-    joined = b" ".join(words)
-    ends = list(accumulate(len(w) + 1 for w in words))
+        return np.zeros(0, np.int64)
     k = min(shingle, len(words))
-    starts = [0, *ends[: len(words) - k]]
-    hashes = np.array([xxhash.xxh3_64_intdigest(joined[s : e - 1]) for s, e in zip(starts, ends[k - 1 :])], np.uint64)
-    return np.unique(hashes.astype(np.uint32).view(np.int32))[:size]
+    n = len(words) - k + 1
+    each = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
+    h = np.full(n, k, np.uint64)
+    for i in range(k):
+        h = (h ^ each[i : n + i]) * _MIX
+        h ^= h >> np.uint64(32)
+    return np.unique(h.view(np.int64))
+
+
+def _node(hashes: np.ndarray) -> int:
+    """The hash of a whole set of shingles: documents of one set are one node."""
+    return int(np.uint64(xxhash.xxh3_64_intdigest(hashes.tobytes())).view(np.int64))
 
 
-def _similarity(a: str, b: str, size: int) -> F.Column:
-    """The share of shingles that two sketches have in common: exact where both are whole, else estimated from the least `size` of both together. Two empty ones are alike."""
-    least = F.slice(F.array_sort(F.array_union(a, b)), 1, size)
-    both = F.size(F.array_intersect(least, F.array_intersect(a, b)))
-    return F.when(F.size(least) == 0, F.lit(1.0)).otherwise(both / F.size(least))
+def _words_of(batch: pa.RecordBatch) -> list[list[bytes]]:
+    return [(t or b"").translate(LOWER).split() for t in texts_of(batch, "_text")]
+
+
+def _prefix(hashes: np.ndarray, similarity: float, often: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The first shingles by count (of those in `often`, sorted) and hash: two sets that are alike to `similarity` share one of them."""
+    take = len(hashes) - math.ceil(similarity * len(hashes) - 1e-9) + 1
+    if len(often):
+        at = np.minimum(np.searchsorted(often, hashes), len(often) - 1)
+        rank = np.where(often[at] == hashes, counts[at], 0)
+        if rank.any():
+            return hashes[np.argsort(rank, kind="stable")[:take]]
+    return hashes[:take]
+
+
+def _frequent(slim: DataFrame, shingle: int, part: int = 32, most: int = 200_000) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted hashes, counts) of at most `most` shingles frequent in one document of `part`. They only set the order of prefixes, which any order leaves complete."""
+
+    def work(batches):
+        for batch in batches:
+            for x in sliced(batch):
+                sets = [_shingles(w, shingle) for w in _words_of(x)]
+                if sets:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sets))], names=["h"])
+
+    few = slim.where(F.pmod(F.xxhash64("doc_id"), F.lit(part)) == 0).select("_text")
+    rows = few.mapInArrow(trimmed(work), "h bigint").groupBy("h").count().where("count > 2").orderBy(F.desc("count"), "h").limit(most).toPandas()
+    rows = rows.sort_values("h")
+    return rows["h"].to_numpy(np.int64), rows["count"].to_numpy(np.int64)
+
+
+_SHARED = "token bigint, node bigint, n int, pos int, l_node bigint, l_n int, l_pos int"
+
+
+def _shared(batches):
+    """Of rows (token, node, n, pos) sorted by token and document: those of tokens that several nodes have, each beside the token's first row."""
+    held = None
+    for batch in batches:
+        rows = [c.to_numpy(zero_copy_only=False) for c in batch.columns[:4]]
+        if not len(rows[0]):
+            continue
+        if held is not None:
+            rows = [np.r_[h, x] for h, x in zip(held, rows, strict=True)]
+        token, node = rows[0], rows[1]
+        lead = np.maximum.accumulate(np.where(np.r_[True, token[1:] != token[:-1]], np.arange(len(token)), 0))
+        held = [x[lead[-1]] for x in rows]
+        other = np.flatnonzero(node != node[lead])
+        if len(other):
+            order = other[np.lexsort((node[other], token[other]))]  # copies of one node count once
+            order = order[np.r_[True, (token[order[1:]] != token[order[:-1]]) | (node[order[1:]] != node[order[:-1]])]]
+            pick = np.r_[np.unique(lead[order]), order]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (*(x[pick] for x in rows), *(x[lead[pick]] for x in rows[1:]))], names=_SHARED.replace(",", "").split()[::2])
+
+
+def _may_be_alike(n: str, pos: str, m: str, at: str, similarity: float) -> F.Column:
+    """Whether sets of n and m shingles whose first common one stands at these places can be alike to `similarity`: a bound without exceptions."""
+    rest = F.lit(1) + F.least(F.col(n) - F.col(pos), F.col(m) - F.col(at)) - 1
+    return rest >= F.lit(similarity / (1 + similarity)) * (F.col(n) + F.col(m)) - 1e-6
+
+
+def _bits_of(nodes: DataFrame, most: int = 1 << 28) -> np.ndarray:
+    """A bitmap with a bit of each node set, of `most` bits at most; others' bits may be set too."""
+    bits = min(max(1 << 19, 1 << math.ceil(math.log2(8 * max(1, nodes.count())))), most)
+
+    def piece(t: pa.Table) -> pa.Table:
+        out = np.zeros(1 << 16, np.uint8)
+        at = t["at"].to_numpy()
+        np.bitwise_or.at(out, at >> 3, (1 << (at & 7)).astype(np.uint8))
+        return pa.table({"piece": t["piece"][:1], "bits": pa.array([out.tobytes()], pa.binary())})
+
+    place = nodes.select(F.col("node").bitwiseAND(F.lit(bits - 1)).alias("p")).distinct()
+    made = place.select(F.shiftright("p", 19).alias("piece"), F.col("p").bitwiseAND(F.lit((1 << 19) - 1)).alias("at"))
+    out = np.zeros(bits // 8, np.uint8)
+    for r in made.groupBy("piece").applyInArrow(piece, "piece bigint, bits binary").toLocalIterator():  # bits / 8 bytes in all at most
+        out[r["piece"] << 16 : (r["piece"] + 1) << 16] = np.frombuffer(bytes(r["bits"]), np.uint8)
+    return out
+
+
+def _confirmed(pairs: DataFrame, slim: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """(a, b, similarity) of the pairs of nodes whose complete sets of shingles, read from the documents, are alike to `similarity`."""
+    ends = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+    held = slim.sparkSession.sparkContext.broadcast(_bits_of(ends).tobytes())
+
+    def sets(batches):
+        bits = np.frombuffer(held.value, np.uint8)
+        for batch in batches:
+            for x in sliced(batch):
+                found = {}
+                for words in _words_of(x):
+                    hashes = _shingles(words, shingle)
+                    node = _node(hashes)
+                    at = node & (len(bits) * 8 - 1)
+                    if bits[at >> 3] >> (at & 7) & 1:
+                        found[node] = hashes
+                if found:
+                    yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.int64()), pa.array(list(found.values()), pa.list_(pa.int64()))], names=["node", "hashes"])
+
+    def compare(batches):
+        for batch in batches:
+            for x in sliced(batch):
+                got = []
+                for u, v in zip(x.column(2), x.column(3), strict=True):
+                    u, v = u.values.to_numpy(), v.values.to_numpy()
+                    both = len(np.intersect1d(u, v, assume_unique=True))
+                    got.append(both / max(1, len(u) + len(v) - both))
+                pick = pa.array(np.flatnonzero(np.array(got) >= similarity))
+                yield pa.RecordBatch.from_arrays([x.column(0).take(pick), x.column(1).take(pick), pa.array(got, pa.float64()).take(pick)], names=["a", "b", "similarity"])
+
+    made = slim.select("_text").mapInArrow(trimmed(sets), "node bigint, hashes array<bigint>").groupBy("node").agg(F.first("hashes").alias("hashes"))
+    made = materialise(made, "shingle-sets")  # so that the joins below are split where a node has many pairs
+    first, second = (made.select(F.col("node").alias(f"_{c}"), F.col("hashes").alias(f"_{c}s")) for c in "ab")
+    met = pairs.join(first, F.col("a") == F.col("_a")).join(second, F.col("b") == F.col("_b")).select("a", "b", "_as", "_bs")
+    out = materialise(met.mapInArrow(trimmed(compare), "a bigint, b bigint, similarity double"), "near-copies")
+    discard(made)
+    return out
+
+
+def _class_pairs(nodes: DataFrame, radius: int, segments: int, tables: int) -> DataFrame:
+    """(a, b): each node and the one of the smallest id of its class of linked fingerprints, by every table."""
+    out: DataFrame | None = None
+    for t in range(tables):
+        distinct = materialise(nodes.groupBy(F.col(f"fp{t}").alias("fp")).count(), "distinct-fingerprints")
+        linked = connected_components(near_links(distinct, radius, segments))
+        # A class of more than one document: a fingerprint that is linked, or that several have.
+        classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").where("count > 1 or component is not null").select("fp", F.coalesce("component", "fp").alias("c"))
+        classes = materialise(classes, "classes")  # a fingerprint that many documents have is split in the join below
+        left = nodes.select("first", F.col("node").alias("a"), F.col(f"fp{t}").alias("_fp"))
+        left = materialise(left.join(classes, F.col("_fp") == F.col("fp")).select("first", "a", "c"), "near-copies")
+        leaders = left.groupBy("c").agg(F.min(F.struct("first", "a")).alias("lead"))
+        leaders = materialise(leaders.select(F.col("c").alias("_c"), F.col("lead.a").alias("b")), "leaders")
+        met = left.join(leaders, F.col("c") == F.col("_c")).where("a != b").select("a", "b")
+        out = met if out is None else out.union(met)
+    return out
 
 
 def near_copies(
@@ -249,52 +388,68 @@ def near_copies(
     radius: int = 3,
     segments: int = 2,
     tables: int = 3,
-    sketch: int = 256,
     id_col: str = "doc_id",
     text_col: str = "text",
 ) -> DataFrame:
-    """(doc_id, kept_id, similarity) of documents whose word shingles are to `similarity` or more those of another, which has the smaller id and stays or is itself listed.
+    """(doc_id, kept_id, similarity) of every document whose word shingles are to `similarity` or more those of another, which has the smaller id and stays or is itself listed.
 
-    Candidates come from `tables` fingerprints of each document's set of words, which few edits move by few bits; multi-index hashing links those within `radius`. In each
-    linked class every document meets the one of the smallest id; those that differ from it meet again in groups that share a least shingle hash.
+    Documents of one set of shingles are one node. Nodes first meet the one of the smallest id of their class by `tables` SimHash fingerprints of their sets of words, and the
+    one of the smallest id with each shingle of their prefix; those that are alike to neither then meet all others of smaller ids that share a shingle of the prefix,
+    which every pair alike to `similarity` does. All pairs are confirmed on their complete sets of shingles (64-bit hashes).
     Rows of null ids are never listed, blank texts are alike, and rows that repeat an id are not listed for each other.
     """
 
     def work(batch: pa.RecordBatch):
-        words = [(t or b"").translate(LOWER).split() for t in texts_of(batch, "_text")]
+        words = _words_of(batch)
         signs = np.array([_signs(w, tables) for w in words], np.int64).reshape(-1, tables)
         out = {f"fp{t}": pa.array(signs[:, t]) for t in range(tables)}
-        return out | {"sketch": pa.array([_sketch(w, shingle, sketch) for w in words], pa.list_(pa.int32()))}
+        return out | {"node": pa.array([_node(_shingles(w, shingle)) for w in words], pa.int64())}
 
     slim = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("_text"))
-    added = {f"fp{t}": T.LongType() for t in range(tables)} | {"sketch": T.ArrayType(T.IntegerType())}
+    added = {f"fp{t}": T.LongType() for t in range(tables)} | {"node": T.LongType()}
     pool = materialise(map_columns(slim, work, added).drop("_text"), "sketches")
-    found: DataFrame | None = None
-    for t in range(tables):
-        distinct = materialise(pool.groupBy(F.col(f"fp{t}").alias("fp")).count(), "distinct-fingerprints")
-        linked = connected_components(near_links(distinct, radius, segments))
-        # A class of more than one document: a fingerprint that is linked, or that several have.
-        classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").where("count > 1 or component is not null").select("fp", F.coalesce("component", "fp").alias("c"))
-        classes = materialise(classes, "classes")  # a fingerprint that many documents have is split in the join below
-        left = pool.select("doc_id", F.col(f"fp{t}").alias("_fp"), "sketch")
-        left = materialise(left.join(classes, F.col("_fp") == F.col("fp")).select("doc_id", "sketch", "c"), "near-copies")
-        for again in range(3):
-            least = F.array_min(F.transform("sketch", lambda x: F.xxhash64(x, F.lit(again)))) if again else F.lit(0).cast("long")
-            left = left.withColumn("g", F.coalesce(least, F.lit(0).cast("long")))
-            leaders = left.groupBy("c", "g").agg(F.min(F.struct("doc_id", "sketch")).alias("first"), F.count("*").alias("n")).where("n > 1")
-            # Written, so that the join below has no aggregate in its stage and a hot class is split.
-            leaders = materialise(leaders.select(F.col("c").alias("_c"), F.col("g").alias("_g"), F.col("first.doc_id").alias("kept_id"), F.col("first.sketch").alias("_sketch")), "leaders")
-            met = left.join(leaders, (F.col("c") == F.col("_c")) & (F.col("g") == F.col("_g")))
-            met = materialise(met.select("doc_id", "sketch", "c", "kept_id", _similarity("sketch", "_sketch", sketch).alias("similarity")), "near-copies")
-            alike = met.where((F.col("similarity") >= similarity) & (F.col("doc_id") != F.col("kept_id"))).select("doc_id", "kept_id", "similarity")
-            found = alike if found is None else found.unionByName(alike)
-            left = met.where((F.col("similarity") < similarity) & (F.col("doc_id") != F.col("kept_id"))).select("doc_id", "sketch", "c")
-            if left.isEmpty():
-                break
-        if t + 1 < tables:
-            gone = found.select(F.col("doc_id").alias("_gone")).distinct()
-            pool = materialise(pool.join(gone, pool["doc_id"] == F.col("_gone"), "left_anti"), "sketches")
-    return materialise(found, "near-copies").groupBy("doc_id").agg(F.min("kept_id").alias("kept_id"), F.max("similarity").alias("similarity"))
+    nodes = materialise(pool.groupBy("node").agg(F.min("doc_id").alias("first"), *[F.min(f"fp{t}").alias(f"fp{t}") for t in range(tables)]), "nodes")
+    order = slim.sparkSession.sparkContext.broadcast(_frequent(slim, shingle))
+
+    def tokens(batches):
+        often, counts = order.value
+        for batch in batches:
+            for x in sliced(batch, 1 << 20):
+                sets = [_shingles(w, shingle) for w in _words_of(x)]
+                parts = [_prefix(h, similarity, often, counts) if len(h) else h for h in sets]
+                sizes = np.array([len(p) for p in parts], np.int64)
+                if not sizes.sum():
+                    continue
+                at = np.repeat(np.arange(len(sets)), sizes)
+                n = np.array([len(h) for h in sets], np.int32)[at]
+                pos = (np.arange(len(at)) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)
+                node = np.array([_node(h) for h in sets], np.int64)[at]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(parts)), pa.array(node), pa.array(n), pa.array(pos), x.column(0).take(pa.array(at))], names=["token", "node", "n", "pos", "doc_id"])
+
+    kinds = T.StructType([T.StructField("token", T.LongType()), T.StructField("node", T.LongType()), T.StructField("n", T.IntegerType()), T.StructField("pos", T.IntegerType()), slim.schema["doc_id"]])
+    dealt = slim.mapInArrow(trimmed(tokens), kinds).repartition("token").sortWithinPartitions("token", "doc_id")
+    shared = materialise(dealt.mapInArrow(trimmed(_shared), _SHARED), "shared-shingles")
+    led = shared.where((F.col("node") != F.col("l_node")) & _may_be_alike("n", "pos", "l_n", "l_pos", similarity)).select(F.col("node").alias("a"), F.col("l_node").alias("b"))
+    pairs = materialise(_class_pairs(nodes, radius, segments, tables).union(led).distinct(), "pairs")
+    found = _confirmed(pairs, slim, similarity, shingle)
+
+    firsts = nodes.select(F.col("node").alias("_n"), "first")
+    # What no leader caught meets all others that it may be alike to.
+    left = shared.select("node").distinct().join(found.select(F.col("a").alias("node")).distinct(), "node", "left_anti").join(firsts, F.col("node") == F.col("_n")).drop("_n")
+    left = materialise(left, "unlisted")
+    rows = shared.dropDuplicates(["token", "node"]).select("token", "node", "n", "pos")
+    mine = materialise(rows.join(left, "node").select("token", F.col("node").alias("a"), "n", "pos", F.col("first").alias("_mine")), "shared-shingles")
+    others = materialise(rows.join(firsts, F.col("node") == F.col("_n")).select(F.col("token").alias("_t"), F.col("node").alias("b"), F.col("n").alias("m"), F.col("pos").alias("at"), "first"), "shared-shingles")
+    more = mine.join(others, (F.col("token") == F.col("_t")) & (F.col("first") < F.col("_mine")) & _may_be_alike("n", "pos", "m", "at", similarity)).select("a", "b").distinct()
+    more = materialise(more.join(pairs, ["a", "b"], "left_anti"), "pairs")
+    found = found.union(_confirmed(more, slim, similarity, shingle))
+
+    ids = nodes.select(F.col("node").alias("_m"), F.col("first").alias("_second"))
+    known = found.join(firsts, F.col("a") == F.col("_n")).join(ids, F.col("b") == F.col("_m"))
+    known = known.where("first > _second").select(F.col("first").alias("doc_id"), F.col("_second").alias("kept_id"), "similarity")
+    copies = pool.select("doc_id", F.col("node").alias("_p")).join(firsts, F.col("_p") == F.col("_n")).where("doc_id > first")
+    known = known.union(copies.select("doc_id", F.col("first").alias("kept_id"), F.lit(1.0).alias("similarity")))
+    return materialise(known, "near-copies").groupBy("doc_id").agg(F.min(F.struct("kept_id", "similarity")).alias("k")).select("doc_id", "k.kept_id", "k.similarity")
 
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:

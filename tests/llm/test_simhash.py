@@ -152,3 +152,24 @@ def test_near_copies_of_odd_rows(odd, empty):
     ids = [x["doc_id"] for x in kept.collect()]
     assert sorted(i for i in ids if i is not None) == [1, 4, 5, 6, 7] and ids.count(None) == 1
     assert s.drop_near_copies(empty).isEmpty()
+
+
+def jaccards(texts, k=5):
+    sets = [{tuple(t.split()[i : i + k]) for i in range(max(1, len(t.split()) - k + 1))} for t in texts]
+    return {(i, j): len(a & b) / len(a | b) for i, a in enumerate(sets) for j, b in enumerate(sets[:i])}
+
+
+def test_all_families_of_a_linked_class_are_compared(make):
+    """Long texts of one vocabulary are one class of fingerprints; each family in it still falls to its first, leaders and those alone in a group included."""
+    r = random.Random(8)
+    words, texts = [f"w{i}" for i in range(40)], []
+    for _ in range(30):
+        t = [r.choice(words) for _ in range(600)]
+        u = list(t)
+        for i in range(0, 600, 600 // 9):
+            u[i] = r.choice(words)
+        texts += [" ".join(t), " ".join(u)]
+    r.shuffle(texts)
+    near = {i for (i, j), x in jaccards(texts).items() if x >= 0.8}
+    assert len(near) >= 25
+    assert {x["doc_id"] for x in s.near_copies(make(texts)).collect()} == near
