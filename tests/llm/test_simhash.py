@@ -173,3 +173,23 @@ def test_all_families_of_a_linked_class_are_compared(make):
     near = {i for (i, j), x in jaccards(texts).items() if x >= 0.8}
     assert len(near) >= 25
     assert {x["doc_id"] for x in s.near_copies(make(texts)).collect()} == near
+
+
+def test_pairs_from_08_are_all_caught(make):
+    """Scattered and block edits from 0.75 to 0.95: exactly those of 0.8 or more fall."""
+    r = random.Random(9)
+    words, texts = [f"w{i}" for i in range(5000)], []
+    for g in range(60):
+        n = r.choice([60, 300, 900])
+        t = [r.choice(words) for _ in range(n)]
+        u = list(t)
+        if g % 2:
+            u += [r.choice(words) for _ in range(int(n * r.uniform(0.1, 0.3)))]
+        else:
+            for i in r.sample(range(n), max(1, int(n * r.uniform(0.01, 0.03)))):
+                u[i] = r.choice(words)
+        texts += [" ".join(t), " ".join(u)]
+    all_pairs = jaccards(texts)
+    assert sum(0.8 <= x < 0.9 for x in all_pairs.values()) >= 20
+    rows = s.near_copies(make(texts)).collect()
+    assert {x["doc_id"] for x in rows} == {i for (i, j), x in all_pairs.items() if x >= 0.8}
