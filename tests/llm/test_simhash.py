@@ -193,3 +193,14 @@ def test_pairs_from_08_are_all_caught(make):
     assert sum(0.8 <= x < 0.9 for x in all_pairs.values()) >= 20
     rows = s.near_copies(make(texts)).collect()
     assert {x["doc_id"] for x in rows} == {i for (i, j), x in all_pairs.items() if x >= 0.8}
+
+
+def test_similarity_of_long_texts_is_exact(make):
+    """Texts of far over 256 shingles just below and at the bound: decided on the complete sets."""
+    r = random.Random(10)
+    texts = []
+    for g, new in enumerate([240, 245, 249, 250, 251, 255, 260] * 3):
+        t = [f"g{g}x{r.randrange(10**9)}" for _ in range(1004)]
+        texts += [" ".join(t), " ".join([*t, *(f"n{g}y{i}" for i in range(new))])]
+    want = {i: x for (i, j), x in jaccards(texts).items() if x >= 0.8}
+    assert {x["doc_id"]: x["similarity"] for x in s.near_copies(make(texts)).collect()} == want and len(want) == 12
