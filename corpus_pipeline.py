@@ -7,7 +7,9 @@ from pyspark.sql import functions as F
 
 from axiscube.llm import decontaminate, line_dedup, mixing, simhash, toxicity
 from axiscube.llm.common import materialise
-from axiscube.llm.queries import MAX_EPOCHS, MIN_DOCS, TOXIC_AT, WEIGHTS, domain_of, table
+from axiscube.llm.queries import MAX_EPOCHS, TOXIC_AT, WEIGHTS, domain_of, table
+
+LINE_DOCS = 2  # documents from which a line counts as repeated
 
 
 def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -17,13 +19,13 @@ def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, less the lines found in many; n_chars follows the text."""
-    out = line_dedup.drop_repeated_lines(docs, min_docs=MIN_DOCS, keep="none")
+    """All documents, less the lines found in LINE_DOCS or more but for the first, which stays in the document of the smallest id; n_chars follows the text."""
+    out = line_dedup.drop_repeated_lines(docs, min_docs=LINE_DOCS, keep="first")
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents less those whose five-word shingles are to four fifths those of another; candidates by three SimHash fingerprints at three differing bits."""
+    """Documents less those whose five-word shingles are to four fifths those of another; by three SimHash fingerprints at three differing bits, then by prefixes of the shingles, which miss no pair."""
     return simhash.drop_near_copies(docs, similarity=0.8, shingle=5, radius=3)
 
 

@@ -112,3 +112,17 @@ def test_pipeline_stages_on_odd_rows(spark, sf, odd, empty):
         assert set(out.columns) >= set(odd.columns)
         out.collect()
         assert stage(spark, empty, sf).isEmpty()
+
+
+def test_one_copy_of_a_large_group_keeps_its_text(spark, sf, make):
+    """Groups of ten and more copies, and a long passage of two to nine documents, through the stages after toxicity."""
+    text = "\n".join(f"group line {i} of its own words alpha{i} beta{i} gamma{i}" for i in range(30))
+    passage = " ".join(f"shared{i}" for i in range(60))
+    rows = [(i, text) for i in range(12)] + [(20 + i, f"{passage}\n" + "\n".join(f"d{i} line {k} x{i * k} y{i + k * 7}" for k in range(40))) for i in range(4)]
+    docs = make(rows)
+    at = docs
+    for name, stage in corpus_pipeline.STAGES[1:]:
+        at = stage(spark, at, sf)
+    got = {r["doc_id"]: r["text"] for r in at.collect()}
+    assert {i for i in got if i < 12} == {0} and got[0] == text
+    assert [i for i, t in got.items() if passage in t] == [20] and set(got) == {0, 20, 21, 22, 23}
