@@ -7,6 +7,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 
 from .common import trimmed
@@ -24,6 +25,11 @@ def fit_in_task(sample: DataFrame, fit: Callable[[list[tuple]], object]) -> obje
     return pickle.loads(bytes(got[0]["model"])) if got else fit([])
 
 
+def hash_order(doc_id: object) -> tuple[int, str]:
+    """A sort key that is fixed for an id and tells nothing of its place."""
+    return xxhash.xxh3_64_intdigest(str(doc_id).encode()), str(doc_id)
+
+
 def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50) -> np.ndarray:
     """Weights and, last, the intercept of a logistic regression, by Newton's method."""
     X = np.c_[x, np.ones(len(y))]

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import re
 from collections import Counter
+from functools import partial
 from zlib import crc32
 
 import numpy as np
@@ -19,7 +20,7 @@ from pyspark.sql import types as T
 
 from . import crf
 from .common import map_columns, texts_of
-from .models import fit_in_task
+from .models import fit_in_task, hash_order
 
 DIMS = 1 << 16
 OUT, BEGIN, INSIDE = 0, 1, 2
@@ -132,8 +133,8 @@ def _tagged(text: str) -> list[int]:
 
 
 def fit(rows: list[tuple], most_words: int = 300_000) -> dict:
-    """A model from (id, text) rows; texts with base spans come first, and words stop at `most_words`."""
-    texts = [t for _, t in rows if t]
+    """A model from (id, text) rows in the order of a hash of their ids: texts with base spans up to half of `most_words`, then others up to all of it."""
+    texts = [t for _, t in sorted(rows, key=lambda r: hash_order(r[0])) if t]
     marked = [t for t in texts if base_spans(t)]
     plain = [t for t in texts if not base_spans(t)]
     words, lengths, tags, extra = [], [], [], []
@@ -155,10 +156,10 @@ def fit(rows: list[tuple], most_words: int = 300_000) -> dict:
     return {"weight": weight.astype(np.float32), "trans": trans, "names": names}
 
 
-def fit_secrets(docs: DataFrame, rows: int = 6000, id_col: str = "doc_id", text_col: str = "text") -> dict:
-    """A model from at most `rows` documents, chosen by a hash of the id; only the ids are ranked and broadcast."""
+def fit_secrets(docs: DataFrame, rows: int = 6000, words: int = 300_000, id_col: str = "doc_id", text_col: str = "text") -> dict:
+    """A model from at most `rows` documents, chosen by a hash of the id, of which about `words` words train it; only the ids are ranked and broadcast."""
     ids = docs.select(F.col(id_col).alias("_id")).where("_id is not null").distinct().orderBy(F.xxhash64("_id"), "_id").limit(rows)
-    return fit_in_task(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id"), fit)
+    return fit_in_task(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id"), partial(fit, most_words=words))
 
 
 def crf_spans(texts: list[bytes], model: dict, lexicon: crf.Lexicon, caution: float = 1.0) -> list[list[tuple[int, int]]]:

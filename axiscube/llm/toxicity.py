@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import re
 from collections import Counter
+from functools import partial
 from zlib import crc32
 
 import numpy as np
@@ -18,7 +19,7 @@ from pyspark.sql import types as T
 
 from . import crf
 from .common import WORD_BYTES, labelled_sample, map_columns, texts_of
-from .models import fit_in_task, fit_logistic, logistic
+from .models import fit_in_task, fit_logistic, hash_order, logistic
 
 DIMS = 1 << 18
 _WORD = re.compile(rb"[^ ]+")
@@ -81,8 +82,11 @@ def _summary(p: np.ndarray) -> tuple[float, float]:
     return float(np.log(top / (1 - top))), float(np.log1p(p[p > 0.5].sum())) if len(p) else 0.0
 
 
-def fit(rows: list[tuple], most_words: int = 250_000) -> dict:
-    """A model from (id, text, toxic) rows; without both classes, one that scores every text by the prior."""
+def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
+    """A model from (id, text, toxic) rows; without both classes, one that scores every text by the prior.
+
+    The field trains on whole documents in the order of a hash of their ids: toxic ones up to half of `most_words`, then others up to all of it. Term statistics and the curve take all rows.
+    """
     known: dict[bytes, bytes] = {}  # one object for each word
     docs = [[known.setdefault(w, w) for w in _words(None if t is None else t.encode())] for _, t, _ in rows]
     y = np.array([int(bool(t)) for *_, t in rows], np.int64)
@@ -92,7 +96,7 @@ def fit(rows: list[tuple], most_words: int = 250_000) -> dict:
     first = _originals(docs)
     marks = _suspicious([docs[i] for i in first], y[first])
     words, lengths, tags = [], [], []
-    order = [*np.flatnonzero(y == 1), *np.flatnonzero(y == 0)]
+    order = sorted(range(len(rows)), key=lambda i: (1 - y[i], *hash_order(rows[i][0])))
     share = {1: most_words // 2, 0: most_words}  # of words, by when each class stops
     for i in order:
         if len(words) < share[int(y[i])]:
@@ -114,9 +118,9 @@ def _scored(docs: list[list[bytes]], lexicon: crf.Lexicon, trans: np.ndarray) ->
     return np.split(p, np.cumsum([len(d) for d in docs])[:-1]) if docs else []
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, rows: int = 6000, label: str = "toxic", id_col: str = "doc_id", text_col: str = "text") -> dict:
-    """A model from at most `rows` labelled documents outside the held-out part."""
-    return fit_in_task(labelled_sample(docs, labels, label, rows, id_col, text_col), fit)
+def fit_toxicity(docs: DataFrame, labels: DataFrame, rows: int = 6000, words: int = 400_000, label: str = "toxic", id_col: str = "doc_id", text_col: str = "text") -> dict:
+    """A model from at most `rows` labelled documents outside the held-out part; its field trains on about `words` words of them."""
+    return fit_in_task(labelled_sample(docs, labels, label, rows, id_col, text_col), partial(fit, most_words=words))
 
 
 SPANS = T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType()), T.StructField("marginal", T.DoubleType())]))

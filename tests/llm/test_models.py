@@ -180,3 +180,18 @@ def test_decoded_spans_add_to_base_ones(make, odd, empty):
     assert any("Zk3LmQ7w2Xc5Vb8N4TqR" in a for a in added) and not any(a in ("the", "plain", "words") for a in added)
     assert secret_scan.find_secrets(odd, model).count() == odd.count() and secret_scan.find_secrets(empty, model).isEmpty()
     assert secret_scan.find_secrets(odd, secret_scan.fit_secrets(empty)).count() == odd.count()
+
+
+def test_long_documents_of_low_ids_do_not_use_up_the_training():
+    """Toxic forms of later ids are learnt though long toxic documents of low ids would fill the bound."""
+    r = random.Random(4)
+
+    def plain(n):
+        return [f"w{r.randrange(300)}" for _ in range(n)]
+
+    rows = [(i, " ".join([*plain(400), "vilebad"]), 1) for i in range(7)]
+    rows += [(100 + i, " ".join([*plain(20), "grimworse", *plain(5)]), 1) for i in range(60)]
+    rows += [(200 + i, " ".join(plain(40)), 0) for i in range(150)]
+    model = toxicity.fit(rows, most_words=4000)
+    p = toxicity._scored([b"w1 w2 grimworse w3".split()], crf.Lexicon(model["weight"], toxicity.features), model["trans"])[0]
+    assert p.argmax() == 2 and p[2] > 0.5
