@@ -1,4 +1,4 @@
-"""Linear-chain conditional random field over hashed word features, with all sequences of a batch stepped together."""
+"""Linear-chain conditional random field over hashed word features: a text is one sequence, and all sequences of a batch are stepped together."""
 
 from __future__ import annotations
 
@@ -6,8 +6,6 @@ from collections.abc import Callable
 
 import numpy as np
 
-SPAN = 128  # words of a sequence at most; longer texts are several sequences
-
 
 class Layout:
     """Steps through sequences of given lengths that lie one after the other."""
@@ -29,11 +27,6 @@ class Layout:
             yield t, self.starts[:k] + t
 
 
-def split(words: int, span: int = SPAN) -> list[int]:
-    """Lengths of the sequences of a text of so many words."""
-    return [span] * (words // span) + ([words % span] if words % span else [])
-
-
 def _lse(x: np.ndarray, axis: int) -> np.ndarray:
     m = x.max(axis=axis, keepdims=True)
     return np.log(np.exp(x - m).sum(axis=axis)) + m.squeeze(axis)
@@ -45,15 +38,13 @@ def forward_backward(e: np.ndarray, trans: np.ndarray, layout: Layout) -> tuple[
     steps = [idx for _, idx in layout.steps()]
     for t, idx in enumerate(steps):
         a[idx] = e[idx] if not t else e[idx] + _lse(a[idx - 1][:, :, None] + trans[None], 1)
-    pairs = np.zeros_like(trans)
     for t in range(len(steps) - 1, 0, -1):
         idx = steps[t]
         b[idx - 1] = _lse(trans[None] + (e[idx] + b[idx])[:, None, :], 2)
     log_z = _lse(a + b, 1) if len(e) else np.zeros(0)
     marginal = np.exp(a + b - log_z[:, None])
-    for t in range(1, len(steps)):
-        idx = steps[t]
-        pairs += np.exp(a[idx - 1][:, :, None] + trans[None] + (e[idx] + b[idx])[:, None, :] - log_z[idx][:, None, None]).sum(axis=0)
+    idx = np.flatnonzero(~layout.first)
+    pairs = np.exp(a[idx - 1][:, :, None] + trans[None] + (e[idx] + b[idx])[:, None, :] - log_z[idx][:, None, None]).sum(axis=0)
     return marginal, pairs, float(log_z[layout.first].sum()) if len(e) else 0.0
 
 

@@ -145,7 +145,7 @@ def fit(rows: list[tuple], most_words: int = 300_000) -> dict:
             raw = t.encode()
             mine = _tokens(raw)
             words += mine
-            lengths += crf.split(len(mine))
+            lengths.append(len(mine))
             tags += _tagged(t)
             extra += [_file(raw)] * len(mine)
     if not marked:
@@ -168,9 +168,10 @@ def crf_spans(texts: list[bytes], model: dict, lexicon: crf.Lexicon, caution: fl
     words = [w for d in tokens for w in d]
     if not words:
         return [[] for _ in texts]
-    layout = crf.Layout(np.array([n for d in tokens for n in crf.split(len(d))], np.int64))
+    layout = crf.Layout(np.array([len(d) for d in tokens], np.int64))
     e = lexicon.scores(words, layout) + np.repeat(model["weight"][[_file(t) for t in texts]], [len(d) for d in tokens], axis=0)
     e[:, OUT] += caution
+    e[layout.first, INSIDE] -= 1e4  # no text opens inside a secret
     parts = np.split(crf.viterbi(e, model["trans"], layout), np.cumsum([len(d) for d in tokens])[:-1])
     out = []
     for text, tags in zip(texts, parts, strict=True):

@@ -101,7 +101,7 @@ def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
     for i in order:
         if len(words) < share[int(y[i])]:
             words += docs[i]
-            lengths += crf.split(len(docs[i]))
+            lengths.append(len(docs[i]))
             tags += [int(y[i] == 1 and (w in marks or any(b"^" + s in marks for s in stems(w)))) for w in docs[i]]
     weight, trans = crf.train(words, np.array(lengths), np.array(tags, np.int64), features, DIMS, 2)
     model = {"weight": weight.astype(np.float32), "trans": trans}
@@ -113,7 +113,7 @@ def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
 
 def _scored(docs: list[list[bytes]], lexicon: crf.Lexicon, trans: np.ndarray) -> list[np.ndarray]:
     words = [w for d in docs for w in d]
-    layout = crf.Layout(np.array([n for d in docs for n in crf.split(len(d))], np.int64))
+    layout = crf.Layout(np.array([len(d) for d in docs], np.int64))
     p = crf.marginals(lexicon.scores(words, layout), trans, layout) if words else np.zeros(0)
     return np.split(p, np.cumsum([len(d) for d in docs])[:-1]) if docs else []
 

@@ -182,6 +182,24 @@ def test_decoded_spans_add_to_base_ones(make, odd, empty):
     assert secret_scan.find_secrets(odd, secret_scan.fit_secrets(empty)).count() == odd.count()
 
 
+def test_a_text_is_one_chain():
+    """No cut of a long text changes its marginals, and a secret is found beside its name wherever it stands."""
+    r = np.random.default_rng(3)
+    weight, trans = r.normal(size=(toxicity.DIMS, 2)), r.normal(size=(2, 2))
+    words = [b"w%d" % i for i in r.integers(0, 50, 1000)]
+    layout = crf.Layout(np.array([1000]))
+    want = crf.forward_backward(crf.Lexicon(weight, toxicity.features).scores(words, layout), trans, layout)[0][:, 1]
+    assert np.allclose(toxicity._scored([words[:3], words], crf.Lexicon(weight, toxicity.features), trans)[1], want)
+
+    weight, trans = np.zeros((secret_scan.DIMS, 3), np.float32), np.zeros((3, 3))
+    weight[secret_scan._h("before", b"key"), secret_scan.BEGIN] = 9
+    trans[secret_scan.OUT, secret_scan.INSIDE] = -1e4
+    lexicon = crf.Lexicon(weight, secret_scan.WordFeatures(frozenset({b"key"})))
+    for k in (0, 1, 126, 127, 128, 255, 300):
+        text = b"w " * k + b"key value" + b" w" * 200
+        assert secret_scan.crf_spans([text], {"weight": weight, "trans": trans}, lexicon) == [[(2 * k + 4, 2 * k + 9)]]
+
+
 def test_long_documents_of_low_ids_do_not_use_up_the_training():
     """Toxic forms of later ids are learnt though long toxic documents of low ids would fill the bound."""
     r = random.Random(4)
