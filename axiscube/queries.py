@@ -183,9 +183,9 @@ def count_c1(s, d):
     return w.answer_batch(construct.build_cube(base_of(s, d, "c1", spec), spec), spec, Q1)
 
 
-@query_of(sql.batch_sql(sql.FACTS["c1"], 2, Q1[:200], "CAST(coalesce(sum(f.v), 0) AS BIGINT) AS v_sum, count(f.v) AS v_cnt, CAST(sum(f.v) AS DOUBLE) / nullif(count(f.v), 0) AS v_avg"))
+@query_of(sql.batch_sql(sql.FACTS["c1"], 2, Q1, "CAST(coalesce(sum(f.v), 0) AS BIGINT) AS v_sum, count(f.v) AS v_cnt, CAST(sum(f.v) AS DOUBLE) / nullif(count(f.v), 0) AS v_avg"))
 def avg_c1(s, d):
-    return w.answer_batch(*w.cube_of(s, d, "c1", ["nested", "anchored"]), Q1[:200])
+    return w.answer_batch(*w.cube_of(s, d, "c1", ["nested", "anchored"]), Q1)
 
 
 Q5 = w.q_mixed(SHAPES["c5"], 120)
@@ -663,12 +663,12 @@ def layers_union_c1(s, d):
     return densify(update.compact(old.unionByName(new), spec), spec)
 
 
-@query_of(sql.batch_sql(sql.FACTS["c1"], 2, Q1[:300], "CAST(coalesce(sum(f.v), 0) AS BIGINT) AS v_sum"))
+@query_of(sql.batch_sql(sql.FACTS["c1"], 2, Q1, "CAST(coalesce(sum(f.v), 0) AS BIGINT) AS v_sum"))
 def lateral_c1(s, d):
     """A batch by a lateral join: each query's corner cells are listed for its row, then met by an equi-join."""
     cube, spec = w.cube_of(s, d, "c1", ["prefix", "prefix"])
     corners = s.createDataFrame([(0, 0, 1), (0, 1, -1), (1, 0, -1), (1, 1, 1)], "a int, b int, w int")
-    q = w.frame(s, Q1[:300]).alias("q")
+    q = w.frame(s, Q1).alias("q")
     k1 = F.when(F.col("a") == 0, F.col("hi1").outer()).otherwise(F.col("lo1").outer() - 1)
     k2 = F.when(F.col("b") == 0, F.col("hi2").outer()).otherwise(F.col("lo2").outer() - 1)
     cells = q.lateralJoin(corners.select(k1.alias("k1"), k2.alias("k2"), "w"))

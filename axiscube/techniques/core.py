@@ -15,7 +15,6 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-EXACT = 5000  # cells of an axis up to which all ranges are counted
 
 
 class AxisEncoding:
@@ -116,17 +115,22 @@ class AxisEncoding:
         return int(2 * depth.max())
 
     def worst_query(self) -> int:
-        """Exact up to EXACT cells by counting every range; the bound beyond."""
-        return int(self.range_costs().max()) if self.n <= EXACT else self.query_bound()
+        """Exact: range x..y needs as many cells as the walks down from y and from x - 1 have steps before they meet, so the worst is the longest path of the tree of steps."""
+        deep, worst = np.zeros(self.n + 1, np.int64).tolist(), 0  # longest walk up to each place, the end before the first cell at 0
+        for j, up in zip(range(self.n, 0, -1), self.los()[::-1].tolist(), strict=True):
+            worst = max(worst, deep[up] + deep[j] + 1)
+            deep[up] = max(deep[up], deep[j] + 1)
+        return worst
 
     def avg_query(self, ranges: Sequence[tuple[int, int]] | None = None) -> float:
         """Over all ranges, or over a stated workload."""
-        if ranges is None and self.n > EXACT:
-            r = np.random.default_rng(self.n)
-            ranges = np.sort(r.integers(0, self.n, (EXACT, 2)), axis=1).tolist()  # a sample of ranges
         if ranges is not None:
             return float(np.mean([len(self.needed_for(x, y)) for x, y in ranges]))
-        return float(self.range_costs().sum() / (self.n * (self.n + 1) / 2))
+        sizes, total = [1] * (self.n + 1), 0  # a step of the tree lies on the path of each range with one end above it
+        for j, up in zip(range(self.n, 0, -1), self.los()[::-1].tolist(), strict=True):
+            total += sizes[j] * (self.n + 1 - sizes[j])
+            sizes[up] += sizes[j]
+        return total / (self.n * (self.n + 1) / 2)
 
     def update_costs(self) -> np.ndarray:
         d = np.zeros(self.n + 1, np.int64)
@@ -436,6 +440,12 @@ class Coeff(AxisEncoding):
     def query_bound(self):
         return self.n
 
+    def worst_query(self):
+        return int(self.range_costs().max())
+
+    def avg_query(self, ranges=None):
+        return super().avg_query(ranges) if ranges is not None else float(self.range_costs().sum() / (self.n * (self.n + 1) / 2))
+
     def update_costs(self):
         return np.array([len(self.touched_by(u)) for u in range(self.n)])
 
