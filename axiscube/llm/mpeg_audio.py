@@ -168,23 +168,26 @@ def read(data: bytes) -> Stream:
         size = int.from_bytes(bytes([data[at + 6]]), "big") << 21 | data[at + 7] << 14 | data[at + 8] << 7 | data[at + 9]
         _id3(data[at + 10 : at + 10 + size], data[at + 3], out.tags)
         at += 10 + size + 10 * bool(data[at + 5] & 16)
-    if end - at >= 128 and data[end - 128 : end - 125] == b"TAG":
-        end -= 128
-        out.tags["id3v1_title"] = data[end + 3 : end + 33].rstrip(b"\0 ").decode("latin-1")
+    tail = end - 128 if end - at >= 128 and data[end - 128 : end - 125] == b"TAG" else -1
     synced = False
     while at + 4 <= end:
+        if at == tail:  # a tag stands where frames end; the same bytes within a frame are its own
+            out.tags["id3v1_title"] = data[at + 3 : at + 33].rstrip(b"\0 ").decode("latin-1")
+            at = end
+            break
         h = header(int.from_bytes(data[at : at + 4], "big"))
         if h is None or at + h.size > end:
             h = None
         elif not synced:
             nxt = at + h.size
             follow = header(int.from_bytes(data[nxt : nxt + 4], "big")) if nxt + 4 <= end else None
-            if nxt != end and (follow is None or (follow.version, follow.layer, follow.hertz) != (h.version, h.layer, h.hertz)):
+            if nxt not in (end, tail) and (follow is None or (follow.version, follow.layer, follow.hertz) != (h.version, h.layer, h.hertz)):
                 h = None
         if h is None:
             synced = False
             nxt = data.find(b"\xff", at + 1, end)
             nxt = end if nxt < 0 else nxt
+            nxt = tail if at < tail < nxt else nxt
             out.skipped += nxt - at
             at = nxt
             continue

@@ -85,3 +85,15 @@ def test_columns(odd, empty):
         assert zlib.crc32(bytes(r["payload"])[-16:]) >= 0 and r["frames"] == len(r["payload"]) // 192 and r["bad_checksums"] == 0
     assert m.read_media(m.add_media(empty)).isEmpty()
     assert len({(r["text"] or "", bytes(r["media"])) for r in rows}) == len({r["text"] or "" for r in rows})
+
+
+def test_text_that_looks_like_a_tail_tag():
+    for n in (1, 2, 3, 4, 5, 8):
+        for at in (89, 137):
+            text = b"x" * ((n - 1) * 192 + at) + b"TAG" + b"y" * (192 - at - 3)
+            raw = m.encode(text)
+            s = m.read(raw)
+            assert m.payload_of(raw) == text and len(s.offsets) == n == s.table["frames"] and s.skipped == 0
+            assert "id3v1_title" not in s.tags
+            tail = b"TAG" + b"A title".ljust(125, b"\0")
+            assert m.read(raw + tail).tags["id3v1_title"] == "A title" and m.payload_of(raw + tail) == text
