@@ -3,7 +3,7 @@
 import random
 
 import pytest
-from conftest import same
+from helpers import same
 from pyspark.sql import functions as F
 
 from axiscube.domain import Axis, CubeSpec, axes

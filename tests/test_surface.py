@@ -18,7 +18,7 @@ from axiscube.sources.facts import CUBES
 from axiscube.sources.store import CubeStore
 from axiscube.streaming import stream
 from axiscube.techniques.core import Anchored, Local, Nested, Prefix, Raw
-from conftest import same
+from helpers import same
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
