@@ -1,8 +1,8 @@
 """Chat formatting from event logs, with DataFrame functions only.
 
 A log row is an event: a message opens a message at its sequence number, a delta adds text to its target message, an
-edit replaces the target's text, a regeneration replaces it and takes back all that came after the target
-before it. Conversations are partitioned once; windows over their sequence fold the events into final messages, which are
+edit replaces the target's text, a regeneration replaces it and takes back the messages after the target. Conversations
+are partitioned once; windows over their sequence, and a fold over their regenerations, give the final messages, which are
 rendered as segments: text outside and inside the loss mask.
 """
 
@@ -44,35 +44,56 @@ def message_events(messages: DataFrame, conv: str = "conv_id", turn: str = "turn
     return slim.withColumn("seq", seq).select("conv_id", "seq", F.lit("message").alias("kind"), F.col("seq").alias("target"), "role", "text")
 
 
+KINDS = ("message", "regenerate", "edit", "delta")  # in the order in which events of one sequence number apply
+
+
+def _standing(regenerations: Column) -> Column:
+    """Of a conversation's (pos, opened, target) in order: the regenerations that took effect, less those that a later one of the same or an earlier target covers."""
+
+    def step(kept: Column, r: Column) -> Column:
+        lives = ~F.exists(kept, lambda k: (k["pos"] > r["opened"]) & (k["target"] < r["target"]))
+        return F.when(lives, F.concat(F.filter(kept, lambda k: k["target"] < r["target"]), F.array(F.struct(r["pos"].alias("pos"), r["target"].alias("target"))))).otherwise(kept)
+
+    return F.aggregate(regenerations, F.array().cast("array<struct<pos:bigint,target:bigint>>"), step)
+
+
 def fold(events: DataFrame) -> DataFrame:
     """Final messages (conv_id, seq, role, text) of (conv_id, seq, kind, target, role, text).
 
-    Kinds are message, delta, edit and regenerate; target is the sequence number of the message that the event is about.
-    Events of one sequence number apply in the order of kind and text. Events about a message that is not there, or that has been taken back
-    when they come, have no effect. Null text is empty. A conversation is sorted in one window, which spills; nothing is gathered before rendering.
+    Kinds are message, delta, edit and regenerate; target is the sequence number of the message that the event is about (null: the event's own).
+    Events of one sequence number apply in the order of KINDS, text, target and role; a message that is opened again starts anew. Events of other or null kinds or without a sequence
+    number, and events about a message that is not there, or that a regeneration has taken back when they come, have no effect: such a regeneration takes nothing back.
+    Null text is empty. A conversation is sorted by windows, which spill; of its events only the sequence numbers of regenerations are gathered in one value.
     """
-    kind_order = F.when(F.col("kind") == "message", 0).when(F.col("kind") == "regenerate", 1).when(F.col("kind") == "edit", 2).otherwise(3)
-    log = events.select("conv_id", "seq", "kind", "target", "role", F.coalesce("text", F.lit("")).alias("text"), kind_order.alias("o"))
+    kind_order = F.array_position(F.array(*map(F.lit, KINDS)), F.col("kind"))
+    log = events.where(F.col("seq").isNotNull() & F.col("kind").isin(*KINDS)).select(
+        "conv_id", F.col("seq").cast("long").alias("seq"), "kind", F.coalesce("target", "seq").cast("long").alias("target"), "role", F.coalesce("text", F.lit("")).alias("text"), kind_order.alias("o")
+    )
     log = log.repartition("conv_id")
-    # An event is taken back by a later regeneration of a message before the event's own target.
-    later = Window.partitionBy("conv_id").orderBy(F.desc("seq"), F.desc("o"), F.desc("text")).rowsBetween(Window.unboundedPreceding, -1)
-    log = log.withColumn("cut", F.min(F.when(F.col("kind") == "regenerate", F.col("target"))).over(later))
-    log = log.where(F.col("cut").isNull() | (F.col("target") <= F.col("cut")))
-    per = Window.partitionBy("conv_id", "target").orderBy("seq", "o", "text").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    whole = Window.partitionBy("conv_id").orderBy("seq", "o", "text", "target", F.coalesce("role", F.lit("")))
+    log = log.withColumn("pos", F.row_number().over(whole).cast("long"))
+    per = Window.partitionBy("conv_id", "target").orderBy("pos").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    opens = F.col("kind") == "message"
     log = log.withColumns(
         {
+            "opened": F.max(F.when(opens, F.col("pos"))).over(per),
             "epoch": F.sum((F.col("kind") != "delta").cast("int")).over(per),
-            "opened": F.max(F.when(F.col("kind") == "message", F.col("seq"))).over(per),
-            "role": F.first(F.when(F.col("kind") == "message", F.col("role")), ignorenulls=True).over(per),
+            "role": F.last(F.when(opens, F.coalesce("role", F.lit(""))), ignorenulls=True).over(per),
         }
     ).where("opened is not null")
-    parts = F.collect_list(F.struct("seq", "o", "text"))
+    # An event counts unless a regeneration that took effect came after its message was opened and was about an earlier one.
+    gathered = F.array_sort(F.collect_list(F.struct("pos", "opened", "target")))
+    taken = log.where("kind = 'regenerate'").groupBy("conv_id").agg(_standing(gathered).alias("_taken")).withColumnRenamed("conv_id", "_conv")
+    log = log.join(taken, F.col("conv_id").eqNullSafe(F.col("_conv")), "left")
+    gone = F.exists("_taken", lambda r: (r["pos"] > F.col("opened")) & (r["target"] < F.col("target")))
+    log = log.where(~F.coalesce(gone, F.lit(False)))
+    parts = F.collect_list(F.struct("pos", "text"))
     folded = log.groupBy("conv_id", "target", "epoch").agg(parts.alias("parts"), F.first("role").alias("role"))
     last = F.max_by(F.struct("role", "parts"), "epoch")
     return (
         folded.groupBy("conv_id", "target")
         .agg(last.alias("m"))
-        .select("conv_id", F.col("target").alias("seq"), F.coalesce("m.role", F.lit("")).alias("role"), F.array_join(F.transform(F.array_sort("m.parts"), lambda p: p["text"]), "").alias("text"))
+        .select("conv_id", F.col("target").alias("seq"), "m.role", F.array_join(F.transform(F.array_sort("m.parts"), lambda p: p["text"]), "").alias("text"))
     )
 
 

@@ -11,10 +11,10 @@ def brute(events):
     """Messages of one conversation by replaying its events."""
     order = {"message": 0, "regenerate": 1, "edit": 2, "delta": 3}
     messages = {}
-    for seq, kind, target, role, text in sorted(events, key=lambda e: (e[0], order[e[1]], e[4] or "")):
-        text = text or ""
+    known = [(seq, kind, seq if target is None else target, role, text or "") for seq, kind, target, role, text in events if seq is not None and kind in order]
+    for _, kind, target, role, text in sorted(known, key=lambda e: (e[0], order[e[1]], e[4], e[2], e[3] or "")):
         if kind == "message":
-            messages[target] = [role, text]
+            messages[target] = [role or "", text]
         elif target in messages:
             if kind == "delta":
                 messages[target][1] += text
@@ -26,28 +26,36 @@ def brute(events):
     return [tuple(messages[k]) for k in sorted(messages)]
 
 
-def test_fold_against_replay(spark):
-    r = random.Random(3)
-    rows, want = [], {}
-    for conv in range(40):
-        events, opened = [], []
-        for seq in range(1, 15):
-            kind = r.choice(["message", "message", "delta", "delta", "edit", "regenerate"])
-            if kind == "message" or not opened:
-                opened.append(seq)
-                events.append((seq, "message", seq, r.choice(["user", "assistant"]), f"m{seq}"))
-            else:
-                target = r.choice(opened)
-                events.append((seq, kind, target, None, f"{kind[0]}{seq}"))
-                if kind == "regenerate":
-                    opened = [k for k in opened if k <= target]
-        want[conv] = brute(events)
-        rows += [(conv, *e) for e in events]
-    r.shuffle(rows)
-    got = {x["conv_id"]: [] for x in spark.createDataFrame(rows, COLS).select("conv_id").distinct().collect()}
+def replayed(spark, logs):
+    rows = [(conv, *e) for conv, events in logs.items() for e in events]
+    random.Random(1).shuffle(rows)
+    got = {conv: [] for conv in logs}
     for x in c.fold(spark.createDataFrame(rows, COLS)).orderBy("conv_id", "seq").collect():
         got[x["conv_id"]].append((x["role"], x["text"]))
-    assert got == want
+    return got
+
+
+def test_fold_against_replay(spark):
+    """Targets live, taken back, never there and not yet there; messages opened again; unknown kinds, null sequence numbers and ties."""
+    r = random.Random(3)
+    logs = {}
+    for conv in range(300):
+        events = []
+        for at in range(1, r.choice((4, 15, 40))):
+            seq = r.choice((at, at, at, r.randrange(1, 16), None))
+            kind = r.choice(("message", "message", "message", "delta", "delta", "edit", "regenerate", "regenerate", "noise", None))
+            target = r.choice((seq, None)) if kind == "message" and r.random() < 0.8 else r.choice((r.randrange(1, 16), r.randrange(1, 60), at - 1, None))
+            events.append((seq, kind, target, r.choice(("user", "assistant", None)), r.choice((f"{at};", f"{at};", None))))
+        logs[conv] = events
+    assert replayed(spark, logs) == {conv: brute(e) for conv, e in logs.items()}
+
+
+def test_void_regenerations_take_nothing_back(spark):
+    def m(n):
+        return n, "message", n, "user", f"m{n}"
+
+    logs = {1: [m(1), m(3), (4, "regenerate", 2, None, "x")], 2: [m(1), m(2), (3, "regenerate", 1, None, "r"), m(5), (6, "regenerate", 2, None, "x")]}
+    assert replayed(spark, logs) == {1: [("user", "m1"), ("user", "m3")], 2: [("user", "r"), ("user", "m5")]}
 
 
 def test_events_about_nothing(spark):
