@@ -1,13 +1,15 @@
 """MPEG audio columns: streams of Layer III frames that carry bytes, and a reader of any MPEG audio stream.
 
 The reader skips an ID3v2 tag, resynchronises on frame headers (a header counts if the next frame's follows
-where it should, or the stream or its tail tag does), parses Xing, Info and VBRI tables, verifies CRC-16 checksums where
-frames are protected, and gives exact durations and the byte offset of each frame. The writer stores a payload
+where it should, or the stream or its tail tag does), parses Xing, Info and VBRI tables, verifies the CRC-16 checksums of
+protected frames of all three layers, and gives exact durations and the byte offset of each frame. Any bytes can be read; a frame too short
+for what its checksum covers fails it, and tables cut short keep the entries that are whole. The writer stores a payload
 losslessly: 192 bytes in the main data of each frame, behind an all-zero side information, which decoders play as silence.
 """
 
 from __future__ import annotations
 
+import re
 import struct
 from dataclasses import dataclass, field
 from fractions import Fraction
@@ -31,7 +33,15 @@ RATES = {
 }
 HERTZ = (44100, 48000, 32000)
 VERSIONS = {3: 1, 2: 2, 0: 4}  # version bits: the divisor of HERTZ
-MONO = 3
+JOINT, MONO = 1, 3
+# Of Layer II, how many subbands in a row have allocations of so many bits.
+WIDTHS = {
+    "low rate": ((4, 4), (7, 3), (19, 2)),
+    "8": ((2, 4), (6, 3)),
+    "12": ((2, 4), (10, 3)),
+    "27": ((11, 4), (12, 3), (4, 2)),
+    "30": ((11, 4), (12, 3), (7, 2)),
+}
 
 
 @dataclass
@@ -45,6 +55,15 @@ class Header:
     mode: int
     size: int
     samples: int
+    extension: int = 0
+
+    @property
+    def channels(self) -> int:
+        return 1 if self.mode == MONO else 2
+
+    def bound(self, subbands: int) -> int:
+        """The first subband whose allocation the channels share."""
+        return min(subbands, 4 * self.extension + 4) if self.mode == JOINT else subbands
 
     @property
     def side(self) -> int:
@@ -68,30 +87,71 @@ def header(word: int) -> Header | None:
         kbps, hz, pad = RATES[(part > 1, layer)][rate], HERTZ[hertz] // part, (word >> 9) & 1
         samples = 384 if layer == 1 else 576 if layer == 3 and part > 1 else 1152
         size = (12000 * kbps // hz + pad) * 4 if layer == 1 else samples // 8 * 1000 * kbps // hz + pad
-        got = Header(part, layer, not (word >> 16) & 1, kbps, hz, pad, (word >> 6) & 3, size, samples)
+        got = Header(part, layer, not (word >> 16) & 1, kbps, hz, pad, (word >> 6) & 3, size, samples, (word >> 4) & 3)
     if len(_headers) < 1 << 16:
         _headers[word] = got
     return got
 
 
-def crc16(data: bytes, crc: int = 0xFFFF) -> int:
-    """The checksum of protected frames: polynomial x^16 + x^15 + x^2 + 1."""
+def crc16(data: bytes, crc: int = 0xFFFF, bits: int | None = None) -> int:
+    """The checksum of protected frames over the first `bits` bits (all): polynomial x^16 + x^15 + x^2 + 1."""
+    left = 8 * len(data) if bits is None else bits
     for byte in data:
-        crc ^= byte << 8
-        for _ in range(8):
+        crc ^= byte << 8 if left >= 8 else (byte & (0xFF00 >> left)) << 8
+        for _ in range(max(0, min(8, left))):
             crc = ((crc << 1) ^ 0x8005 if crc & 0x8000 else crc << 1) & 0xFFFF
+        left -= 8
     return crc
 
 
-_checks: dict[bytes, int] = {}
-
-
-def _check(data: bytes) -> int:
-    if data not in _checks:
+def layer2_widths(h: Header) -> list[int]:
+    """Bits of the allocation of each subband of Layer II."""
+    rate = h.kbps // h.channels
+    if h.version > 1:
+        kind = "low rate"
+    elif rate <= 48:
+        kind = "12" if h.hertz == 32000 else "8"
+    else:
+        kind = "27" if h.hertz == 48000 or rate <= 80 else "30"
+    return [width for count, width in WIDTHS[kind] for _ in range(count)]
+
+
+def covered_bits(frame: bytes, h: Header) -> int | None:
+    """Bits after the checksum that it covers besides the header: side information (III), allocations (I), allocations and the selection of scale factors (II). None if the frame ends before."""
+    room = 8 * (len(frame) - 6)
+    if h.layer == 3:
+        n = 8 * h.side
+    elif h.layer == 1:
+        bound = h.bound(32)
+        n = 4 * (bound * h.channels + 32 - bound)
+    else:
+        widths = layer2_widths(h)
+        bound = h.bound(len(widths))
+        n = sum(w * (h.channels if sb < bound else 1) for sb, w in enumerate(widths))
+        if n > room:
+            return None
+        field, at = int.from_bytes(frame[6:], "big"), room
+        for sb, width in enumerate(widths):
+            for _ in range(h.channels if sb < bound else 1):
+                at -= width
+                if (field >> at) & ((1 << width) - 1):  # a shared allocation has a selection for each channel
+                    n += 2 if sb < bound else 2 * h.channels
+    return n if n <= room else None
+
+
+_checks: dict[tuple[bytes, int], int] = {}
+
+
+def checksum_holds(frame: bytes, h: Header) -> bool:
+    bits = covered_bits(frame, h)
+    if bits is None:
+        return False
+    key = frame[2:4] + frame[6 : 6 + (bits + 7) // 8], 16 + bits
+    if key not in _checks:
         if len(_checks) > 1 << 12:
             _checks.clear()
-        _checks[data] = crc16(data)
-    return _checks[data]
+        _checks[key] = crc16(key[0], bits=key[1])
+    return _checks[key] == int.from_bytes(frame[4:6], "big")
 
 
 def _syncsafe(n: int) -> bytes:
@@ -192,10 +252,9 @@ def read(data: bytes) -> Stream:
             at = nxt
             continue
         synced = True
-        if h.protected and h.layer == 3:
+        if h.protected:
             out.checked += 1
-            covered = data[at + 2 : at + 4] + data[at + 6 : at + 6 + h.side]
-            out.bad += _check(covered) != int.from_bytes(data[at + 4 : at + 6], "big")
+            out.bad += not checksum_holds(data[at : at + h.size], h)
         if not out.offsets and not out.table and (table := _vbr_table(data[at : at + h.size], h)):
             out.table = table
         else:
@@ -234,21 +293,20 @@ def _vbr_table(frame: bytes, h: Header) -> dict:
         if flags & 4:
             out["toc"] = list(frame[at : at + 100])
         return out
-    if frame[36:40] == b"VBRI":
+    if h.layer == 3 and frame[36:40] == b"VBRI" and len(frame) >= 62:
         _, _, _, size, frames, entries, scale, width, per = struct.unpack(">HHHIIHHHH", frame[40:62])
-        points = [int.from_bytes(frame[62 + i * width : 62 + (i + 1) * width], "big") * scale for i in range(entries)]
+        whole = min(entries, (len(frame) - 62) // width if width else 0)
+        points = [int.from_bytes(frame[62 + i * width : 62 + (i + 1) * width], "big") * scale for i in range(whole)]
         return {"kind": "VBRI", "bytes": size, "frames": frames, "seek": points, "per": per}
     return {}
 
 
 def payload_of(data: bytes, stream: Stream | None = None) -> bytes:
-    """The stored bytes, padding included, of a stream that encode made."""
+    """The stored bytes, padding included, of a stream that encode made; frames that have no room for them hold none."""
     s = stream or read(data)
-    if not s.offsets:
-        return b""
-    raw = np.frombuffer(data, np.uint8)
-    at = np.array(s.offsets) + len(_PREFIX[80])
-    return raw[at[:, None] + np.arange(UNIT)].tobytes()
+    start = len(_PREFIX[80])
+    at = np.array([o for o, h in zip(s.offsets, s.headers, strict=True) if h.size >= start + UNIT], np.int64) + start
+    return np.frombuffer(data, np.uint8)[at[:, None] + np.arange(UNIT)].tobytes() if len(at) else b""
 
 
 def feature(s: Stream) -> str:
@@ -268,6 +326,7 @@ def add_media(docs: DataFrame, out: str = "media", text_col: str = "text") -> Da
     return map_columns(docs, lambda b: {out: pa.array([encode(t or b"") for t in texts_of(b, text_col)], pa.binary())}, {out: T.BinaryType()})
 
 
+_NUMBER = re.compile("[0-9]{1,18}")
 INFO = T.StructType(
     [
         T.StructField("n_bytes", T.LongType()),
@@ -292,7 +351,7 @@ def read_media(df: DataFrame, media: str = "media") -> DataFrame:
         for data in texts_of(batch, media):
             s = read(data or b"")
             n = s.tags.get("n_bytes", "")
-            rows.append((int(n) if n.isdigit() else None, payload_of(data or b"", s), int(s.seconds * 1_000_000), len(s.offsets), s.offsets, s.bad, feature(s)))
+            rows.append((int(n) if _NUMBER.fullmatch(n) else None, payload_of(data or b"", s), int(s.seconds * 1_000_000), len(s.offsets), s.offsets, s.bad, feature(s)))
         return {name: pa.array([r[i] for r in rows], kinds[name]) for i, name in enumerate(kinds)}
 
     return map_columns(df, work, {f.name: f.dataType for f in INFO.fields})

@@ -3,6 +3,7 @@
 import hashlib
 import os
 import zlib
+from fractions import Fraction
 
 import duckdb
 import numpy as np
@@ -76,14 +77,31 @@ def test_op8(spark, sf, docs):
         assert {s for s in r["spans"].split(",") if s and not s.startswith("crf")} == {s for s in told.split(",") if s}
 
 
+def told_of(raw):
+    """The feature of a text's stream, reckoned from the sizes of what is written and nothing that is read."""
+    n = max(1, -(-len(raw) // 192))
+    at = 10 + 10 + 9 + len(str(len(raw))) + 240  # tag, its text frame, and the frame of the table
+    offsets = []
+    for i in range(n):
+        offsets.append(at)
+        at += 288 if i % 4 == 3 else 240
+    seconds = Fraction(n * 1152, 48000)
+    seek = "-".join(str(offsets[p * n // 10]) for p in range(10))
+    text = f"frames={n};seconds={seconds.numerator}/{seconds.denominator};kbps={'80-96' if n > 3 else '80'};table=Xing:{n};crc={n + 1}/{n + 1};skipped=0;seek={seek}"
+    return text, n * 24000, at
+
+
 def test_op10(spark, sf, docs):
-    for r in queries.op10_mpeg_audio(spark, sf).collect():
+    rows = queries.op10_mpeg_audio(spark, sf).collect()
+    assert len(rows) == len(docs)
+    for r in rows:
         raw = (docs[r["doc_id"]] or "").encode()
         payload = raw.ljust(max(192, -(-len(raw) // 192) * 192), b" ")
         media = mpeg_audio.encode(raw)
-        assert (r["n_bytes"], r["payload_bytes"], r["media_bytes"]) == (len(raw), len(payload), len(media))
+        feature, micros, size = told_of(raw)
+        assert (r["n_bytes"], r["payload_bytes"], r["media_bytes"]) == (len(raw), len(payload), size)
         assert r["payload_sha256"] == hashlib.sha256(payload).hexdigest() and r["media_sha256"] == hashlib.sha256(media).hexdigest()
-        assert r["tail_crc32"] == zlib.crc32(payload[-16:])
+        assert (r["tail_crc32"], r["feature"], r["duration_us"]) == (zlib.crc32(payload[-16:]), feature, micros)
 
 
 def test_pipeline(spark, sf, docs):
