@@ -3,7 +3,7 @@ from collections import defaultdict
 import pytest
 from pyspark.sql import functions as F
 
-from axiscube.llm.line_dedup import drop_repeated_lines, repeated_keys
+from axiscube.llm.line_dedup import _Confirmed, digest, drop_repeated_lines, repeated_keys
 
 TEXTS = [
     "Shared line\nonly here 1\n  SHARED LINE ",
@@ -34,17 +34,30 @@ def brute(texts, least, keep):
 @pytest.mark.parametrize("keep", ["none", "first"])
 @pytest.mark.parametrize("least", [2, 3])
 @pytest.mark.parametrize("limit", [1 << 20, 0])
-def test_against_brute_force(make, keep, least, limit):
+@pytest.mark.parametrize("filter_bits", [1 << 28, 16])
+def test_against_brute_force(make, keep, least, limit, filter_bits):
     texts = TEXTS * (1 if least == 2 else 2)
-    got = drop_repeated_lines(make(texts), least, keep, broadcast_bytes=limit).orderBy("doc_id").collect()
+    got = drop_repeated_lines(make(texts), least, keep, broadcast_bytes=limit, max_filter_bits=filter_bits).orderBy("doc_id").collect()
     assert [(r["text"], r["n_lines"], r["n_dropped"]) for r in got] == brute(texts, least, keep)
 
 
-def test_a_full_filter_changes_nothing(make):
-    texts = [f"line {i % 40}\nown {i}" for i in range(200)]
+def test_shards_and_one_filter_agree(make):
+    texts = [f"line {i % 40}\nown {i}\nline {i % 40}" for i in range(200)]
     a = repeated_keys(make(texts), 3).collect()
     b = repeated_keys(make(texts).repartition(7), 3, max_filter_bits=1 << 9).collect()
-    assert {(bytes(r["key"]), r["n_docs"]) for r in a} == {(bytes(r["key"]), r["n_docs"]) for r in b} == {(f"line {i}".encode(), 5) for i in range(40)}
+    want = {(digest(f"line {i}".encode()), 5, i, 0) for i in range(40)}
+    for rows in (a, b):
+        assert {(bytes(r["digest"]), r["n_docs"], r["first_id"], r["first_line"]) for r in rows} == want
+
+
+def test_digests_that_share_their_first_half():
+    import pyarrow as pa
+
+    digests = [bytes(8) + bytes([k]) * 8 for k in range(3)] + [b"\xff" * 16]
+    held = _Confirmed(pa.table({"digest": digests, "first_id": [5, 6, 7, 8], "first_line": [0, 1, 2, 3]}))
+    at = held.find([digests[2], bytes(8) + b"\x09" * 8, digests[0], digests[3], b"\x01" * 16])
+    assert [held.first_id[i].as_py() if i >= 0 else None for i in at.tolist()] == [7, None, 5, 8, None]
+    assert _Confirmed(pa.table({"digest": pa.array([], pa.binary()), "first_id": pa.array([], pa.int64()), "first_line": pa.array([], pa.int64())})).find(digests).tolist() == [-1] * 4
 
 
 def test_length_of_keys(make):
