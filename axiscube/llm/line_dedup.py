@@ -12,8 +12,6 @@ digests where their measured size is under `broadcast_bytes`, else by a join of
 from __future__ import annotations
 
 import hashlib
-import math
-import zlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -23,9 +21,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import LOWER, discard, map_columns, materialise, sliced, texts_of, trimmed
-
-PIECE_BYTES = 1 << 16
-HASHES = 3
+from .repeats import Repeats
 
 
 def line_keys(text: bytes | None) -> list[bytes]:
@@ -37,21 +33,6 @@ def long_enough(key: bytes, min_chars: int) -> bool:
     return len(key) >= min_chars and (min_chars <= 1 or len(key.decode("utf-8", "replace")) >= min_chars)
 
 
-def _positions(hashes: np.ndarray, bits: int) -> np.ndarray:
-    """(HASHES, n) bit positions by double hashing; bits is a power of two."""
-    step = (hashes >> np.uint64(33)) | np.uint64(1)
-    return np.stack([(hashes + np.uint64(i) * step) & np.uint64(bits - 1) for i in range(HASHES)]).astype(np.int64)
-
-
-def _get(bitmap: np.ndarray, pos: np.ndarray) -> np.ndarray:
-    return ((bitmap[pos >> 3] >> (pos & 7).astype(np.uint8)) & 1).all(axis=0)
-
-
-def _set(bitmap: np.ndarray, pos: np.ndarray) -> None:
-    pos = pos.ravel()
-    np.bitwise_or.at(bitmap, pos >> 3, (1 << (pos & 7)).astype(np.uint8))
-
-
 def digest(key: bytes) -> bytes:
     """What stands for a key: 16 bytes of a cryptographic hash, of which the filters take the first 8."""
     return hashlib.blake2b(key, digest_size=16).digest()
@@ -74,126 +55,30 @@ def _counted(batch: pa.RecordBatch, text_col: str, min_chars: int) -> tuple[np.n
     return np.unique(_halves(found)[:, 0], return_counts=True)
 
 
-def _twice_filter(docs: DataFrame, text_col: str, bits: int, min_chars: int) -> np.ndarray:
-    def build(batches):
-        once, twice = np.zeros(bits // 8, np.uint8), np.zeros(bits // 8, np.uint8)
-        for batch in batches:
-            for part in sliced(batch):
-                h, count = _counted(part, text_col, min_chars)
-                pos = _positions(h, bits)
-                seen = (count > 1) | _get(once, pos)
-                _set(twice, pos[:, seen])
-                _set(once, pos)
-        rows = []
-        for at in range(0, bits // 8, PIECE_BYTES):
-            a, b = once[at : at + PIECE_BYTES], twice[at : at + PIECE_BYTES]
-            if a.any():
-                rows.append((at // PIECE_BYTES, zlib.compress(a.tobytes(), 1), zlib.compress(b.tobytes(), 1)))
-        if rows:
-            yield _piece_batch(rows)
-
-    def merge(table: pa.Table) -> pa.Table:
-        once = twice = None
-        for a, b in zip(table["once"], table["twice"], strict=True):
-            a, b = (np.frombuffer(zlib.decompress(x.as_py()), np.uint8) for x in (a, b))
-            if once is None:
-                once, twice = a.copy(), b.copy()
-            else:
-                twice |= b | (once & a)
-                once |= a
-        return pa.Table.from_batches(
-            [_piece_batch([(table["piece"][0].as_py(), zlib.compress(once.tobytes(), 1), zlib.compress(twice.tobytes(), 1))])]
-        )
-
-    shape = "piece int, once binary, twice binary"
-    parts = docs.select(text_col)
-    fan = max(1, math.isqrt(parts.rdd.getNumPartitions()))
-    made = parts.mapInArrow(trimmed(build), shape).withColumn("lane", F.pmod(F.spark_partition_id(), F.lit(fan)))
-    merged = made.groupBy("piece", "lane").applyInArrow(lambda t: merge(t.drop_columns(["lane"])), shape)
-    if fan > 1:
-        merged = merged.groupBy("piece").applyInArrow(merge, shape)
-    out = np.zeros(bits // 8, np.uint8)
-    for row in merged.select("piece", "twice").toLocalIterator():  # bits / 8 bytes in all at most
-        piece = np.frombuffer(zlib.decompress(bytes(row["twice"])), np.uint8)
-        out[row["piece"] * PIECE_BYTES : row["piece"] * PIECE_BYTES + len(piece)] = piece
-    return out
-
-
-def _piece_batch(rows) -> pa.RecordBatch:
-    a, b, c = zip(*rows, strict=True)
-    return pa.RecordBatch.from_arrays(
-        [pa.array(a, pa.int32()), pa.array(b, pa.binary()), pa.array(c, pa.binary())], names=["piece", "once", "twice"]
-    )
-
-
-def _in_shards(docs: DataFrame, text_col: str, lines: int, bits_per_line: int, max_filter_bits: int, min_chars: int) -> DataFrame:
-    """(h) of the hashes that may repeat, for more lines than one filter holds: the hashes of each slice are dealt into shards, each with a filter of those seen once.
-
-    What comes again in a shard, or came from several documents of a slice, is seen twice; as that is too much for any executor to hold, it is a table rather than a filter.
-    """
-    shards = max(1, -(-lines * bits_per_line // max_filter_bits))
-    bits = max_filter_bits
-
-    def hashes(batches):
-        for batch in batches:
-            for part in sliced(batch):
-                h, count = _counted(part, text_col, min_chars)
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(count > 1)], names=["h", "many"])
-
-    def suspected(batches):
-        once = np.zeros(bits // 8, np.uint8)
-        for batch in batches:
-            h = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
-            many = batch.column(1).to_numpy(zero_copy_only=False)
-            own, place, count = np.unique(h, return_index=True, return_counts=True)
-            several = np.zeros(len(own), bool)
-            np.logical_or.at(several, np.searchsorted(own, h), many)
-            pos = _positions(own, bits)
-            again = several | (count > 1) | _get(once, pos)
-            _set(once, pos)
-            if again.any():
-                yield pa.RecordBatch.from_arrays([pa.array(own[again].view(np.int64))], names=["h"])
-
-    dealt = docs.select(text_col).mapInArrow(trimmed(hashes), "h bigint, many boolean").repartition(shards, "h")
-    return dealt.mapInArrow(trimmed(suspected), "h bigint").distinct()
-
-
 class _Suspects:
-    """Which lines may repeat: by the merged filter that executors hold, or, beyond its size, by a written table of hashes."""
+    """Which lines may repeat, and the rows made of them."""
 
     def __init__(self, slim: DataFrame, min_chars: int, bits_per_line: int, max_filter_bits: int) -> None:
         feeds = F.octet_length("_text") - F.octet_length(F.replace("_text", F.lit("\n"), F.lit("")))
         lines = slim.agg(F.sum(feeds + 1).alias("n")).first()["n"] or 0
-        self.min_chars, self.held, self.table, self.bits = min_chars, None, None, 0
-        if lines * bits_per_line <= max_filter_bits:
-            self.bits = max(1 << 19, 1 << math.ceil(math.log2(max(1, lines * bits_per_line))))
-            self.held = slim.sparkSession.sparkContext.broadcast(_twice_filter(slim, "_text", self.bits, min_chars).tobytes())
-        else:
-            self.table = materialise(_in_shards(slim, "_text", lines, bits_per_line, max_filter_bits, min_chars), "suspected-lines")
+        self.min_chars = min_chars
+        self.repeats = Repeats(slim.select("_text"), lambda part: _counted(part, "_text", min_chars), lines, bits_per_line, max_filter_bits)
 
     def rows(self, slim: DataFrame, emit: Callable[[pa.RecordBatch, list[list[tuple[int, bytes]]]], pa.RecordBatch | None], schema: T.StructType) -> DataFrame:
-        """What `emit` makes of slices of (_id, _md5, _text) and of each document's suspected (line, digest); the schema has a column `digest`."""
-        held, bits, min_chars = self.held, self.bits, self.min_chars
+        """What `emit` makes of slices of (_id, _text) and of each document's suspected (line, digest); the schema has a column `digest`."""
+        mask, min_chars = self.repeats.mask(), self.min_chars
 
         def work(batches):
-            bitmap = None if held is None else np.frombuffer(held.value, np.uint8)
             for batch in batches:
                 for part in sliced(batch):
                     docs = [[(n, d) for n, d in enumerate(ds) if d is not None] for ds in _doc_digests(part, "_text", min_chars)]
-                    flat = [d for ds in docs for _, d in ds]
-                    if bitmap is not None and flat:
-                        hit = iter(_get(bitmap, _positions(_halves(flat)[:, 0], bits)).tolist())
-                        docs = [[x for x in ds if next(hit)] for ds in docs]
-                    out = emit(part, docs)
-                    if out is not None and bitmap is None:
-                        out = out.append_column("_h", pa.array(_halves(out["digest"].to_pylist())[:, 0].view(np.int64)))
+                    hit = iter(mask(_halves([d for ds in docs for _, d in ds])[:, 0]).tolist())
+                    out = emit(part, [[x for x in ds if next(hit)] for ds in docs])
                     if out is not None:
-                        yield out
+                        yield out.append_column("_h", pa.array(_halves(out["digest"].to_pylist())[:, 0].view(np.int64)))
 
-        if self.table is None:
-            return slim.mapInArrow(trimmed(work), schema)
         made = slim.mapInArrow(trimmed(work), T.StructType([*schema.fields, T.StructField("_h", T.LongType())]))
-        return made.join(self.table.withColumnRenamed("h", "_sh"), F.col("_h") == F.col("_sh"), "left_semi").drop("_h")
+        return self.repeats.keep(made, "_h").drop("_h")
 
 
 def _slim(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -272,7 +157,7 @@ def drop_repeated_lines(
     if found.count() * KEY_BYTES <= broadcast_bytes:
         held = docs.sparkSession.sparkContext.broadcast(_Confirmed(found.select("digest", "first_id", "first_line").toArrow()))
         discard(found)
-        discard(suspects.table)
+        suspects.repeats.discard()
         return _drop_by_lookup(docs, held, keep, min_chars, id_col, text_col)
     return _drop_by_join(docs, slim, suspects, found, keep, id_col, text_col)
 
