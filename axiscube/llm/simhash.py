@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 
 from .common import LOWER, discard, map_columns, materialise, sliced, texts_of, trimmed
 from .components import connected_components, forest
+from .repeats import Repeats
 from pyspark.sql import types as T
 
 BITS = 64
@@ -306,9 +307,43 @@ def _may_be_alike(n: str, pos: str, m: str, at: str, similarity: float) -> F.Col
     return rest >= F.lit(similarity / (1 + similarity)) * (F.col(n) + F.col(m)) - 1e-6
 
 
-def _bits_of(nodes: DataFrame, most: int = 1 << 28) -> np.ndarray:
-    """A bitmap with a bit of each node set, of `most` bits at most; others' bits may be set too."""
-    bits = min(max(1 << 19, 1 << math.ceil(math.log2(8 * max(1, nodes.count())))), most)
+def _outline(hashes: np.ndarray) -> bytes:
+    """A bitmap of a set of shingles, of four to eight bits a shingle: what two outlines do not share, the sets do not."""
+    bits = max(64, 1 << math.ceil(math.log2(4 * max(1, len(hashes)))))
+    out = np.zeros(bits, np.uint8)
+    out[hashes.view(np.uint64) & np.uint64(bits - 1)] = 1
+    return np.packbits(out).tobytes()
+
+
+def _may_match(u: bytes, n: int, v: bytes, m: int, similarity: float) -> bool:
+    """Whether sets of n and m shingles with these outlines can be alike to `similarity`. Common shingles take common bits; each set has as many shingles besides as bits are short of its size."""
+    a, b = np.frombuffer(u, np.uint8), np.frombuffer(v, np.uint8)
+    if len(a) != len(b):  # the longer one is folded: its low bits number its places
+        big, size = (a, len(b)) if len(a) > len(b) else (b, len(a))
+        folded = np.bitwise_or.reduce(big.reshape(-1, size), axis=0)
+        a, b = (folded, b) if len(a) > len(b) else (a, folded)
+    both, short = int(np.bitwise_count(a & b).sum()), min(n - int(np.bitwise_count(a).sum()), m - int(np.bitwise_count(b).sum()))
+    return both + short >= similarity / (1 + similarity) * (n + m) - 1e-6
+
+
+def _outlined(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) of nodes whose outlines do not rule out that they are alike."""
+
+    def work(batches):
+        for batch in batches:
+            for x in sliced(batch):
+                u, n, v, m = (x.column(i).to_pylist() for i in range(2, 6))
+                pick = pa.array([_may_match(*row, similarity) for row in zip(u, n, v, m, strict=True)], pa.bool_())
+                yield pa.RecordBatch.from_arrays([x.column(0).filter(pick), x.column(1).filter(pick)], names=["a", "b"])
+
+    first, second = (nodes.select(F.col("node").alias(f"_{c}"), F.col("outline").alias(f"{c}_outline"), F.col("n").alias(f"{c}_n")) for c in "ab")
+    met = pairs.join(first, F.col("a") == F.col("_a")).join(second, F.col("b") == F.col("_b")).select("a", "b", "a_outline", "a_n", "b_outline", "b_n")
+    return met.mapInArrow(trimmed(work), "a bigint, b bigint")
+
+
+def _bits_of(ids: DataFrame, most: int = 1 << 28) -> np.ndarray:
+    """A bitmap with a bit of each row's hash `p`, of `most` bits at most; others' bits may be set too."""
+    bits = min(max(1 << 19, 1 << math.ceil(math.log2(8 * max(1, ids.count())))), most)
 
     def piece(t: pa.Table) -> pa.Table:
         out = np.zeros(1 << 16, np.uint8)
@@ -316,7 +351,7 @@ def _bits_of(nodes: DataFrame, most: int = 1 << 28) -> np.ndarray:
         np.bitwise_or.at(out, at >> 3, (1 << (at & 7)).astype(np.uint8))
         return pa.table({"piece": t["piece"][:1], "bits": pa.array([out.tobytes()], pa.binary())})
 
-    place = nodes.select(F.col("node").bitwiseAND(F.lit(bits - 1)).alias("p")).distinct()
+    place = ids.select(F.col("p").bitwiseAND(F.lit(bits - 1)).alias("p")).distinct()
     made = place.select(F.shiftright("p", 19).alias("piece"), F.col("p").bitwiseAND(F.lit((1 << 19) - 1)).alias("at"))
     out = np.zeros(bits // 8, np.uint8)
     for r in made.groupBy("piece").applyInArrow(piece, "piece bigint, bits binary").toLocalIterator():  # bits / 8 bytes in all at most
@@ -324,24 +359,20 @@ def _bits_of(nodes: DataFrame, most: int = 1 << 28) -> np.ndarray:
     return out
 
 
-def _confirmed(pairs: DataFrame, slim: DataFrame, similarity: float, shingle: int) -> DataFrame:
-    """(a, b, similarity) of the pairs of nodes whose complete sets of shingles, read from the documents, are alike to `similarity`."""
-    ends = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-    held = slim.sparkSession.sparkContext.broadcast(_bits_of(ends).tobytes())
+def _confirmed(pairs: DataFrame, nodes: DataFrame, slim: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """(a, b, similarity, first_a, first_b) of the pairs of nodes whose complete sets of shingles, read from the first document of each, are alike to `similarity`."""
+    ends = pairs.select(F.col("a").alias("_end")).union(pairs.select("b")).distinct()
+    ends = materialise(ends.join(nodes, F.col("_end") == F.col("node")).select("node", "first"), "ends")
+    held = slim.sparkSession.sparkContext.broadcast(_bits_of(ends.select(F.xxhash64("first").alias("p"))).tobytes())
 
     def sets(batches):
         bits = np.frombuffer(held.value, np.uint8)
         for batch in batches:
-            for x in sliced(batch):
-                found = {}
-                for words in _words_of(x):
-                    hashes = _shingles(words, shingle)
-                    node = _node(hashes)
-                    at = node & (len(bits) * 8 - 1)
-                    if bits[at >> 3] >> (at & 7) & 1:
-                        found[node] = hashes
-                if found:
-                    yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.int64()), pa.array(list(found.values()), pa.list_(pa.int64()))], names=["node", "hashes"])
+            at = batch.column(0).to_numpy(zero_copy_only=False) & (len(bits) * 8 - 1)
+            wanted = pa.array(np.flatnonzero(bits[at >> 3] >> (at & 7).astype(np.uint8) & 1))
+            for x in sliced(batch.take(wanted)):
+                found = {_node(h): h for h in (_shingles(words, shingle) for words in _words_of(x))}
+                yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.int64()), pa.array(list(found.values()), pa.list_(pa.int64()))], names=["node", "hashes"])
 
     def compare(batches):
         for batch in batches:
@@ -354,30 +385,32 @@ def _confirmed(pairs: DataFrame, slim: DataFrame, similarity: float, shingle: in
                 pick = pa.array(np.flatnonzero(np.array(got) >= similarity))
                 yield pa.RecordBatch.from_arrays([x.column(0).take(pick), x.column(1).take(pick), pa.array(got, pa.float64()).take(pick)], names=["a", "b", "similarity"])
 
-    made = slim.select("_text").mapInArrow(trimmed(sets), "node bigint, hashes array<bigint>").groupBy("node").agg(F.first("hashes").alias("hashes"))
+    made = slim.select(F.xxhash64("doc_id").alias("_p"), "_text").mapInArrow(trimmed(sets), "node bigint, hashes array<bigint>")
+    made = made.join(ends.select(F.col("node").alias("_end")), F.col("node") == F.col("_end"), "left_semi").groupBy("node").agg(F.first("hashes").alias("hashes"))
     made = materialise(made, "shingle-sets")  # so that the joins below are split where a node has many pairs
     first, second = (made.select(F.col("node").alias(f"_{c}"), F.col("hashes").alias(f"_{c}s")) for c in "ab")
     met = pairs.join(first, F.col("a") == F.col("_a")).join(second, F.col("b") == F.col("_b")).select("a", "b", "_as", "_bs")
-    out = materialise(met.mapInArrow(trimmed(compare), "a bigint, b bigint, similarity double"), "near-copies")
-    discard(made)
+    same = materialise(met.mapInArrow(trimmed(compare), "a bigint, b bigint, similarity double"), "alike")
+    one, two = (ends.select(F.col("node").alias(f"_{c}"), F.col("first").alias(f"first_{c}")) for c in "ab")
+    out = materialise(same.join(one, F.col("a") == F.col("_a")).join(two, F.col("b") == F.col("_b")).select("a", "b", "similarity", "first_a", "first_b"), "near-copies")
+    for t in (made, same, ends):
+        discard(t)
     return out
 
 
 def _class_pairs(nodes: DataFrame, radius: int, segments: int, tables: int) -> DataFrame:
-    """(a, b): each node and the one of the smallest id of its class of linked fingerprints, by every table."""
-    out: DataFrame | None = None
-    for t in range(tables):
-        distinct = materialise(nodes.groupBy(F.col(f"fp{t}").alias("fp")).count(), "distinct-fingerprints")
-        linked = connected_components(near_links(distinct, radius, segments))
-        # A class of more than one document: a fingerprint that is linked, or that several have.
-        classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").where("count > 1 or component is not null").select("fp", F.coalesce("component", "fp").alias("c"))
-        classes = materialise(classes, "classes")  # a fingerprint that many documents have is split in the join below
-        left = nodes.select("first", F.col("node").alias("a"), F.col(f"fp{t}").alias("_fp"))
-        left = materialise(left.join(classes, F.col("_fp") == F.col("fp")).select("first", "a", "c"), "near-copies")
-        leaders = left.groupBy("c").agg(F.min(F.struct("first", "a")).alias("lead"))
-        leaders = materialise(leaders.select(F.col("c").alias("_c"), F.col("lead.a").alias("b")), "leaders")
-        met = left.join(leaders, F.col("c") == F.col("_c")).where("a != b").select("a", "b")
-        out = met if out is None else out.union(met)
+    """(a, b): each node and the one of the smallest id of each class of linked fingerprints that it is in. The fingerprints of all tables are one set, indexed and linked once."""
+    each = nodes.select("first", F.col("node").alias("a"), F.explode(F.array_distinct(F.array(*[f"fp{t}" for t in range(tables)]))).alias("_fp"))
+    distinct = materialise(each.groupBy(F.col("_fp").alias("fp")).count(), "distinct-fingerprints")
+    linked = connected_components(near_links(distinct, radius, segments))
+    # A class of more than one document: a fingerprint that is linked, or that several have.
+    classes = distinct.join(linked, distinct["fp"] == linked["node"], "left").where("count > 1 or component is not null").select("fp", F.coalesce("component", "fp").alias("c"))
+    classes = materialise(classes, "classes")  # a fingerprint that many documents have is split in the join below
+    member = materialise(each.join(classes, F.col("_fp") == F.col("fp")).select("first", "a", "c").distinct(), "members")
+    leaders = materialise(member.groupBy("c").agg(F.min(F.struct("first", "a")).alias("lead")).select(F.col("c").alias("_c"), F.col("lead.a").alias("b")), "leaders")
+    out = materialise(member.join(leaders, F.col("c") == F.col("_c")).where("a != b").select("a", "b").distinct(), "class-pairs")
+    for t in (distinct, linked, classes, member, leaders):
+        discard(t)
     return out
 
 
@@ -390,51 +423,85 @@ def near_copies(
     tables: int = 3,
     id_col: str = "doc_id",
     text_col: str = "text",
+    max_filter_bits: int = 1 << 28,
 ) -> DataFrame:
     """(doc_id, kept_id, similarity) of every document whose word shingles are to `similarity` or more those of another, which has the smaller id and stays or is itself listed.
 
-    Documents of one set of shingles are one node. Nodes first meet the one of the smallest id of their class by `tables` SimHash fingerprints of their sets of words, and the
-    one of the smallest id with each shingle of their prefix; those that are alike to neither then meet all others of smaller ids that share a shingle of the prefix,
-    which every pair alike to `similarity` does. All pairs are confirmed on their complete sets of shingles (64-bit hashes).
+    Documents of one set of shingles are one node. Nodes first meet the one of the smallest id of their classes by `tables` SimHash fingerprints of their sets of words, and the
+    first one with each shingle of their prefix; those that are alike to none of smaller id among these then meet all others of smaller ids that share a shingle of the prefix,
+    which every pair alike to `similarity` does. Only shingles of prefixes that may be in several are shuffled; pairs that the bitmaps of their sets rule out go no further;
+    all others are confirmed on their complete sets of shingles (64-bit hashes).
     Rows of null ids are never listed, blank texts are alike, and rows that repeat an id are not listed for each other.
     """
 
     def work(batch: pa.RecordBatch):
         words = _words_of(batch)
         signs = np.array([_signs(w, tables) for w in words], np.int64).reshape(-1, tables)
+        sets = [_shingles(w, shingle) for w in words]
         out = {f"fp{t}": pa.array(signs[:, t]) for t in range(tables)}
-        return out | {"node": pa.array([_node(_shingles(w, shingle)) for w in words], pa.int64())}
+        return out | {"node": pa.array([_node(h) for h in sets], pa.int64()), "n": pa.array([len(h) for h in sets], pa.int32()), "outline": pa.array([_outline(h) for h in sets], pa.binary())}
 
     slim = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("_text"))
-    added = {f"fp{t}": T.LongType() for t in range(tables)} | {"node": T.LongType()}
+    added = {f"fp{t}": T.LongType() for t in range(tables)} | {"node": T.LongType(), "n": T.IntegerType(), "outline": T.BinaryType()}
     pool = materialise(map_columns(slim, work, added).drop("_text"), "sketches")
-    nodes = materialise(pool.groupBy("node").agg(F.min("doc_id").alias("first"), *[F.min(f"fp{t}").alias(f"fp{t}") for t in range(tables)]), "nodes")
+    kept = ["n", "outline", *[f"fp{t}" for t in range(tables)]]
+    nodes = materialise(pool.groupBy("node").agg(F.min("doc_id").alias("first"), *[F.first(c).alias(c) for c in kept]), "nodes")
     order = slim.sparkSession.sparkContext.broadcast(_frequent(slim, shingle))
 
-    def tokens(batches):
+    def prefixes(x: pa.RecordBatch, seen: set[int] | None = None) -> tuple[list[int], list[np.ndarray], list[int], list[np.ndarray]]:
+        """Rows, sets, nodes and prefixes of a slice; of copies in what a task has `seen`, the first alone."""
         often, counts = order.value
+        rows, sets, names, parts = [], [], [], []
+        for i, words in enumerate(_words_of(x)):
+            hashes = _shingles(words, shingle)
+            node = _node(hashes)
+            if len(hashes) and (seen is None or node not in seen):
+                if seen is not None:
+                    if len(seen) >= 1 << 20:
+                        seen.clear()
+                    seen.add(node)
+                rows.append(i)
+                sets.append(hashes)
+                names.append(node)
+                parts.append(_prefix(hashes, similarity, often, counts))
+        return rows, sets, names, parts
+
+    def counted(x: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        _, _, names, parts = prefixes(x)
+        each = list(dict(zip(names, parts, strict=True)).values())  # copies count once a slice
+        return np.unique(np.concatenate(each or [np.zeros(0, np.int64)]).view(np.uint64), return_counts=True)
+
+    many = pool.agg(F.sum(F.floor((1 - similarity) * F.col("n")) + 1).alias("k")).first()["k"] or 0
+    repeats = Repeats(slim.select("_text"), counted, many, max_bits=max_filter_bits)
+    mask = repeats.mask()
+
+    def tokens(batches):
+        seen: set[int] = set()
         for batch in batches:
             for x in sliced(batch, 1 << 20):
-                sets = [_shingles(w, shingle) for w in _words_of(x)]
-                parts = [_prefix(h, similarity, often, counts) if len(h) else h for h in sets]
-                sizes = np.array([len(p) for p in parts], np.int64)
-                if not sizes.sum():
+                rows, sets, names, parts = prefixes(x, seen)
+                if not rows:
                     continue
-                at = np.repeat(np.arange(len(sets)), sizes)
+                sizes = np.array([len(p) for p in parts], np.int64)
+                flat = np.concatenate(parts)
+                pick = np.flatnonzero(mask(flat.view(np.uint64)))
+                at = np.repeat(np.arange(len(rows)), sizes)[pick]
                 n = np.array([len(h) for h in sets], np.int32)[at]
-                pos = (np.arange(len(at)) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)
-                node = np.array([_node(h) for h in sets], np.int64)[at]
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(parts)), pa.array(node), pa.array(n), pa.array(pos), x.column(0).take(pa.array(at))], names=["token", "node", "n", "pos", "doc_id"])
+                pos = (np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)[pick]
+                yield pa.RecordBatch.from_arrays([pa.array(flat[pick]), pa.array(np.array(names, np.int64)[at]), pa.array(n), pa.array(pos), x.column(0).take(pa.array(np.array(rows)[at]))], names=["token", "node", "n", "pos", "doc_id"])
 
     kinds = T.StructType([T.StructField("token", T.LongType()), T.StructField("node", T.LongType()), T.StructField("n", T.IntegerType()), T.StructField("pos", T.IntegerType()), slim.schema["doc_id"]])
-    dealt = slim.mapInArrow(trimmed(tokens), kinds).repartition("token").sortWithinPartitions("token", "doc_id")
+    dealt = repeats.keep(slim.mapInArrow(trimmed(tokens), kinds), "token").repartition("token").sortWithinPartitions("token", "doc_id")
     shared = materialise(dealt.mapInArrow(trimmed(_shared), _SHARED), "shared-shingles")
+    repeats.discard()
     led = shared.where((F.col("node") != F.col("l_node")) & _may_be_alike("n", "pos", "l_n", "l_pos", similarity)).select(F.col("node").alias("a"), F.col("l_node").alias("b"))
-    pairs = materialise(_class_pairs(nodes, radius, segments, tables).union(led).distinct(), "pairs")
-    found = _confirmed(pairs, slim, similarity, shingle)
+    by_class = _class_pairs(nodes, radius, segments, tables)
+    pairs = materialise(by_class.union(led).distinct(), "pairs")
+    near = materialise(_outlined(pairs, nodes, similarity), "pairs")
+    found = _confirmed(near, nodes, slim, similarity, shingle).where("first_a > first_b")
 
+    # What no leader of smaller id caught meets all others that it may be alike to.
     firsts = nodes.select(F.col("node").alias("_n"), "first")
-    # What no leader caught meets all others that it may be alike to.
     left = shared.select("node").distinct().join(found.select(F.col("a").alias("node")).distinct(), "node", "left_anti").join(firsts, F.col("node") == F.col("_n")).drop("_n")
     left = materialise(left, "unlisted")
     rows = shared.dropDuplicates(["token", "node"]).select("token", "node", "n", "pos")
@@ -442,14 +509,16 @@ def near_copies(
     others = materialise(rows.join(firsts, F.col("node") == F.col("_n")).select(F.col("token").alias("_t"), F.col("node").alias("b"), F.col("n").alias("m"), F.col("pos").alias("at"), "first"), "shared-shingles")
     more = mine.join(others, (F.col("token") == F.col("_t")) & (F.col("first") < F.col("_mine")) & _may_be_alike("n", "pos", "m", "at", similarity)).select("a", "b").distinct()
     more = materialise(more.join(pairs, ["a", "b"], "left_anti"), "pairs")
-    found = found.union(_confirmed(more, slim, similarity, shingle))
+    rest = materialise(_outlined(more, nodes, similarity), "pairs")
+    again = _confirmed(rest, nodes, slim, similarity, shingle).where("first_a > first_b")
 
-    ids = nodes.select(F.col("node").alias("_m"), F.col("first").alias("_second"))
-    known = found.join(firsts, F.col("a") == F.col("_n")).join(ids, F.col("b") == F.col("_m"))
-    known = known.where("first > _second").select(F.col("first").alias("doc_id"), F.col("_second").alias("kept_id"), "similarity")
+    known = found.union(again).select(F.col("first_a").alias("doc_id"), F.col("first_b").alias("kept_id"), "similarity")
     copies = pool.select("doc_id", F.col("node").alias("_p")).join(firsts, F.col("_p") == F.col("_n")).where("doc_id > first")
     known = known.union(copies.select("doc_id", F.col("first").alias("kept_id"), F.lit(1.0).alias("similarity")))
-    return materialise(known, "near-copies").groupBy("doc_id").agg(F.min(F.struct("kept_id", "similarity")).alias("k")).select("doc_id", "k.kept_id", "k.similarity")
+    out = materialise(known.groupBy("doc_id").agg(F.min(F.struct("kept_id", "similarity")).alias("k")).select("doc_id", "k.kept_id", "k.similarity"), "near-copies")
+    for t in (pool, nodes, shared, by_class, pairs, near, left, mine, others, more, rest):
+        discard(t)
+    return out
 
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
