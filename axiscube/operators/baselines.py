@@ -10,8 +10,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..domain import CubeSpec
+from ..functions import dyadic
 from ..measures import combine
-from ..techniques.core import Prefix
+from ..techniques.core import Anchored, Local, Nested, Prefix
 from .base import grid
 from .construct import build_cube, densify
 from .query import Box
@@ -63,37 +64,103 @@ def all_pairs_update_cost(n: int, u: int) -> int:
     return (u + 1) * (n - u)
 
 
-def _direct(base: DataFrame, spec: CubeSpec, lows: Sequence[Column | str]) -> DataFrame:
-    """Cells that hold the sum of the box from `lows` to themselves, straight from that definition: a range join on all axes."""
+def _direct(base: DataFrame, spec: CubeSpec, lows: Sequence[Column]) -> DataFrame:
+    """Cells that hold the sum of the box from `lows` (of their coordinates) to themselves, straight from that definition.
+
+    A box is the disjoint union of products of tree nodes, of at most two a level on each axis, and a source cell lies in one product of its path's nodes: an equi-join on the
+    nodes of all axes, where a range join would compare all cells with all others.
+    """
     cells = grid(base.sparkSession, spec)
-    for i, (e, c) in enumerate(zip(spec.encodings, spec.coords, strict=True)):
-        table = e.axis_table(base.sparkSession).select(F.col("j").alias(f"_j{i}"), F.col("lo").alias(f"_lo{i}"))
-        cells = cells.join(F.broadcast(table), F.col(c) == F.col(f"_j{i}"))
-    source = base.select(*[F.col(c).alias(f"_b_{c}") for c in spec.coords], *spec.values)
-    cond = reduce(lambda a, b: a & b, [F.col(f"_b_{c}").between(F.col(f"_lo{i}"), F.col(c)) for i, c in enumerate(spec.coords)])
-    return cells.join(source, cond, "left").groupBy("addr", *spec.coords).agg(*[combine(v, spec.group(v)).alias(v) for v in spec.values])
+    asked = cells.select("addr", *[F.col(c) for c in spec.coords], *[low.cast("int").alias(f"_lo{i}") for i, low in enumerate(lows)])
+    source = base.select(*spec.coords, *spec.values)
+    for i, (c, n) in enumerate(zip(spec.coords, spec.shape, strict=True)):
+        asked = asked.withColumn(f"_a{i}", F.explode(dyadic.cover(F.col(f"_lo{i}"), F.col(c), n)))
+        source = source.withColumn(f"_b{i}", F.explode(dyadic.path(F.col(c), n)))
+    nodes = [f"_b{i}" for i in range(spec.d)]
+    summed = source.groupBy(*nodes).agg(*[combine(v, spec.group(v)).alias(v) for v in spec.values])
+    cond = reduce(lambda a, b: a & b, [F.col(f"_a{i}") == F.col(f"_b{i}") for i in range(spec.d)])
+    got = asked.select("addr", *[f"_a{i}" for i in range(spec.d)]).join(summed, cond).groupBy("addr").agg(*[combine(v, spec.group(v)).alias(v) for v in spec.values])
+    return densify(got, spec)
 
 
 def direct_prefix(base: DataFrame, spec: CubeSpec) -> DataFrame:
     """Each cell holds the sum of the box from the origin to it."""
-    return _direct(base, spec.with_encodings(*[Prefix(n) for n in spec.shape]), ())
+    return _direct(base, spec, [F.lit(0)] * spec.d)
 
 
 def direct_anchored(base: DataFrame, spec: CubeSpec) -> DataFrame:
-    """The d-dimensional definition of block-anchored sums; the axes' encodings state the blocks."""
-    return _direct(base, spec, ())
-
-
-direct_nested = direct_anchored
+    """The d-dimensional definition of block-anchored sums: on each axis of equal blocks, the box of a cell begins at the origin if the cell is a head there, else after its block's head."""
+    lows = []
+    for c, e in zip(spec.coords, spec.encodings, strict=True):
+        if not (isinstance(e, Anchored) and e.s and e.heads == "first"):
+            raise ValueError("blocks are equal and their heads first")
+        place = F.pmod(F.col(c), F.lit(e.s))
+        lows.append(F.when(place == 0, F.lit(0)).otherwise(F.col(c) - place + 1))
+    return _direct(base, spec, lows)
+
+
+def _heads_above(k: Column, n: int) -> Column:
+    """The heads that a cell of an axis counts in: down the tree of halves, those of its segment at or after it, until it is a head itself."""
+    start = F.struct(F.lit(0).alias("s"), F.lit(n).alias("l"), F.array().cast("array<int>").alias("heads"))
+
+    def step(at: Column, _: Column) -> Column:
+        s, l = at["s"], at["l"]
+        half = F.shiftright(l + 1, 1)
+        second = s + half
+        heads = F.concat(
+            at["heads"],
+            F.when((l >= 1) & (k == s), F.array(s)).otherwise(F.array().cast("array<int>")),
+            F.when((l >= 2) & (k <= second), F.array(second)).otherwise(F.array().cast("array<int>")),
+        )
+        first_half = k < second
+        stop = (l < 1) | (k == s) | ((l >= 2) & (k == second))
+        return F.struct(
+            F.when(first_half, s + 1).otherwise(second + 1).cast("int").alias("s"),
+            F.when(stop, F.lit(0)).when(first_half, half - 1).otherwise(l - half - 1).cast("int").alias("l"),
+            heads.alias("heads"),
+        )
+
+    rounds = F.sequence(F.lit(1), F.lit(n.bit_length() + 1))
+    return F.aggregate(rounds, start, step, lambda at: at["heads"])
+
+
+def direct_nested(base: DataFrame, spec: CubeSpec) -> DataFrame:
+    """The d-dimensional nested scheme by its own recursion: the heads of the first axis hold surfaces, cumulative values of one dimension less, which are stored as nested cubes in the same way.
+
+    Every source cell descends the tree of halves of an axis and counts in the heads that it passes; what falls on one head is its surface. Neither running sums nor the bounds of runs are used.
+    """
+    if any(not isinstance(e, Nested) or e.levels is not None or e.fanout != 2 or e.heads != "first" for e in spec.encodings):
+        raise ValueError("blocks are halves and their heads first")
+    surface = base.select(*spec.coords, *spec.values)
+    for c, n in zip(spec.coords, spec.shape, strict=True):
+        surface = surface.withColumn(c, F.explode(_heads_above(F.col(c), n)))
+        surface = surface.groupBy(*spec.coords).agg(*[combine(v, spec.group(v)).alias(v) for v in spec.values])
+    return densify(surface.select(spec.addr().alias("addr"), *spec.values), spec)
 
 
 def rect_cube(base: DataFrame, spec: CubeSpec, height: int) -> DataFrame:
-    """Hierarchical rectangles: of height 1 the dense base itself, of height 2 sums from the start of each cell's block; the axes' local encodings state the blocks."""
+    """Hierarchical rectangles: of height 1 the dense base itself, of height 2 sums from the start of each cell's block; the axes' local encodings state the blocks.
+
+    Cells meet the source cells of their own block alone: an equi-join on the blocks of all axes, then those up to the cell.
+    """
     if height == 1:
         return densify(base, spec)
-    if height == 2:
-        return _direct(base, spec, ())
-    raise NotImplementedError("heights above 2 are not defined by the reference")
+    if height != 2:
+        raise NotImplementedError("heights above 2 are not defined by the reference")
+    blocks = [_block_of(F.col(c), e) for c, e in zip(spec.coords, spec.encodings, strict=True)]
+    cells = grid(base.sparkSession, spec).withColumns({f"_a{i}": b for i, b in enumerate(blocks)})
+    source = base.select(*[F.col(c).alias(f"_s{i}") for i, c in enumerate(spec.coords)], *[b.alias(f"_b{i}") for i, b in enumerate(blocks)], *spec.values)
+    cond = reduce(lambda a, b: a & b, [(F.col(f"_a{i}") == F.col(f"_b{i}")) & (F.col(f"_s{i}") <= F.col(c)) for i, c in enumerate(spec.coords)])
+    return densify(cells.join(source, cond).groupBy("addr").agg(*[combine(v, spec.group(v)).alias(v) for v in spec.values]), spec)
+
+
+def _block_of(c: Column, e: Local) -> Column:
+    """The number of a cell's block, from the blocks' sizes: of equal blocks the larger come first."""
+    if not isinstance(e, Local) or e.t is None:
+        raise ValueError("blocks are as equal as may be")
+    size, larger = divmod(e.n, e.t)
+    cut = larger * (size + 1)
+    return F.when(c < cut, F.floor(c / F.lit(size + 1))).otherwise(larger + F.floor((c - cut) / F.lit(max(1, size)))).cast("int")
 
 
 class Bands:
@@ -220,16 +287,3 @@ class Bands:
             return 0
         size = self.spec.size
         return max((size // n for n, b in zip(self.spec.shape, self.bases, strict=True) if b[0] > 1), default=0)
-
-
-def direct_nested_surfaces(grid2: Sequence[Sequence[int]]) -> list[list[int]]:
-    """A two-dimensional nested cube by recursion over surfaces, for tests: heads' rows and columns are one-dimensional nested arrays of sums."""
-    from ..techniques.core import Nested
-
-    rows, cols = Nested(len(grid2)), Nested(len(grid2[0]))
-    out = [[0] * cols.n for _ in range(rows.n)]
-    for i in range(rows.n):
-        strip = [sum(grid2[r][c] for r in range(rows.lo(i), i + 1)) for c in range(cols.n)]
-        for c, v in enumerate(cols.encode(strip)):
-            out[i][c] = v
-    return out

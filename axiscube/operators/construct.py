@@ -10,8 +10,9 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..domain import CubeSpec
+from ..functions import dyadic
 from ..measures import combine, difference, running
-from ..plans.build import DRIVER_AXIS, choose_path, plan_build
+from ..plans.build import choose_path, plan_build, sized
 from .base import densify
 
 
@@ -26,7 +27,7 @@ def _less_before(df: DataFrame, spec: CubeSpec, i: int) -> DataFrame:
     after = enc.after_expr(F.col(c))
     if after is None:
         table = enc.after_table(df.sparkSession).withColumnsRenamed({"k": "_k"})
-        df = df.join(F.broadcast(table) if enc.n <= DRIVER_AXIS else table, df[c] == F.col("_k"), "left").drop("_k")
+        df = df.join(sized(table, enc.n), df[c] == F.col("_k"), "left").drop("_k")
         after = F.coalesce(F.col("after"), F.array().cast("array<int>"))
     own = F.array(F.struct(F.col(c).alias("j"), F.lit(1).alias("w")))
     rows = df.withColumn("_e", F.explode(F.concat(own, F.transform(after, lambda j: F.struct(j.alias("j"), F.lit(-1).alias("w"))))))
@@ -119,13 +120,16 @@ def encode_tile(df: DataFrame, spec: CubeSpec, which: Sequence[int]) -> DataFram
             kind = table.schema.field(v).type
             exact = pa.types.is_decimal(kind)
             given = np.array([int(x) for x in table[v].to_pylist()], object) if exact else table[v].to_numpy()
-            a = np.zeros(int(np.prod(shape)), object if exact else np.int64)
+            # Every sum on the way is one over a box of the tile, so the sum of all sizes bounds it; beyond a bigint, exact integers go on and the result raises if one does not fit.
+            if not exact and groups[v] != "xor" and np.abs(given.astype(float)).sum() >= 2.0**62:
+                given = np.array(given.tolist(), object)
+            a = np.zeros(int(np.prod(shape)), given.dtype)
             (np.bitwise_xor if groups[v] == "xor" else np.add).at(a, at, given)
             a = a.reshape(shape)
             for k, lo in enumerate(los):
                 a = np.moveaxis(along(np.moveaxis(a, k, 0), lo, groups[v]), 0, k)
             flat = a.ravel()
-            made.append(pa.array([int(x) for x in flat], pa.decimal128(38, 0)).cast(kind) if exact else pa.array(np.ascontiguousarray(flat), kind))
+            made.append(pa.array([int(x) for x in flat], pa.decimal128(38, 0)).cast(kind) if exact else pa.array(flat.tolist() if flat.dtype == object else np.ascontiguousarray(flat), kind))
         return pa.table(made, names=["addr", *columns, *values])
 
     slim = df.select("addr", *columns, *values)
@@ -143,17 +147,25 @@ def _tiles(base: DataFrame, spec: CubeSpec, which: Sequence[int]) -> DataFrame:
 
 
 def encode_scatter(base: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Straight from the cells that have facts: each goes to all cells that it changes. Cells that none reaches are left out; any encoding, real weights included."""
+    """Straight from the cells that have facts: each goes to all cells that it changes. Cells that none reaches are left out; any encoding, real weights included.
+
+    The cells that a cell changes are a closed form, or the runs whose segments are on its path, by an equi-join; matrices have a table of weights.
+    """
     df, weight = base.select(*spec.coords, *spec.values), None
     for c, e in zip(spec.coords, spec.encodings, strict=True):
         if e.name == "raw":
             continue
-        if e.n > DRIVER_AXIS:
-            raise ValueError("an axis this long is encoded by scan")
-        table = e.touch_table(df.sparkSession).withColumnsRenamed({"k": "_k", "cells": "_cells"})
-        df = df.join(F.broadcast(table), df[c] == F.col("_k")).withColumn("_e", F.explode("_cells"))
-        df = df.withColumn(c, F.col("_e.l")).withColumn("_w", F.col("_e.w") if weight is None else F.col("_w") * F.col("_e.w")).drop("_k", "_cells", "_e")
-        weight = "_w"
+        if not e.integral:
+            table = e.touch_table(df.sparkSession).withColumnsRenamed({"k": "_k", "cells": "_cells"})
+            df = df.join(sized(table, e.table_rows()), df[c] == F.col("_k")).withColumn("_e", F.explode("_cells"))
+            df = df.withColumn(c, F.col("_e.l")).withColumn("_w", F.col("_e.w") if weight is None else F.col("_w") * F.col("_e.w")).drop("_k", "_cells", "_e")
+            weight = "_w"
+        elif (cells := e.touched_expr(F.col(c))) is not None:
+            df = df.withColumn(c, F.explode(cells))
+        else:
+            runs = e.segments(df.sparkSession).withColumnsRenamed({"seg": "_run", "j": "_j"})
+            df = df.withColumn("_seg", F.explode(dyadic.path(F.col(c), e.n))).join(sized(runs, e.table_rows()), F.col("_seg") == F.col("_run"))
+            df = df.withColumn(c, F.col("_j")).drop("_seg", "_run", "_j")
     made = df.groupBy(*spec.coords).agg(*[combine(v, spec.group(v), F.col("_w") if weight else None).alias(v) for v in spec.values])
     return made.select(spec.addr().alias("addr"), *spec.coords, *spec.values)
 
@@ -192,7 +204,7 @@ def decode_axis(df: DataFrame, spec: CubeSpec, i: int) -> DataFrame:
     if enc.name == "raw":
         return df
     table = enc.unit_table(df.sparkSession).withColumnsRenamed({"j": "_j", "l": "_l", "w": "_w"})
-    joined = df.join(F.broadcast(table), df[c] == F.col("_l"))
+    joined = df.join(sized(table, enc.table_rows()), df[c] == F.col("_l"))
     keys = [x for j, x in enumerate(spec.coords) if j != i]
     made = joined.groupBy(*keys, F.col("_j").alias(c)).agg(*[combine(v, spec.group(v), F.col("_w")).alias(v) for v in spec.values])
     return made.select(spec.addr().alias("addr"), *spec.coords, *spec.values)

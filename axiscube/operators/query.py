@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..domain import CubeSpec
 from ..measures import combine
+from ..plans.build import sized
 
 Box = Sequence[tuple[int, int]]
 BROADCAST_CELLS = 2_000_000  # rows of (qid, address, weight), 24 bytes each, that a batch may broadcast
@@ -102,16 +103,17 @@ def cell_value(cube: DataFrame, spec: CubeSpec, cell: Sequence[int]) -> DataFram
     return range_agg(cube, spec, [(c, c) for c in cell])
 
 
-def batch_cells(queries: DataFrame, spec: CubeSpec) -> DataFrame:
-    """(qid, addr, w): the cells that each query (qid, lo1, hi1, lo2, ...) reads.
+def batch_cells(queries: DataFrame, spec: CubeSpec, which: Sequence[int] | None = None) -> DataFrame:
+    """(qid, addr, w): the cells that each query (qid, lo1, hi1, lo2, ...) reads, or their parts on some axes, with the other columns of queries.
 
-    The walks of both ends are expressions or come from broadcast tables of each axis; cells on both walks cancel before axes are multiplied, so that the rows of a
+    The walks of both ends are expressions or come from tables of each axis; cells on both walks cancel before axes are multiplied, so that the rows of a
     query are the cells it reads.
     """
     df = queries
     spark = queries.sparkSession
     addr, w = F.lit(0).cast("long"), F.lit(1)
-    for i, e in enumerate(spec.encodings):
+    for i in range(spec.d) if which is None else which:
+        e = spec.encodings[i]
         lo, hi, out = f"lo{i + 1}", f"hi{i + 1}", f"_e{i + 1}"
         if e.name == "raw":
             cells = F.when(F.col(lo) <= F.col(hi), F.transform(F.sequence(lo, hi), lambda l: F.struct(l.cast("int").alias("l"), F.lit(1).cast("bigint").alias("w"))))
@@ -120,36 +122,52 @@ def batch_cells(queries: DataFrame, spec: CubeSpec) -> DataFrame:
             if end is not None:
                 df = df.withColumns({"_hc": end, "_lc": before})
             else:
-                df = _walks(df, e.chain_table(spark), lo, hi)
+                df = _walks(df, sized(e.chain_table(spark), e.table_rows()), lo, hi)
             less = F.transform(F.array_except("_lc", "_hc"), lambda p: F.struct(p["l"].alias("l"), (-p["w"]).alias("w")))
             cells = F.when(F.col(lo) <= F.col(hi), F.concat(F.array_except("_hc", "_lc"), less))
         df = df.withColumn(out, F.explode(cells)).drop("_hy", "_hc", "_ly", "_lc")
         addr = addr + F.col(f"{out}.l").cast("long") * F.lit(spec.strides[i])
         w = w * F.col(f"{out}.w")
-    return df.select("qid", addr.alias("addr"), w.alias("w"))
+    return df.select("qid", addr.alias("addr"), w.alias("w"), *([] if which is None else [c for c in queries.columns if c != "qid"]))
 
 
 def _walks(df: DataFrame, table: DataFrame, lo: str, hi: str) -> DataFrame:
-    """df with the walks of both ends, from the broadcast table of an axis's walks."""
+    """df with the walks of both ends, from the table of an axis's walks."""
     ends = table.withColumnsRenamed({"y": "_hy", "cells": "_hc"})
     starts = table.withColumnsRenamed({"y": "_ly", "cells": "_lc"})
-    return df.join(F.broadcast(ends), F.col(hi) == F.col("_hy")).join(F.broadcast(starts), F.col(lo) - 1 == F.col("_ly"))
+    return df.join(ends, F.col(hi) == F.col("_hy")).join(starts, F.col(lo) - 1 == F.col("_ly"))
 
 
 def range_agg_batch(cube: DataFrame, spec: CubeSpec, queries: DataFrame, finish: bool = True, costs: bool = False) -> DataFrame:
-    """(qid, measures) of each query (qid, lo1, hi1, ...); with costs, also `cells`, the distinct cells read. Queries with an empty range give the identity."""
-    cells = batch_cells(queries, spec).withColumnsRenamed({"addr": "_addr"})
+    """(qid, measures) of each query (qid, lo1, hi1, ...); with costs, also `cells`, the distinct cells read. Queries with an empty range give the identity.
+
+    Cells are met by their address on the encoded axes; on raw axes, ranges filter them, unless all axes are raw: then cells are listed.
+    """
+    raw = [i for i, e in enumerate(spec.encodings) if e.name == "raw"]
+    if len(raw) == spec.d:
+        raw = []
+    listed = [i for i in range(spec.d) if i not in raw]
+    cells = batch_cells(queries, spec, listed).withColumnsRenamed({"addr": "_addr"})
     most = 1
-    for e in spec.encodings:
-        most *= e.query_bound()
+    for i in listed:
+        most *= spec.encodings[i].query_bound()
     # Rows of cells that the queries can make at most: few enough, and they go to the cube rather than the cube to them.
     small = most <= BROADCAST_CELLS and queries.limit(BROADCAST_CELLS // most + 1).count() * most <= BROADCAST_CELLS
-    joined = cube.join(F.broadcast(cells) if small else cells, cube["addr"] == F.col("_addr"))
+    rest = cube["addr"]
+    for i in raw:
+        rest = rest - cube[spec.coords[i]].cast("long") * F.lit(spec.strides[i])
+    cond = rest == F.col("_addr")
+    for i in raw:
+        cond &= cube[spec.coords[i]].between(F.col(f"lo{i + 1}"), F.col(f"hi{i + 1}"))
+    joined = cube.join(F.broadcast(cells) if small else cells, cond)
     # A row of no weight for each query: those that read nothing answer with the identity, without a join back.
     none = queries.select("qid", F.lit(0).cast(cells.schema["w"].dataType).alias("w"), *[F.lit(0).cast(cube.schema[v].dataType).alias(v) for v in spec.values])
     every = joined.select("qid", "w", *spec.values).unionByName(none).groupBy("qid").agg(*[combine(v, spec.group(v), F.col("w")).alias(v) for v in spec.values])
     if costs:
-        read = cells.groupBy(F.col("qid").alias("_cq")).agg(F.count_distinct("_addr").alias("cells"))
+        wide = F.lit(1).cast("long")
+        for i in raw:
+            wide = wide * F.greatest(F.col(f"hi{i + 1}") - F.col(f"lo{i + 1}") + 1, F.lit(0))
+        read = cells.groupBy(F.col("qid").alias("_cq")).agg((F.count_distinct("_addr") * F.max(wide)).alias("cells"))
         every = every.join(read, F.col("qid") == F.col("_cq"), "left").select("qid", *spec.values, F.coalesce("cells", F.lit(0)).alias("cells"))
     if not finish:
         return every

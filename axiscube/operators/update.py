@@ -35,11 +35,17 @@ def fan_out(deltas: DataFrame, spec: CubeSpec) -> DataFrame:
     return encode_scatter(normalise(deltas, spec), spec)
 
 
-def apply_batch(cube: DataFrame, spec: CubeSpec, deltas: DataFrame, delta_cells: int | None = None) -> DataFrame:
-    """cube with a layer of changes added: by fan-out, or, where that makes more rows than the cube has cells, by encoding the changes as a cube."""
+def layer_of(deltas: DataFrame, spec: CubeSpec, delta_cells: int | None = None) -> DataFrame:
+    """The layer of a batch of changes: by fan-out, or, where that makes more rows than dense passes move, by encoding the changes as a cube. `delta_cells`, the source cells changed, is counted if not given."""
     small = normalise(deltas, spec)
-    layer = encode_scatter(small, spec) if choose_path(spec, delta_cells if delta_cells is not None else 0) == "scatter" else build_cube(small.select(spec.addr().alias("addr"), *spec.coords, *spec.values), spec)
-    return cube.unionByName(layer)
+    if choose_path(spec, small.count() if delta_cells is None else delta_cells) == "scatter":
+        return encode_scatter(small, spec)
+    return build_cube(small.select(spec.addr().alias("addr"), *spec.coords, *spec.values), spec)
+
+
+def apply_batch(cube: DataFrame, spec: CubeSpec, deltas: DataFrame, delta_cells: int | None = None) -> DataFrame:
+    """cube with a layer of changes added."""
+    return cube.unionByName(layer_of(deltas, spec, delta_cells))
 
 
 def _change(cube: DataFrame, spec: CubeSpec, cell: Sequence[int], values: Mapping[str, int]) -> DataFrame:

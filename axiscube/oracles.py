@@ -25,6 +25,16 @@ FACTS = {
 SUMS = {"v_sum": "CAST(sum(v) AS BIGINT)", "v_cnt": "count(*)"}
 
 
+# Where runs start on a day axis with blocks by the calendar: i the day, ms and ys the first days of its month and year, mend and yend the days after their last.
+CALENDAR = {
+    "anchored_month_first": "CASE WHEN i = ms THEN 0 ELSE ms + 1 END",
+    "anchored_month_last": "CASE WHEN i = mend - 1 THEN 0 ELSE ms END",
+    "local_month": "ms",
+    "nested_calendar_first": "CASE WHEN i = ys THEN 0 WHEN i = greatest(ms, ys + 1) THEN ys + 1 ELSE greatest(ms, ys + 1) + 1 END",
+    "nested_calendar_last": "CASE WHEN i = yend - 1 THEN 0 WHEN i = least(mend, yend - 1) - 1 THEN ys ELSE ms END",
+}
+
+
 def lo_sql(name: str, n: int, p: int = 0) -> str:
     """A query of (j, lo) of an encoding, from its definition."""
     if name == "nested":
@@ -33,6 +43,10 @@ def lo_sql(name: str, n: int, p: int = 0) -> str:
             f"CASE WHEN k = 0 THEN (l + 1) // 2 - 1 ELSE l - (l + 1) // 2 - 1 END AS m FROM seg, (VALUES (0), (1)) t(k) WHERE l >= 2) WHERE m > 0) "
             f"SELECT s::INT AS j, s::INT AS lo FROM seg UNION ALL SELECT (s + (l + 1) // 2)::INT, s::INT FROM seg WHERE l >= 2"
         )
+    if name in CALENDAR:
+        return f"""SELECT i::INT AS j, ({CALENDAR[name]})::INT AS lo FROM (
+  SELECT *, least(CAST(ms + day(last_day(dt)) AS BIGINT), {n}) AS mend, least(date_diff('day', DATE '1995-01-01', make_date(year(dt) + 1, 1, 1)), {n}) AS yend FROM (
+  SELECT *, i - day(dt) + 1 AS ms, i - dayofyear(dt) + 1 AS ys FROM (SELECT i, (DATE '1995-01-01' + i::INT) AS dt FROM range({n}) t(i))))"""
     if name == "anchored":
         expr = f"CASE WHEN i % {p} = 0 THEN 0 ELSE i - i % {p} + 1 END"
     elif name == "local":
@@ -123,3 +137,91 @@ q AS (SELECT e, max(reads)::BIGINT AS worst_query, avg(reads) AS avg_query FROM
 touched AS (SELECT a.e, u.j AS u, count(*) AS k FROM runs a JOIN runs u ON a.e = u.e AND u.j BETWEEN a.lo AND a.j GROUP BY a.e, u.j),
 t AS (SELECT e, max(k)::BIGINT AS worst_update, avg(k) AS avg_update FROM touched GROUP BY e)
 SELECT technique, n, param, worst_query, avg_query, worst_update, avg_update FROM (SELECT DISTINCT e, technique, n, param FROM runs) JOIN q USING (e) JOIN t USING (e)"""
+
+
+READS = "len(list_filter(a.cells, lambda c: NOT list_contains(b.cells, c))) + len(list_filter(b.cells, lambda c: NOT list_contains(a.cells, c)))"
+
+
+def workload_sql(encs: Sequence[tuple[str, int, int]], work: str) -> str:
+    """(technique, workload, ranges, avg_cells, max_cells, worst_update, avg_update) of encodings of one axis over ranges (workload, x, y); a raw axis reads its range."""
+    n = encs[0][1]
+    return f"""WITH {walks_sql([e for e in encs if e[0] != "raw"])}, work AS MATERIALIZED ({work}),
+reads AS (SELECT a.e, w.workload, {READS} AS reads FROM work w JOIN walks a ON a.y = w.y JOIN walks b ON b.e = a.e AND b.y = w.x - 1),
+q AS (SELECT e, workload, count(*)::BIGINT AS ranges, avg(reads) AS avg_cells, max(reads)::BIGINT AS max_cells FROM reads GROUP BY ALL),
+touched AS (SELECT a.e, u.j AS u, count(*) AS k FROM runs a JOIN runs u ON a.e = u.e AND u.j BETWEEN a.lo AND a.j GROUP BY a.e, u.j),
+t AS (SELECT e, max(k)::BIGINT AS worst_update, avg(k) AS avg_update FROM touched GROUP BY e)
+SELECT technique AS encoding, workload, ranges, avg_cells, max_cells, worst_update, avg_update FROM (SELECT DISTINCT e, technique FROM runs) JOIN q USING (e) JOIN t USING (e)
+UNION ALL SELECT 'raw', workload, count(*)::BIGINT, avg(y - x + 1), max(y - x + 1)::BIGINT, 1::BIGINT, 1.0::DOUBLE FROM work, (SELECT {n}) GROUP BY workload"""
+
+
+def calendar_work_sql(n: int) -> str:
+    """Spans of 1 to 12 whole months, and 30 days anywhere, on a day axis."""
+    return f"""WITH m AS (SELECT i AS s, row_number() OVER (ORDER BY i) AS k, coalesce(lead(i) OVER (ORDER BY i), {n}) AS e FROM range({n}) t(i) WHERE day(DATE '1995-01-01' + i::INT) = 1)
+SELECT 'months' AS workload, a.s AS x, b.e - 1 AS y FROM m a JOIN m b ON b.k BETWEEN a.k AND a.k + 11 UNION ALL SELECT 'thirty_days', i, i + 29 FROM range({n - 30}) t(i)"""
+
+
+def sweep_sql(encs: Sequence[tuple[str, int, int]]) -> str:
+    """costs_sql, with raw axes by their definition, as their walks are as long as the axis."""
+    raw = sorted({n for e, n, _ in encs if e == "raw"})
+    sizes = ", ".join(f"({n})" for n in raw)
+    return f"""{costs_sql([e for e in encs if e[0] != "raw"])}
+UNION ALL SELECT 'raw', n, 0, max(y.i - x.i + 1)::BIGINT, avg(y.i - x.i + 1), 1::BIGINT, 1.0::DOUBLE FROM (VALUES {sizes}) s(n) JOIN range({max(raw)}) x(i) ON x.i < n JOIN range({max(raw)}) y(i) ON y.i < n AND y.i >= x.i GROUP BY n"""
+
+
+def complete_sql(encs: Sequence[tuple[str, int, int]]) -> str:
+    """(technique, n, param, complete): whether the runs on the walks of both ends add up to each range, cell by cell."""
+    return f"""WITH {walks_sql(encs)},
+cells AS (SELECT e, y, unnest(cells) AS c FROM walks),
+held AS (SELECT k.e, w.y, k.j AS k, count(r.j) AS times FROM runs k JOIN (SELECT DISTINCT e, y FROM walks) w ON w.e = k.e LEFT JOIN cells c ON c.e = k.e AND c.y = w.y LEFT JOIN runs r ON r.e = c.e AND r.j = c.c AND k.j BETWEEN r.lo AND r.j GROUP BY ALL),
+checked AS (SELECT a.e, bool_and(a.times - b.times = CASE WHEN a.k > b.y AND a.k <= a.y THEN 1 ELSE 0 END) AS complete FROM held a JOIN held b ON a.e = b.e AND a.k = b.k AND b.y < a.y GROUP BY a.e)
+SELECT technique, n, param, complete FROM (SELECT DISTINCT e, technique, n, param FROM runs) JOIN checked USING (e)"""
+
+
+CHOICE = "CASE technique WHEN 'anchored' THEN 'anchored(' || n || ', ' || param || ', first)' WHEN 'nested' THEN 'nested(' || n || ', 2, first)' WHEN 'local' THEN 'local(' || n || ', ' || param || ')' ELSE technique || '(' || n || ')' END"
+
+
+def tradeoff_sql(axes: Sequence[Sequence[tuple[str, int, int]]], average: bool) -> str:
+    """Every choice of one encoding an axis (axes of different lengths), its query and update cost, and whether no other is as good in one and better in the other."""
+    d = range(len(axes))
+    q, u = ("avg_query", "avg_update") if average else ("worst_query", "worst_update")
+    tables = ", ".join(f"(SELECT {CHOICE} AS choice{i + 1}, {q} AS q{i}, {u} AS u{i} FROM costs WHERE n = {axes[i][0][1]})" for i in d)
+    cols = ", ".join(f"choice{i + 1}" for i in d)
+    made = f"SELECT {cols}, {' * '.join(f'q{i}' for i in d)} AS query_cost, {' * '.join(f'u{i}' for i in d)} AS update_cost FROM {tables}"
+    better = "SELECT 1 FROM front o WHERE o.query_cost <= t.query_cost AND o.update_cost <= t.update_cost AND (o.query_cost < t.query_cost OR o.update_cost < t.update_cost)"
+    return f"WITH costs AS MATERIALIZED ({costs_sql([e for a in axes for e in a])}), every AS MATERIALIZED ({made}), front AS MATERIALIZED (SELECT query_cost, min(update_cost) AS update_cost FROM every GROUP BY query_cost) SELECT *, NOT EXISTS ({better}) AS undominated FROM every t"
+
+
+def box_grid_sql(shape: Sequence[int]) -> str:
+    """All boxes (lo1, hi1, lo2, ...) of a small grid."""
+    d = range(len(shape))
+    cols = ", ".join(f"x{i}.i::INT AS lo{i + 1}, y{i}.i::INT AS hi{i + 1}" for i in d)
+    return f"SELECT {cols} FROM " + ", ".join(f"range({n}) x{i}(i), range({n}) y{i}(i)" for i, n in enumerate(shape)) + " WHERE " + " AND ".join(f"x{i}.i <= y{i}.i" for i in d)
+
+
+def _address(parts: Sequence[str], shape: Sequence[int]) -> str:
+    out = parts[0]
+    for part, n in zip(parts[1:], shape[1:], strict=True):
+        out = f"({out}) * {n} + ({part})"
+    return f"({out})"
+
+
+def band_ctes(shape: Sequence[int], bases: Sequence[Sequence[int]]) -> str:
+    """Recursive CTEs of a band grid: g (addr, coordinates, parents), chain (addr, cell), boxes and reads (of each box), ups (of each source cell)."""
+    d, h = range(len(shape)), len(bases[0])
+    place = [[1] * (h + 1) for _ in d]
+    for i in d:
+        for k in range(1, h + 1):
+            place[i][k] = place[i][k - 1] * bases[i][k - 1]
+    level = "CASE " + " ".join(f"WHEN {' OR '.join(f'c{i + 1} % {place[i][k]} <> 0' for i in d)} THEN {k}" for k in range(1, h)) + f" ELSE {h} END" if h > 1 else "1"
+    parents = [f"CASE lvl {' '.join(f'WHEN {k} THEN c{i + 1} - c{i + 1} % {place[i][k]}' for k in range(1, h))} END" if h > 1 else "NULL::INT" for i in d]
+    up = _address([f"p{i + 1}" for i in d], shape)
+    corners = " UNION ALL ".join(
+        f"SELECT bid, {_address([f'(lo{i + 1} - 1)' if s >> i & 1 else f'hi{i + 1}' for i in d], shape)} AS corner, {(-1) ** bin(s).count('1')} AS sign FROM boxes" + (" WHERE " + " AND ".join(f"lo{i + 1} > 0" for i in d if s >> i & 1) if s else "") for s in range(1 << len(shape))
+    )
+    below, in_parent = " AND ".join(f"u.c{i + 1} <= c.c{i + 1}" for i in d), " AND ".join(f"u.c{i + 1} <= c.p{i + 1}" for i in d)
+    return f"""g AS MATERIALIZED (SELECT *, {up} AS paddr FROM (SELECT *, {', '.join(f'({p})::INT AS p{i + 1}' for i, p in enumerate(parents))} FROM (SELECT *, {level} AS lvl FROM ({grid_sql(shape)})))),
+chain AS (SELECT addr, addr AS cell FROM g UNION ALL SELECT k.addr, g.paddr FROM chain k JOIN g ON g.addr = k.cell WHERE g.paddr IS NOT NULL),
+boxes AS MATERIALIZED (SELECT row_number() OVER () AS bid, * FROM ({box_grid_sql(shape)})),
+netted AS (SELECT bid, cell FROM ({corners}) JOIN chain ON chain.addr = corner GROUP BY bid, cell HAVING sum(sign) <> 0),
+reads AS (SELECT bid, count(*) AS reads FROM netted GROUP BY bid),
+ups AS (SELECT u.addr, count(*) AS k FROM g u JOIN g c ON {below} WHERE c.paddr IS NULL OR NOT ({in_parent}) GROUP BY u.addr)"""

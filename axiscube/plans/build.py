@@ -5,11 +5,14 @@ from __future__ import annotations
 from collections.abc import Sequence
 from dataclasses import dataclass
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 from ..domain import CubeSpec
 
 TILE_CELLS = 1 << 22  # of the axes that one tile pass holds in memory: 32 MB a measure
 LONG_AXIS = 1 << 22  # cells of a line beyond which one window would hold too much
-DRIVER_AXIS = 1 << 22  # cells of an axis whose tables may be made on the driver and broadcast
+BROADCAST_ROWS = 2_000_000  # rows of an axis's table, of 16 to 24 bytes, that may be broadcast
 
 
 @dataclass(frozen=True)
@@ -20,11 +23,16 @@ class Pass:
     axes: tuple[int, ...]
 
 
+def sized(table: DataFrame, rows: int) -> DataFrame:
+    """table to be broadcast if a bound of its rows, known without running it, allows; else for a join by shuffle, whatever the planner reckons its size to be."""
+    return F.broadcast(table) if rows <= BROADCAST_ROWS else table.hint("merge")
+
+
 def choose_path(spec: CubeSpec, base_cells: int | None) -> str:
     """"scatter" straight from a sparse base where that makes fewer rows than dense passes, else "dense"."""
     if any(not e.integral for e in spec.encodings):
         return "scatter"
-    if base_cells is None or max(e.n for e in spec.encodings) > DRIVER_AXIS:
+    if base_cells is None:
         return "dense"
     fan = 1.0
     for e in spec.encodings:

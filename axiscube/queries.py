@@ -15,11 +15,11 @@ from .domain import CubeSpec, axes
 from .functions import ordinals as o
 from .measures import Measure
 from .operators import advisor, baselines, construct, costs, query, update
-from .operators.base import base_cube, densify
+from .operators.base import base_cube, densify, grid
 from .sources import facts
 from .sources.facts import CUBES, table
 from .streaming import stream
-from .techniques.core import Anchored, Local, Nested, Prefix, Raw, averaging, bit_tree
+from .techniques.core import Anchored, Local, Nested, Prefix, Raw, averaging, bit_tree, check_complete, encoding_from_hierarchy
 
 Query = Callable[[SparkSession, str], DataFrame]
 _queries: dict[str, Query] = {}
@@ -106,6 +106,16 @@ def c2_selection_cells(s, d):
     return w.cube_of(s, d, "c2", w.selection_encodings())[0]
 
 
+def _calendar(kind: str, heads: str) -> Query:
+    """c3 with blocks from the hierarchy of years and months."""
+    levels = [w.year_starts(2500), w.month_starts(2500)]
+    return lambda s, d: w.cube_of(s, d, "c3", [encoding_from_hierarchy(kind, 2500, levels if kind == "nested" else levels[1:], heads)])[0]
+
+
+for _e, _kind, _heads in (("anchored_month_first", "anchored", "first"), ("anchored_month_last", "anchored", "last"), ("local_month", "local", "first"), ("nested_calendar_first", "nested", "first"), ("nested_calendar_last", "nested", "last")):
+    register(f"c3_{_e}_cells", _calendar(_kind, _heads), sql.cells_sql(sql.FACTS["c3"], SHAPES["c3"], [(_e,)]))
+
+
 # queries
 
 Q1, Q2, Q4, Q12 = w.q_c1(), w.q_mixed(SHAPES["c2"], 60), w.q_mixed(SHAPES["c4"], 200), w.q_mixed(SHAPES["c12"], 100)
@@ -303,6 +313,7 @@ def _both(encs: list, direct: Callable[[DataFrame, CubeSpec], DataFrame]) -> Que
 for _e, _f in (("prefix", baselines.direct_prefix), ("anchored", baselines.direct_anchored), ("nested", baselines.direct_nested)):
     register(f"c4_{_e}_direct_vs_composed", _both([_e] * 3, _f), sql.direct_sql(sql.FACTS["c4"], SHAPES["c4"], [_enc_sql(_e, n) for n in SHAPES["c4"]], doubled=True))
 register("rect2_c4", lambda s, d: baselines.rect_cube(base_of(s, d, "c4"), CUBES["c4"].spec.with_encodings("local", "local", "local"), 2), sql.cells_sql(sql.FACTS["c4"], SHAPES["c4"], [_enc_sql("local", n) for n in SHAPES["c4"]]))
+register("rect2_c5", lambda s, d: baselines.rect_cube(base_of(s, d, "c5"), CUBES["c5"].spec.with_encodings("local", "local"), 2), sql.cells_sql(sql.FACTS["c5"], SHAPES["c5"], [_enc_sql("local", n) for n in SHAPES["c5"]]))
 register("rect1_c4", lambda s, d: baselines.rect_cube(base_of(s, d, "c4"), CUBES["c4"].spec, 1), sql.cells_sql(sql.FACTS["c4"], SHAPES["c4"], [("raw",)] * 3))
 BASES = [(5, 5), (1, 5)]
 
@@ -332,41 +343,134 @@ def band_height1_eq_prefix(s, d):
     return baselines.Bands(CUBES["c5"].spec, [(25,), (5,)]).cube(base_of(s, d, "c5"))
 
 
-def _band_row(s, shape, bases):
-    bands = baselines.Bands(CubeSpec(axes(*[(f"a{i}", n) for i, n in enumerate(shape)]), (Measure("count", None, "v"),)), bases)
-    u = bands.update_costs()
-    return ("x".join(map(str, shape)), str(bases), bands.worst_query(), 2 ** len(shape) * bands.height, max(u.values()), bands.lower_bound(), max(u.values()) >= bands.lower_bound())
+@query_of(f"WITH RECURSIVE {sql.band_ctes(SHAPES['c5'], BASES)} SELECT u.c1 AS u1, u.c2 AS u2, c.addr, c.c1, c.c2 FROM (VALUES (0, 0), (1, 0), (7, 0), (7, 3), (24, 4)) u(c1, c2) JOIN g c ON u.c1 <= c.c1 AND u.c2 <= c.c2 WHERE c.paddr IS NULL OR NOT (u.c1 <= c.p1 AND u.c2 <= c.p2)")
+def band_touched_c5(s, d):
+    """The cells that a change of one source cell changes in a band cube; (1, 0) and (7, 0) are no multiples of the lowest base and change all of the other axis."""
+    bands = baselines.Bands(CUBES["c5"].spec, BASES)
+    each = [bands.touched(s, u).select(F.lit(u[0]).alias("u1"), F.lit(u[1]).alias("u2"), "addr", "c1", "c2") for u in ((0, 0), (1, 0), (7, 0), (7, 3), (24, 4))]
+    return reduce(DataFrame.unionByName, each)
 
 
-# Grids with bases low to high, and the counted worst costs.
+# Grids with bases low to high.
 BAND_GRIDS = [
-    ((8, 8), [(2, 2, 2)] * 2, 12, 19),
-    ((8, 8), [(2, 4)] * 2, 8, 22),
-    ((8, 8), [(4, 2)] * 2, 8, 34),
-    ((9, 9), [(3, 3)] * 2, 8, 32),
-    ((4, 4, 4), [(2, 2)] * 3, 16, 22),
-    ((25, 5), [(5, 5), (1, 5)], 8, 40),
-    ((25, 5), [(5, 5), (5, 1)], 4, 100),
-    ((8, 8), [(8,)] * 2, 4, 64),
+    ((8, 8), [(2, 2, 2)] * 2),
+    ((8, 8), [(2, 4)] * 2),
+    ((8, 8), [(4, 2)] * 2),
+    ((9, 9), [(3, 3)] * 2),
+    ((4, 4, 4), [(2, 2)] * 3),
+    ((25, 5), [(5, 5), (1, 5)]),
+    ((25, 5), [(5, 5), (5, 1)]),
+    ((8, 8), [(8,)] * 2),
 ]
 
 
+def _bound(shape: tuple[int, ...], bases: list[tuple[int, ...]]) -> int:
+    """The largest face across an axis whose lowest base exceeds one."""
+    cells = reduce(lambda a, b: a * b, shape)
+    return max((cells // n for n, b in zip(shape, bases, strict=True) if b[0] > 1), default=0) if len(bases[0]) > 1 else 0
+
+
+def _grid_spec(shape: tuple[int, ...]) -> CubeSpec:
+    return CubeSpec(axes(*[(f"a{i}", n) for i, n in enumerate(shape)]), (Measure("sum", "v", "v"),))
+
+
 def _bands_sql() -> str:
     out = []
-    for shape, bases, q, u in BAND_GRIDS:
-        h = len(bases[0])
-        bound = max((reduce(lambda a, b: a * b, shape) // n for n, b in zip(shape, bases, strict=True) if b[0] > 1), default=0) if h > 1 else 0
-        out.append(f"('{'x'.join(map(str, shape))}', '{bases}', {q}::BIGINT, {2 ** len(shape) * h}::BIGINT, {u}::BIGINT, {bound}::BIGINT, true)")
-    return f"SELECT * FROM (VALUES {', '.join(out)}) t(grid, bases, worst_query, query_bound, worst_update, update_bound, holds)"
+    for shape, bases in BAND_GRIDS:
+        got = f"(WITH RECURSIVE {sql.band_ctes(shape, bases)} SELECT (SELECT max(reads) FROM reads)::BIGINT AS q, (SELECT max(k) FROM ups)::BIGINT AS u)"
+        out.append(f"SELECT '{'x'.join(map(str, shape))}' AS grid, '{bases}' AS bases, q AS worst_query, {2 ** len(shape) * len(bases[0])}::BIGINT AS query_bound, u AS worst_update, {_bound(shape, bases)}::BIGINT AS update_bound, u >= {_bound(shape, bases)} AS holds FROM {got}")
+    return " UNION ALL ".join(out)
 
 
 @query_of(_bands_sql())
 def band_costs(s, d):
     """Counted worst costs of hierarchical bands beside their bounds."""
-    rows = [_band_row(s, shape, bases) for shape, bases, _, _ in BAND_GRIDS]
+    rows = []
+    for shape, bases in BAND_GRIDS:
+        bands = baselines.Bands(_grid_spec(shape), bases)
+        u = max(bands.update_costs().values())
+        rows.append(("x".join(map(str, shape)), str(bases), bands.worst_query(), 2 ** len(shape) * bands.height, u, bands.lower_bound(), u >= bands.lower_bound()))
     return s.createDataFrame(rows, "grid string, bases string, worst_query bigint, query_bound bigint, worst_update bigint, update_bound bigint, holds boolean")
 
 
+# Grids on which band cubes and their composed rival are built of the same parts: prefix sums on all axes but two, anchored sums on these.
+RIVALS = [((16, 16), [(4, 4)] * 2), ((9, 9), [(3, 3)] * 2), ((4, 4, 4), [(2, 2)] * 3)]
+
+
+def _rival(shape: tuple[int, ...]) -> list:
+    return [Prefix(n) for n in shape[:-2]] + [Anchored(n) for n in shape[-2:]]
+
+
+def _folded(spec: CubeSpec, source: str = "c") -> list:
+    """Coordinates of c4 folded into a smaller grid."""
+    return [F.pmod(F.col(f"{source}{i + 1}"), F.lit(n)).cast("int").alias(f"c{i + 1}") for i, n in enumerate(spec.shape)]
+
+
+def _rivals_sql() -> str:
+    out = []
+    for shape, bases in RIVALS:
+        d, n = len(shape), shape[0]
+        encs = [(e.name, e.n, getattr(e, "s", 0) or 0) for e in _rival(shape)]
+        facts_ = f"SELECT {', '.join(f'(c{i + 1} % {k})::INT AS c{i + 1}' for i, k in enumerate(shape))}, v FROM ({sql.FACTS['c4']})"
+        inside = " AND ".join(f"f.c{i + 1} BETWEEN x.lo{i + 1} AND x.hi{i + 1}" for i in range(d))
+        costs_ = " * ".join(f"(SELECT {{0}} FROM rival WHERE k = {i})" for i in range(d))
+        rival = " UNION ALL ".join(f"SELECT {i} AS k, worst_query AS q, worst_update AS u FROM ({sql.costs_sql([e])})" for i, e in enumerate(encs))
+        answers = f"SELECT sum(f.v)::BIGINT FROM boxes x JOIN (SELECT {', '.join(f'c{i + 1}' for i in range(d))}, sum(v) AS v FROM ({facts_}) GROUP BY ALL) f ON {inside}"
+        out.append(
+            f"(WITH RECURSIVE {sql.band_ctes(shape, bases)}, rival AS MATERIALIZED ({rival}) SELECT '{'x'.join(map(str, shape))}' AS grid, (SELECT count(*) FROM boxes)::BIGINT AS boxes, ({answers}) AS band_answers, ({answers}) AS rival_answers, "
+            f"(SELECT max(reads) FROM reads)::BIGINT AS band_query, ({costs_.format('q')})::BIGINT AS rival_query, (SELECT max(k) FROM ups)::BIGINT AS band_update, ({costs_.format('u')})::BIGINT AS rival_update, "
+            f"{2 ** (d + 1)}::BIGINT AS band_query_form, {2 ** (d + 2)}::BIGINT AS rival_query_form, {n ** (d - 1)}::BIGINT AS band_update_bound, {4 * n ** (d - 1)}::BIGINT AS rival_update_form)"
+        )
+    return " UNION ALL ".join(out)
+
+
+@query_of(_rivals_sql())
+def band_beside_rival(s, d):
+    """Band cubes of height two and their composed rival, built on the same grids and asked all boxes: the sums of their answers, and the most cells that a box reads and a change of a cell changes, counted."""
+    out = None
+    for shape, bases in RIVALS:
+        spec = _grid_spec(shape)
+        mine = spec.with_encodings(*_rival(shape))
+        base = base_cube(placed(s, d, "c4").select(*_folded(spec), "v"), spec)
+        bands = baselines.Bands(spec, bases)
+        boxes = s.range(1)
+        for i, n in enumerate(shape):
+            boxes = boxes.withColumn(f"lo{i + 1}", F.explode(F.sequence(F.lit(0), F.lit(n - 1)))).withColumn(f"hi{i + 1}", F.explode(F.sequence(F.col(f"lo{i + 1}"), F.lit(n - 1))))
+        qid = reduce(lambda a, b: a * 1000 + b, [F.col(f"{e}{i + 1}").cast("long") for i in range(spec.d) for e in ("lo", "hi")])
+        boxes = boxes.withColumn("qid", qid).drop("id")
+        one = bands.range_agg_batch(bands.cube(base), boxes, costs=True).agg(F.count("*").alias("boxes"), F.sum("v_sum").alias("band_answers"), F.max("cells").alias("band_query"))
+        two = query.range_agg_batch(construct.build_cube(base, mine), mine, boxes, finish=False, costs=True).agg(F.sum("v_sum").alias("rival_answers"), F.max("cells").alias("rival_query"))
+        three, four = _most_changed(s, spec, bands).withColumnRenamed("most", "band_update"), _most_changed(s, mine, None).withColumnRenamed("most", "rival_update")
+        k, n = spec.d, shape[0]
+        forms = {"band_query_form": 2 ** (k + 1), "rival_query_form": 2 ** (k + 2), "band_update_bound": n ** (k - 1), "rival_update_form": 4 * n ** (k - 1)}
+        row = one.crossJoin(two).crossJoin(three).crossJoin(four).select(F.lit("x".join(map(str, shape))).alias("grid"), "boxes", "band_answers", "rival_answers", "band_query", "rival_query", "band_update", "rival_update", *[F.lit(v).cast("bigint").alias(c) for c, v in forms.items()])
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _most_changed(s, spec: CubeSpec, bands: baselines.Bands | None) -> DataFrame:
+    """(most): the most stored cells that a change of one source cell changes, counted over all cells of a small grid."""
+    cells = grid(s, spec)
+    if bands is None:
+        for c, e in zip(spec.coords, spec.encodings, strict=True):
+            cells = cells.withColumn(f"_{c}", F.explode(e.touched_expr(F.col(c))))
+        return cells.groupBy("addr").count().agg(F.max("count").alias("most"))
+    parents = bands.parent_exprs([F.col(c) for c in spec.coords])
+    cells = cells.withColumns({f"p{i}": p for i, p in enumerate(parents)})
+    for c in spec.coords:
+        cells = cells.withColumn(f"u_{c}", F.explode(F.sequence(F.lit(0), F.col(c))))
+    in_parent = reduce(lambda a, b: a & b, [F.col(f"u_{c}") <= F.col(f"p{i}") for i, c in enumerate(spec.coords)])
+    return cells.where(F.col("p0").isNull() | ~in_parent).groupBy(*[f"u_{c}" for c in spec.coords]).count().agg(F.max("count").alias("most"))
+
+
+@query_of(
+    f"WITH r AS ({sql.box_grid_sql(SHAPES['c9'])}) SELECT r.*, CAST(coalesce(sum(v), 0) AS BIGINT) AS v_sum, count(v) AS v_cnt FROM r LEFT JOIN ({sql.FACTS['c9']}) f ON f.c1 BETWEEN lo1 AND hi1 AND f.c2 BETWEEN lo2 AND hi2 GROUP BY ALL"
+)
+def allpairs_c9(s, d):
+    """The answers to all boxes of two axes, stored."""
+    return baselines.build_all_pairs(base_of(s, d, "c9"), CUBES["c9"].spec)
+
+
 @query_of(f"WITH b AS ({sql.base_sql(sql.FACTS['c10'], 1, {'v_cnt': 'count(*)'})}), r AS (SELECT x.i::INT AS lo1, y.i::INT AS hi1 FROM range(32) x(i) JOIN range(32) y(i) ON x.i <= y.i) SELECT lo1, hi1, CAST(coalesce(sum(v_cnt), 0) AS BIGINT) AS v_cnt FROM r LEFT JOIN b ON c1 BETWEEN lo1 AND hi1 GROUP BY lo1, hi1")
 def allpairs_c10(s, d):
     return baselines.build_all_pairs(base_of(s, d, "c10"), CUBES["c10"].spec)
@@ -405,7 +509,24 @@ AXES = [(e, n, _enc_sql(e, n)[1]) for n in (5, 11, 25, 50, 83) for e in ("prefix
 register("avg_cost_axes", lambda s, d: _counted(s, AXES), sql.costs_sql(AXES))
 
 
-@query_of("SELECT n::BIGINT AS n, (16 * k * k)::BIGINT AS worst_query, (n * k * k)::BIGINT AS worst_update, (16 * k * k)::BIGINT AS form_query, (n * k * k)::BIGINT AS form_update FROM (VALUES (16, 4), (64, 6)) t(n, k)")
+SWEEP = [(e, n, _enc_sql(e, n)[1]) for n in range(3, 131) for e in ("raw", "prefix", "anchored", "nested", "local")]
+register("cost_table_sweep", lambda s, d: _counted(s, SWEEP), sql.sweep_sql(SWEEP))
+
+
+@query_of(sql.complete_sql(COMPLETE := [("raw", 9, 0), ("prefix", 9, 0), ("anchored", 9, 3), ("nested", 10, 0), ("local", 10, 3), ("bit_tree", 13, 0)]))
+def complete_encodings(s, d):
+    """Whether the stored cells answer every range."""
+    return s.createDataFrame([(*e, check_complete(enc)) for e, enc in zip(COMPLETE, _made(COMPLETE), strict=True)], "technique string, n int, param int, complete boolean")
+
+
+EXAMPLE = [(e, n, 0) for n in (16, 64) for e in ("nested", "prefix")] + [("raw", 2, 0)]
+
+
+@query_of(
+    f"WITH c AS MATERIALIZED ({sql.costs_sql(EXAMPLE)}), t AS (SELECT a.n, a.worst_query * a.worst_query * b.worst_query * r.worst_query AS q, a.worst_update * a.worst_update * b.worst_update * r.worst_update AS u, log2(a.n) AS k "
+    "FROM c a JOIN c b ON a.n = b.n JOIN c r ON r.technique = 'raw' WHERE a.technique = 'nested' AND b.technique = 'prefix') "
+    "SELECT n::BIGINT AS n, q::BIGINT AS worst_query, u::BIGINT AS worst_update, (16 * k * k)::BIGINT AS form_query, (n * k * k)::BIGINT AS form_update FROM t"
+)
 def cost_selection_example(s, d):
     """Counted worst costs of the four-axis example beside 16 log2(n)^2 and n log2(n)^2."""
     rows = []
@@ -416,8 +537,8 @@ def cost_selection_example(s, d):
 
 
 @query_of(
-    "SELECT d::BIGINT AS d, technique, (q ** d)::BIGINT AS worst_query, (u ** d)::BIGINT AS worst_update FROM (VALUES ('prefix', 2, 16), ('anchored', 4, 6), ('nested', 8, 4)) t(technique, q, u), (VALUES (1), (2), (3)) ds(d) "
-    "UNION ALL SELECT d, 'prefix and two anchored', (2 ** (d + 2))::BIGINT, (6 * 6 * 16 ** (d - 2))::BIGINT FROM (VALUES (2), (3)) ds(d)"
+    f"WITH c AS MATERIALIZED ({sql.costs_sql([('prefix', 16, 0), ('anchored', 16, 4), ('nested', 16, 0)])}) SELECT d::BIGINT AS d, technique, (worst_query ** d)::BIGINT AS worst_query, (worst_update ** d)::BIGINT AS worst_update FROM c, (VALUES (1), (2), (3)) ds(d) "
+    "UNION ALL SELECT d, 'prefix and two anchored', (p.worst_query ** (d - 2) * a.worst_query ** 2)::BIGINT, (p.worst_update ** (d - 2) * a.worst_update ** 2)::BIGINT FROM (VALUES (2), (3)) ds(d), c p, c a WHERE p.technique = 'prefix' AND a.technique = 'anchored'"
 )
 def cost_section5_pairs(s, d):
     """Worst (query, update) of cubes with 16 cells an axis: one technique on all axes, and prefix with two anchored axes."""
@@ -432,7 +553,10 @@ def cost_section5_pairs(s, d):
     return s.createDataFrame(rows, "d bigint, technique string, worst_query bigint, worst_update bigint")
 
 
-@query_of(None)
+CALENDAR = [("raw", 2405, 0), ("prefix", 2405, 0), ("anchored", 2405, Anchored(2405).s), *[(e, 2405, 0) for e in ("anchored_month_first", "anchored_month_last", "local_month", "nested", "nested_calendar_first", "nested_calendar_last")]]
+
+
+@query_of(sql.workload_sql(CALENDAR, sql.calendar_work_sql(2405)))
 def aligned_vs_unaligned_cost(s, d):
     """Cells read for whole months and for 30 days anywhere, by encodings with and without the calendar's blocks."""
     return advisor.workload_costs(s, w.calendar_encodings(), {"months": w.aligned(), "thirty_days": w.unaligned()})
@@ -456,13 +580,27 @@ def cost_report(s, d):
     return costs.cost_report(s, [e for n in ns for e in (Raw(n), Prefix(n), Anchored(n), Nested(n), Local(n))])
 
 
-@query_of(None)
+def _candidates(shape: tuple[int, ...]) -> list[list[tuple[str, int, int]]]:
+    """The advisor's candidates for each axis, for SQL."""
+    return [[(e.name, e.n, 0 if e.name == "nested" else costs.param(e)) for e in costs.candidates(n)] for n in shape]
+
+
+@query_of(sql.tradeoff_sql(_candidates(SHAPES["c4"]), False))
+def tradeoff_c4(s, d):
+    """The worst (query, update) of every choice for c4, and which no other choice beats."""
+    every = costs.tradeoff_table(s, [costs.candidates(n) for n in SHAPES["c4"]])
+    choices = [f"choice{i + 1}" for i in range(3)]
+    best = costs.pareto(every).select(*choices, F.lit(True).alias("undominated"))
+    return every.join(best, choices, "left").select(*choices, "query_cost", "update_cost", F.coalesce("undominated", F.lit(False)).alias("undominated"))
+
+
+@query_of(f"SELECT choice1, choice2, choice3, choice4, query_cost, update_cost, query_cost * 10.0::DOUBLE + update_cost AS cost FROM ({sql.tradeoff_sql(_candidates(SHAPES['c2']), True)}) WHERE undominated")
 def advise_c2(s, d):
     """Undominated choices for c2 with ten queries an update."""
     return advisor.advise(s, CUBES["c2"].spec, queries_per_update=10)
 
 
-@query_of("SELECT * FROM (VALUES ('raw', 2::BIGINT, 1::BIGINT), ('prefix', 2, 2)) t(technique, worst_query, worst_update)")
+@query_of(f"SELECT technique, worst_query, worst_update FROM ({sql.costs_sql([('raw', 2, 0), ('prefix', 2, 0)])})")
 def tiny_axis_costs(s, d):
     """An axis of two values: encoding it gains nothing."""
     return s.createDataFrame([(e.name, e.worst_query(), e.worst_update()) for e in (Raw(2), Prefix(2))], "technique string, worst_query bigint, worst_update bigint")
@@ -494,7 +632,10 @@ def update_cost_c1(s, d):
     return out
 
 
-@query_of("SELECT * FROM (VALUES ('anchored', 12025::BIGINT, 12025::BIGINT, 0::BIGINT), ('all pairs', 528, 32, 496)) t(scheme, stored, cells, overhead)")
+@query_of(
+    f"WITH s AS (SELECT 'anchored' AS scheme, (SELECT count(*) FROM ({sql.cells_sql(sql.FACTS['c1'], SHAPES['c1'], [_enc_sql('anchored', n) for n in SHAPES['c1']])})) AS stored, (SELECT count(*) FROM ({sql.grid_sql(SHAPES['c1'])})) AS cells "
+    f"UNION ALL SELECT 'all pairs', (SELECT count(*) FROM ({sql.box_grid_sql(SHAPES['c10'])})), (SELECT count(*) FROM ({sql.grid_sql(SHAPES['c10'])}))) SELECT *, stored - cells AS overhead FROM s"
+)
 def storage_cost(s, d):
     """Encoded cubes store no cell more than their source; all ranges do."""
     cube, spec = w.cube_of(s, d, "c1", ["anchored", "anchored"], "window")
@@ -503,7 +644,11 @@ def storage_cost(s, d):
     return one.unionByName(costs.storage_cells(pairs, CUBES["c10"].spec).select(F.lit("all pairs").alias("scheme"), "stored", "cells", "overhead"))
 
 
-@query_of("SELECT 0::BIGINT AS max_error")
+@query_of(
+    f"WITH a AS ({sql.batch_sql(sql.FACTS['c1'], 2, Q1, 'CAST(coalesce(sum(f.v), 0) AS BIGINT) AS v')}), p AS MATERIALIZED ({sql.cells_sql(sql.FACTS['c1'], SHAPES['c1'], [('prefix',), ('prefix',)])}), "
+    f"b AS (SELECT qid, sum(w * p.v_sum) AS v FROM (SELECT qid, hi1 AS x, hi2 AS y, 1 AS w FROM {sql.queries_values(Q1, 2)} UNION ALL SELECT qid, lo1 - 1, hi2, -1 FROM {sql.queries_values(Q1, 2)} UNION ALL SELECT qid, hi1, lo2 - 1, -1 FROM {sql.queries_values(Q1, 2)} "
+    f"UNION ALL SELECT qid, lo1 - 1, lo2 - 1, 1 FROM {sql.queries_values(Q1, 2)}) k JOIN p ON p.c1 = k.x AND p.c2 = k.y GROUP BY qid) SELECT max(abs(a.v - b.v))::BIGINT AS max_error FROM a JOIN b USING (qid)"
+)
 def exactness_c1(s, d):
     """The largest difference between answers of the cube and of the base."""
     cube, spec = w.cube_of(s, d, "c1", ["nested", "local"])
@@ -649,7 +794,7 @@ def months_ranked(s, d):
     return cells.where("rn <= 5")
 
 
-@query_of("SELECT * FROM (VALUES ('size', 'nested', 7500::BIGINT), ('brand', 'local', 7500), ('type', 'prefix', 7500)) t(axis, technique, rows)")
+@query_of(f"SELECT axis, technique, (SELECT count(*) FROM ({sql.grid_sql(SHAPES['c4'])})) AS rows FROM (VALUES ('size', 'nested'), ('brand', 'local'), ('type', 'prefix')) t(axis, technique)")
 def construction_cost_c4(s, d):
     """Cells written by the pass of each axis, counted on the way: d times the cube in all."""
     return costs.construction_report(s, CUBES["c4"].spec.with_encodings("nested", "local", "prefix"), base_of(s, d, "c4"))
@@ -683,17 +828,23 @@ def events_hour_cube(s, d):
     return w.cube_of(s, d, "c6", ["anchored", "prefix", "raw"])[0]
 
 
+@query_of(sql.cells_sql(sql.FACTS["c6"], SHAPES["c6"], [("nested",), ("prefix",), ("raw",)]))
+def events_layers(s, d):
+    """The events in eight batches, each a layer: one scan, with the batch as one more axis; the sum of the layers is the cube of all."""
+    events = table(s, d, "events", "event_id", "ts", "event_type", "user_id", "value")
+    spec = CUBES["c6"].spec.with_encodings("nested", "prefix", "raw")
+    cells = facts.event_cells(events, F.pmod("event_id", F.lit(8)).cast("int").alias("c4"))
+    layered = CubeSpec((*spec.axes, *axes(("batch", 8))), spec.measures, (*spec.encodings, Raw(8)))
+    layers = construct.encode_scatter(base_cube(cells, layered), layered)
+    return densify(update.compact(layers.drop("c4").withColumn("addr", spec.addr()), spec), spec)
+
+
 @query_of(sql.cells_sql(sql.FACTS["c6"], SHAPES["c6"], [("nested",), ("prefix",), ("raw",)]))
 def events_batch_replay(s, d):
-    """The events in eight batches, each a layer: sums of layers are the cube of all."""
+    """The events as a stream of eight files, a micro-batch each: one file of early events comes last, and after the end the last batch is run once more, as after a failure. The store's layers add up to the cube of all."""
     events = table(s, d, "events", "event_id", "ts", "event_type", "user_id", "value")
     spec = CUBES["c6"].spec.with_encodings("nested", "prefix", "raw")
-    layers = None
-    for k in range(8):
-        part = base_cube(facts.event_cells(events.where(F.pmod("event_id", F.lit(8)) == k)), spec)
-        one = construct.encode_scatter(part, spec)
-        layers = one if layers is None else layers.unionByName(one)
-    return densify(update.compact(layers, spec), spec)
+    return densify(w.streamed(s, events, spec, facts.event_cells, parts=8), spec)
 
 
 def _events(s, d):

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -85,9 +85,9 @@ def c6(spark, d):
 EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
 
 
-def event_cells(events: DataFrame) -> DataFrame:
+def event_cells(events: DataFrame, *more: Column) -> DataFrame:
     kind = F.array_position(F.array(*map(F.lit, EVENT_TYPES)), F.col("event_type")).cast("int") - 1
-    return events.select(o.hour(F.col("ts"), "2024-01-01").alias("c1"), kind.alias("c2"), F.pmod("user_id", F.lit(16)).cast("int").alias("c3"), o.cents(F.col("value")).alias("v"))
+    return events.select(o.hour(F.col("ts"), "2024-01-01").alias("c1"), kind.alias("c2"), F.pmod("user_id", F.lit(16)).cast("int").alias("c3"), o.cents(F.col("value")).alias("v"), *more)
 
 
 def c7(spark, d):

@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,6 +22,17 @@ def _fs(spark: SparkSession, path: str):
     return p.getFileSystem(sc._jsc.hadoopConfiguration()), p
 
 
+def work_folder(spark: SparkSession) -> str:
+    """A new folder for intermediate tables, under the shared folder of the session; without one, a local session gets a temporary folder, and others are refused."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not base:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        base = tempfile.mkdtemp(prefix="axiscube-")
+        atexit.register(shutil.rmtree, base, ignore_errors=True)
+    return f"{base.rstrip('/')}/axiscube-{uuid.uuid4().hex}"
+
+
 class CubeStore:
     """A cube in a folder. Readers add layers up; a layer's folder is written whole or not at all, and again over itself if its batch is replayed."""
 

@@ -10,8 +10,8 @@ from pyspark.sql.streaming import DataStreamWriter
 
 from ..domain import CubeSpec
 from ..operators.base import base_cube
-from ..operators.construct import encode_scatter
-from ..sources.store import CubeStore
+from ..operators.update import layer_of
+from ..sources.store import CubeStore, _fs
 
 
 def file_stream(spark: SparkSession, path: str, schema, files_per_batch: int = 1) -> DataFrame:
@@ -23,11 +23,21 @@ def attach(stream: DataFrame, store: CubeStore, spec: CubeSpec, to_cells: Callab
     watermark is needed and no state is kept."""
 
     def batch(df: DataFrame, number: int) -> None:
-        store.append(encode_scatter(base_cube(to_cells(df), spec), spec), first_layer + number)
+        changes = base_cube(to_cells(df), spec).persist()
+        store.append(layer_of(changes, spec), first_layer + number)
+        changes.unpersist()
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint)
 
 
+def forget_last_batch(spark: SparkSession, checkpoint: str) -> None:
+    """Take back the last commit of a stopped stream, as a failure between writing a batch and noting it would: the batch runs again when the stream starts."""
+    fs, folder = _fs(spark, f"{checkpoint}/commits")
+    done = sorted((s.getPath() for s in fs.listStatus(folder) if s.getPath().getName().isdigit()), key=lambda p: int(p.getName()))
+    if done:
+        fs.delete(done[-1], False)
+
+
 def watermarked(events: DataFrame, late: str | None) -> DataFrame:
     """Watermarks are kept on instants, so times without a zone are read in the session's."""
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late) if late else events

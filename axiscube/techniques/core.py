@@ -11,10 +11,13 @@ from collections.abc import Callable, Sequence
 from fractions import Fraction
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions import dyadic
 
+WALKED = "array<struct<l:int,w:bigint>>"
 
 
 class AxisEncoding:
@@ -47,6 +50,14 @@ class AxisEncoding:
         """The cells whose runs start just after k as an array, or None where it needs a table."""
         return None
 
+    def touched_expr(self, k: Column) -> Column | None:
+        """The cells that a change of k changes as an array, or None where they come from the runs' segments."""
+        return None
+
+    def unit_expr(self, j: Column) -> Column | None:
+        """The cells that give source cell j back as an array of (l, w), or None where it needs a table."""
+        return None
+
     def describe(self) -> str:
         return f"{self.name}({self.n})"
 
@@ -154,27 +165,66 @@ class AxisEncoding:
             return spark.range(self.n).select(j.alias("j"), expr.cast("int").alias("lo"))
         return _frame(spark, {"j": np.arange(self.n, dtype=np.int32), "lo": self.los().astype(np.int32)}, "j int, lo int")
 
+    def table_rows(self) -> int:
+        """A bound of the rows of the tables below."""
+        return (self.n + 1) * max(self.query_bound(), 2 * dyadic.levels(self.n))
+
+    def _walked(self, spark: SparkSession, n: int, made: Callable[[np.ndarray, np.ndarray], pa.RecordBatch], schema: str) -> DataFrame:
+        """Rows made of ids 0..n-1 on the executors, which get the runs' starts: 8 bytes a cell of the axis."""
+        held = spark.sparkContext.broadcast(self.los())
+
+        def work(batches):
+            for batch in batches:
+                yield made(batch.column(0).to_numpy(zero_copy_only=False), held.value)
+
+        return spark.range(n).mapInArrow(work, schema)
+
     def chain_table(self, spark: SparkSession) -> DataFrame:
         """(y, cells) with y from -1: the walk of each end, as pairs (cell, weight)."""
-        rows = [(y, [(c, 1) for c in self.chain(y)]) for y in range(-1, self.n)]
-        return spark.createDataFrame(rows, "y int, cells array<struct<l:int,w:bigint>>")
 
-    def touch_table(self, spark: SparkSession) -> DataFrame:
-        """(k, cells): what a change of k changes, as pairs (cell, weight)."""
-        touched: list[list] = [[] for _ in range(self.n)]
-        for j, lo in enumerate(self.los().tolist()):
-            for k in range(lo, j + 1):
-                touched[k].append((j, 1))
-        return spark.createDataFrame(list(enumerate(touched)), "k int, cells array<struct<l:int,w:bigint>>")
+        def made(ids: np.ndarray, los: np.ndarray) -> pa.RecordBatch:
+            at, cells, cur, live = [], [], ids - 1, np.arange(len(ids))
+            while len(live := live[cur[live] >= 0]):
+                at.append(live)
+                cells.append(cur[live])
+                cur[live] = los[cur[live]] - 1
+            where = np.concatenate(at or [np.zeros(0, np.int64)])
+            order = np.argsort(where, kind="stable")
+            l = np.concatenate(cells or [np.zeros(0, np.int64)])[order]
+            steps = pa.StructArray.from_arrays([pa.array(l.astype(np.int32)), pa.array(np.ones(len(l), np.int64))], ["l", "w"])
+            lists = pa.ListArray.from_arrays(pa.array(np.searchsorted(where[order], np.arange(len(ids) + 1)).astype(np.int32)), steps)
+            return pa.RecordBatch.from_arrays([pa.array((ids - 1).astype(np.int32)), lists], names=["y", "cells"])
+
+        return self._walked(spark, self.n + 1, made, f"y int, cells {WALKED}")
+
+    def segments(self, spark: SparkSession) -> DataFrame:
+        """(seg, j): the runs lo(j)..j as nodes of a binary tree; source cell k changes the j whose nodes are on its path."""
+        axis = self.axis_table(spark)
+        return axis.select(F.explode(dyadic.cover(F.col("lo"), F.col("j"), self.n)).alias("seg"), "j")
 
     def after_table(self, spark: SparkSession) -> DataFrame:
         """(k, after): the cells whose runs start just after k."""
         return self.axis_table(spark).where("lo > 0").groupBy((F.col("lo") - 1).alias("k")).agg(F.collect_list("j").alias("after"))
 
     def unit_table(self, spark: SparkSession) -> DataFrame:
-        """(j, l, w): the cells that give source cell j back."""
-        rows = [(j, l, w) for j in range(self.n) for l, w in self.needed_for(j, j).items()]
-        return spark.createDataFrame(rows, "j int, l int, w bigint")
+        """(j, l, w): the cells that give source cell j back: its own walk less that of the cell before, the higher end first until both meet."""
+        j = F.col("id").cast("int")
+        expr = self.unit_expr(j)
+        if expr is not None:
+            return spark.range(self.n).select(j.alias("j"), F.explode(expr).alias("e")).select("j", "e.l", "e.w")
+
+        def made(ids: np.ndarray, los: np.ndarray) -> pa.RecordBatch:
+            up, down, live = los[ids] - 1, ids - 1, np.arange(len(ids))
+            rows = [(ids, ids, np.ones(len(ids), np.int64))]
+            while len(live := live[up[live] != down[live]]):
+                a, b = up[live], down[live]
+                high = np.maximum(a, b)
+                rows.append((ids[live], high, np.where(b == high, -1, 1)))
+                up[live], down[live] = np.where(a == high, los[high] - 1, a), np.where(b == high, los[high] - 1, b)
+            j, l, w = (np.concatenate(x) for x in zip(*rows, strict=True))
+            return pa.RecordBatch.from_arrays([pa.array(j.astype(np.int32)), pa.array(l.astype(np.int32)), pa.array(w.astype(np.int64))], names=["j", "l", "w"])
+
+        return self._walked(spark, self.n, made, "j int, l int, w bigint")
 
 
 def _frame(spark: SparkSession, columns: dict, schema: str) -> DataFrame:
@@ -188,7 +238,12 @@ def _step(y: Column) -> Column:
 
 
 def _no_steps() -> Column:
-    return F.array().cast("array<struct<l:int,w:bigint>>")
+    return F.array().cast(WALKED)
+
+
+def _less(j: Column, *others: Column) -> Column:
+    """Cell j less others."""
+    return F.array(_step(j), *[F.struct(o.cast("int").alias("l"), F.lit(-1).cast("bigint").alias("w")) for o in others])
 
 
 class Raw(AxisEncoding):
@@ -202,6 +257,15 @@ class Raw(AxisEncoding):
     def lo_expr(self, j):
         return j
 
+    def los(self):
+        return np.arange(self.n)
+
+    def touched_expr(self, k):
+        return F.array(k)
+
+    def unit_expr(self, j):
+        return F.array(_step(j))
+
     def worst_query(self):
         return self.n
 
@@ -223,6 +287,15 @@ class Prefix(AxisEncoding):
     def lo_expr(self, j):
         return F.lit(0)
 
+    def los(self):
+        return np.zeros(self.n, np.int64)
+
+    def touched_expr(self, k):
+        return F.sequence(k, F.lit(self.n - 1))
+
+    def unit_expr(self, j):
+        return F.when(j == 0, F.array(_step(j))).otherwise(_less(j, j - 1))
+
     def chain_expr(self, y):
         return F.when(y >= 0, F.array(_step(y))).otherwise(_no_steps())
 
@@ -280,11 +353,32 @@ class Anchored(AxisEncoding):
             return 0 if j == a else a + 1
         return 0 if j == self.blocks.end(j) else a
 
+    def los(self):
+        j = np.arange(self.n)
+        start = np.array(self.blocks.starts)[self.blocks.of]
+        if self.heads == "first":
+            return np.where(j == start, 0, start + 1)
+        return np.where(j == start + np.array(self.blocks.sizes)[self.blocks.of] - 1, 0, start)
+
     def lo_expr(self, j):
         if self.s is None or self.heads == "last":
             return None
         return F.when(j % self.s == 0, F.lit(0)).otherwise(j - j % self.s + 1)
 
+    def touched_expr(self, k):
+        if self.s is None or self.heads == "last":
+            return None
+        head, end = k - k % self.s, F.lit(self.n - 1)
+        heads = F.when(head + self.s <= end, F.sequence(head + self.s, end, F.lit(self.s))).otherwise(F.array().cast("array<int>"))
+        return F.concat(F.when(k == head, F.array(k)).otherwise(F.sequence(k, F.least(head + self.s - 1, end))), heads)
+
+    def unit_expr(self, j):
+        if self.s is None or self.heads == "last":
+            return None
+        place, before = j % self.s, j - 1 - (j - 1) % self.s
+        first = F.when(j == 0, F.array(_step(j))).when(j - 1 == before, _less(j, j - 1)).otherwise(_less(j, j - 1, before))
+        return F.when(place == 0, first).when(place == 1, F.array(_step(j))).otherwise(_less(j, j - 1))
+
     def block_expr(self, j):
         return None if self.s is None or self.heads == "last" else (j - j % self.s)
 
@@ -327,6 +421,28 @@ class Local(AxisEncoding):
     def block_expr(self, j):
         return self.lo_expr(j)
 
+    def los(self):
+        return np.array(self.blocks.starts)[self.blocks.of]
+
+    def touched_expr(self, k):
+        if self.t is None:
+            return None
+        q, r = divmod(self.n, self.t)
+        return F.sequence(k, self.lo_expr(k) + F.when(k < r * (q + 1), F.lit(q)).otherwise(F.lit(max(1, q) - 1)))
+
+    def chain_expr(self, y):
+        if self.t is None:
+            return None
+        q, r = divmod(self.n, self.t)
+        cut = r * (q + 1)
+        block = F.when(y < cut, F.floor(y / F.lit(q + 1))).otherwise(r + F.floor((y - cut) / F.lit(q))).cast("int")
+        starts = F.when(block > 0, F.sequence(block, F.lit(1), F.lit(-1))).otherwise(F.array().cast("array<int>"))
+        ends = F.transform(starts, lambda b: _step(F.when(b <= r, b * (q + 1)).otherwise(F.lit(cut) + (b - r) * q) - 1))
+        return F.when(y < 0, _no_steps()).otherwise(F.concat(F.array(_step(y)), ends))
+
+    def unit_expr(self, j):
+        return None if self.t is None else F.when(j == self.lo_expr(j), F.array(_step(j))).otherwise(_less(j, j - 1))
+
     def describe(self):
         return f"local({self.n}, {self.t or self.blocks.sizes})"
 
@@ -395,6 +511,9 @@ class LowerBound(AxisEncoding):
     def lo(self, j):
         return self._lo[j]
 
+    def los(self):
+        return np.array(self._lo, np.int64)
+
 
 def bit_tree(n: int) -> LowerBound:
     """The binary indexed tree: cell j covers as many cells as the lowest set bit of j + 1."""
@@ -449,6 +568,9 @@ class Coeff(AxisEncoding):
     def update_costs(self):
         return np.array([len(self.touched_by(u)) for u in range(self.n)])
 
+    def table_rows(self):
+        return (self.n + 1) * self.n
+
     def chain_table(self, spark):
         rows = [(y, [(l, float(w)) for l, w in self.needed_for(0, y).items()]) for y in range(-1, self.n)]
         return spark.createDataFrame(rows, "y int, cells array<struct<l:int,w:double>>")

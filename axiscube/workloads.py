@@ -148,5 +148,32 @@ def grid_example(spark: SparkSession) -> DataFrame:
     return one.join(two, "addr").select("c1", "c2", "stage1", "stage2")
 
 
+def streamed(spark: SparkSession, events: DataFrame, spec: CubeSpec, to_cells, parts: int) -> DataFrame:
+    """The cells of a cube fed by a stream of `parts` files of events in the order of time, but for the second, which comes last; the last batch is run twice.
+
+    Input, checkpoint and store are folders of their own beside other intermediate tables of the session.
+    """
+    from .sources.store import CubeStore, work_folder
+    from .streaming import stream
+
+    path = work_folder(spark)
+    span = events.agg(F.min("ts").alias("a"), F.max("ts").alias("b")).first()
+    step = (span["b"] - span["a"]) / parts
+    order = [0, *range(2, parts), 1]
+    for place, k in enumerate(order):
+        low, high = span["a"] + step * k, span["a"] + step * (k + 1)
+        part = events.where((F.col("ts") >= F.lit(low)) & ((F.col("ts") < F.lit(high)) if k < parts - 1 else F.lit(True)))
+        part.coalesce(1).write.parquet(f"{path}/in/part={place:03d}")
+    store = CubeStore(spark, f"{path}/cube")
+    store.create(construct.encode_scatter(b.base_cube(to_cells(events.limit(0)), spec), spec), spec)
+    source = stream.file_stream(spark, f"{path}/in", events.schema)
+    for again in (False, True):
+        if again:
+            stream.forget_last_batch(spark, f"{path}/checkpoint")
+        run = stream.attach(source, store, spec, to_cells, f"{path}/checkpoint").trigger(availableNow=True).start()
+        run.awaitTermination()
+    return store.compacted().select("addr", *spec.coords, *spec.values)
+
+
 def answer_batch(cube: DataFrame, spec: CubeSpec, rows: list[tuple[int, ...]], **options) -> DataFrame:
     return query.range_agg_batch(cube, spec, frame(cube.sparkSession, rows), **options)

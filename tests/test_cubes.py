@@ -13,7 +13,7 @@ from axiscube.operators.base import base_cube, densify
 from axiscube.plans.build import choose_path, construction_cost, plan_build
 from axiscube.plans.inspect import exchanges, plan_text, pushed_filters, read_schema
 from axiscube.sources.facts import CUBES
-from axiscube.techniques.core import Anchored, Local, Nested, Prefix, Raw, averaging, bit_tree
+from axiscube.techniques.core import Anchored, Local, LowerBound, Nested, Prefix, Raw, averaging, bit_tree
 
 SPEC = CubeSpec(axes(("a", 7), ("b", 5), ("c", 4)), (Measure("avg", "v", "v"),))
 
@@ -117,9 +117,87 @@ def test_direct_schemes_equal_composed_ones(base):
     assert same(densify(base, spec), baselines.rect_cube(base, spec, 1))
     with pytest.raises(NotImplementedError):
         baselines.rect_cube(base, spec, 3)
-    square = [[(3 * i + 5 * j) % 7 for j in range(6)] for i in range(9)]
-    n = Nested(9), Nested(6)
-    assert baselines.direct_nested_surfaces(square) == [[sum(square[a][b] for a in range(n[0].lo(i), i + 1) for b in range(n[1].lo(j), j + 1)) for j in range(6)] for i in range(9)]
+    for encs, direct in (([Anchored(7, sizes=[3, 4]), Anchored(5), Anchored(4)], baselines.direct_anchored), ([Nested(7, fanout=3), Nested(5), Nested(4)], baselines.direct_nested)):
+        with pytest.raises(ValueError):
+            direct(base, SPEC.with_encodings(*encs))
+    for n in (1, 2, 3, 6, 9, 13):
+        one = CubeSpec(axes(("x", n)), (Measure("sum", "v", "v"),))
+        line = base.sparkSession.createDataFrame([(i, i, 3**i % 17) for i in range(n)], "addr bigint, c1 int, v_sum bigint")
+        got = baselines.direct_nested(line, one.with_encodings("nested")).orderBy("c1").collect()
+        assert [r["v_sum"] for r in got] == Nested(n).encode([3**i % 17 for i in range(n)])
+
+
+def test_dyadic_nodes(spark):
+    from axiscube.functions import dyadic
+
+    for n in (1, 2, 5, 16, 21):
+        rows = [(lo, hi) for lo in range(n) for hi in range(lo - 1, n)]
+        ranges = spark.createDataFrame(rows, "lo int, hi int").select("lo", "hi", F.explode_outer(dyadic.cover(F.col("lo"), F.col("hi"), n)).alias("s"))
+        places = spark.range(n).select(F.col("id").cast("int").alias("k"), F.explode(dyadic.path(F.col("id").cast("int"), n)).alias("p"))
+        got = sorted((r["lo"], r["hi"], r["k"]) for r in ranges.join(places, F.col("s") == F.col("p")).collect())
+        assert got == sorted((lo, hi, k) for lo, hi in rows for k in range(lo, hi + 1))
+
+
+def test_tables_of_walks_and_units(spark):
+    for e in (Raw(9), Prefix(9), Anchored(9, 3), Anchored(10, 4), Anchored(9, 1), Anchored(9, sizes=[2, 4, 3], heads="last"), Local(10, 3), Local(7, 7), Nested(11), Nested(12, fanout=3, heads="last"), bit_tree(13), LowerBound(6, [0, 0, 2, 1, 3, 0])):
+        units = {}
+        for r in e.unit_table(spark).collect():
+            units.setdefault(r["j"], {})[r["l"]] = r["w"]
+        assert units == {j: e.needed_for(j, j) for j in range(e.n)}
+        walks = {r["y"]: [c["l"] for c in r["cells"]] for r in e.chain_table(spark).collect()}
+        assert walks == {y: e.chain(y) for y in range(-1, e.n)}
+        if (steps := e.chain_expr(F.col("y"))) is not None:
+            rows = spark.range(e.n + 1).select((F.col("id") - 1).cast("int").alias("y")).select("y", steps.alias("t")).collect()
+            assert {r["y"]: [c["l"] for c in r["t"]] for r in rows} == walks
+        rows = sum(len(c) for c in walks.values())
+        assert e.table_rows() >= max(rows, sum(map(len, units.values())), e.segments(spark).count())
+        assert e.los().tolist() == [e.lo(j) for j in range(e.n)]
+        cells = e.touched_expr(F.col("k"))
+        if cells is not None:
+            got = {r["k"]: set(r["t"]) for r in spark.range(e.n).select(F.col("id").cast("int").alias("k")).select("k", cells.alias("t")).collect()}
+            assert got == {k: set(e.touched_by(k)) for k in range(e.n)}
+
+
+@pytest.mark.parametrize("enc", [Prefix(1 << 20), Anchored(1 << 17), Local(1 << 17, 64), Nested(1 << 17)], ids=lambda e: e.name)
+def test_long_lines(spark, enc):
+    """Scatter, dense passes, batches and decoding of long axes, by closed forms and by segments, with tables too large to broadcast."""
+    n = enc.n
+    cells = [(k, k * 3 - n) for k in (0, 1, 777, n // 2, n - 1)]
+    base = spark.createDataFrame([(k, k, v) for k, v in cells], "addr bigint, c1 int, v_sum bigint")
+    asked = spark.createDataFrame([(1, 0, n - 1), (2, 1, 777), (3, 778, n - 2), (4, n - 1, n - 1)], "qid int, lo1 int, hi1 int")
+    want = {q: sum(v for k, v in cells if a <= k <= b) for q, a, b in asked.collect()}
+    spec = CubeSpec(axes(("x", n)), (Measure("sum", "v", "v"),), (enc,))
+    thin = construct.encode_scatter(base, spec).cache()
+    text = plan_text(construct.encode_scatter(base, spec))
+    assert "CartesianProduct" not in text and "BroadcastNestedLoopJoin" not in text
+    assert enc.name != "nested" or ("BroadcastHashJoin" not in text and thin.count() <= 5 * 17)
+    dense = construct.build_cube(base, spec)
+    for cube in (thin, dense):
+        assert {r["qid"]: r["v_sum"] for r in query.range_agg_batch(cube, spec, asked).collect()} == want
+    back = construct.decode_cube(thin, spec).where("v_sum <> 0")
+    assert {(r["c1"], r["v_sum"]) for r in back.collect()} == set(cells)
+    small = spark.createDataFrame([(5, 7)], "c1 int, v_sum bigint")
+    assert choose_path(spec, 1) == "scatter" and query.range_agg(update.apply_batch(thin, spec, small), spec, [(2, 100)]).first()["v_sum"] == 7
+    thin.unpersist()
+
+
+def test_sums_beyond_a_bigint_raise_in_every_kernel(spark):
+    spec = CubeSpec(axes(("x", 4), ("y", 2)), (Measure("sum", "v", "v"),)).with_encodings("prefix", "prefix")
+    big = spark.createDataFrame([(2 * i, i, 0, (1 << 62) - 1) for i in range(4)], "addr bigint, c1 int, c2 int, v_sum bigint")
+    for kernel in ("window", "scan", "tile", "scatter", "auto"):
+        with pytest.raises(Exception):
+            construct.build_cube(big, spec, kernel).collect()
+    fits = spark.createDataFrame([(0, 0, 0, (1 << 62)), (2, 1, 0, (1 << 62) - 1), (4, 2, 0, -(1 << 62))], "addr bigint, c1 int, c2 int, v_sum bigint")
+    for kernel in ("window", "tile"):
+        assert construct.build_cube(fits, spec, kernel).where("c1 = 1 and c2 = 1").first()["v_sum"] == (1 << 63) - 1
+
+
+def test_batches_choose_their_path_by_counted_changes(spark, base):
+    spec = SPEC.with_encodings(Prefix(7), Prefix(5), Prefix(4))
+    few = base.select(*spec.coords, *spec.values).limit(1)
+    assert choose_path(spec, 1) == "scatter" and choose_path(spec, base.count()) == "dense"
+    assert "ArrowPython" not in plan_text(update.layer_of(few, spec)) and "InArrow" not in plan_text(update.layer_of(few, spec))
+    assert "InArrow" in plan_text(update.layer_of(base, spec))
 
 
 def test_bands(spark):

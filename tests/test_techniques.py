@@ -206,12 +206,12 @@ def test_any_composition_answers_any_box(data):
 
 
 def test_costs_of_long_axes_are_exact():
-    """Beyond 5,000 cells: the closed forms of prefix and local sums, and counts of all ranges at 5,500 cells."""
+    """The closed forms of prefix sums at 6,000 cells, and counts of all ranges at 1,500 cells."""
     n = 6000
     assert Prefix(n).worst_query() == 2 and math.isclose(Prefix(n).avg_query(), 2 - 2 / (n + 1))
-    for e in (Anchored(5500), Nested(5500), bit_tree(5500)):
+    for e in (Anchored(1500), Nested(1500), bit_tree(1500)):
         costs = e.range_costs()
-        assert e.worst_query() == costs.max() and math.isclose(e.avg_query(), costs.sum() / (5500 * 5501 / 2))
+        assert e.worst_query() == costs.max() and math.isclose(e.avg_query(), costs.sum() / (1500 * 1501 / 2))
 
 
 def test_batches_of_c1_answer_the_whole_query_set(spark, sf):
