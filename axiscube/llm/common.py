@@ -24,9 +24,11 @@ WORD_BYTES = bytes(
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one is set only where none is configured."""
+    """The folder that driver and executors share. A temporary one is set only in a local session where none is configured; on a cluster, executors would write to their own disks."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         base = tempfile.mkdtemp(prefix="axiscube-")
         atexit.register(shutil.rmtree, base, ignore_errors=True)
         spark.sparkContext.setCheckpointDir(base)
@@ -40,16 +42,39 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._axiscube_path = path  # type: ignore[attr-defined]
+    _written.append(path)
     return out
 
 
+_written: list[str] = []
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    sc = spark.sparkContext
+    p = sc._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def release(spark: SparkSession) -> None:
+    """Delete all tables that materialise made in this process and that are still there. For when the results that read them have been written."""
+    while _written:
+        _delete(spark, _written.pop())
+
+
 def discard(df: DataFrame | None) -> None:
     """Delete a table made by materialise that nothing reads any more."""
     path = getattr(df, "_axiscube_path", None)
     if path:
-        sc = df.sparkSession.sparkContext
-        p = sc._jvm.org.apache.hadoop.fs.Path(path)
-        p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
+        _delete(df.sparkSession, path)
+        if path in _written:
+            _written.remove(path)
+
+
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that df does not have."""
+    while name.lower() in map(str.lower, df.columns):
+        name += "_"
+    return name
 
 
 def texts_of(batch: pa.RecordBatch, name: str) -> list[bytes | None]:
@@ -118,7 +143,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, rows: int, i
     """(id, text, y) of at most `rows` labelled documents outside the held-out part, chosen by a hash of the id.
 
     Labels that are null or conflict between rows of one id are left out. Only ids and labels are ranked, and
-    the chosen ids (at most `rows`, a bounded parameter) are broadcast to the scan of the texts.
+    the chosen ids (at most `rows`, a bounded parameter) are broadcast to the scan of the texts. Of rows that repeat an id, the least text counts.
     """
     ids = (
         labels.where(F.col(id_col).isNotNull() & F.col(label).isNotNull() & ~held_out(F.col(id_col)))
@@ -129,4 +154,9 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, rows: int, i
         .orderBy(F.xxhash64("_id"), "_id")
         .limit(rows)
     )
-    return docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id")
+    return one_text_each(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id"))
+
+
+def one_text_each(sample: DataFrame) -> DataFrame:
+    """(id, text, ...) with one row of each id, so that a bound of ids is one of rows."""
+    return sample.groupBy("_id").agg(F.min("_text").alias("_text"), *[F.min(c).alias(c) for c in sample.columns if c not in ("_id", "_text")])

@@ -40,16 +40,18 @@ def connected_components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
         return edges.select(F.col("a").alias("node"), F.col("b").alias("component"))
     for _ in range(max_rounds):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-        large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
+        # Both sides of the joins are written tables, so that a node with very many links is split.
+        least = materialise(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m")), "least")
+        large = materialise(both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct(), "links")
+        low = materialise(large.groupBy("a").agg(F.min("b").alias("m")), "least")
         joined = large.join(low, "a")
         small = joined.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
         new = materialise(small, "links")
         # Done when every node has one link and no smaller end is itself linked to a smaller one.
         size = new.agg(F.count("*").alias("n"), F.count_distinct("a").alias("d")).first()
         stars = size["n"] == size["d"] and new.select(F.col("b").alias("a")).join(new.select("a"), "a", "left_semi").isEmpty()
-        discard(edges)
+        for t in (edges, least, large, low):
+            discard(t)
         edges = new
         if stars:
             break

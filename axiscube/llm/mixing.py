@@ -14,7 +14,7 @@ from collections.abc import Mapping
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 LEVELS = ("domain", "lang", "source")
 BIG = "decimal(38,0)"
@@ -93,37 +93,30 @@ def mix(
     """The columns of docs, and n_tokens, epochs, take_tokens (long), of the documents that are taken: each `epochs` times whole and once more its first `take_tokens` tokens.
 
     The target is `target_tokens`, or `target_share` of all tokens. Null language, source or domain is a node of its own. Documents without tokens, null texts included,
-    are never taken. The order of a pass is the MD5 of seed, pass and id, then the id and the text's MD5; identical rows share a place.
+    are never taken. The order of a pass is the MD5 of seed, pass and id (null: of the text's MD5 instead), then the id and the text's MD5; identical rows share a place.
     Added columns replace those of their names.
     """
-    added = {
-        "_domain": domain.cast("string"),
-        "_lang": F.col(lang_col).cast("string"),
-        "_source": F.col(source_col).cast("string"),
-        "n_tokens": word_count(F.col(text_col)),
-    }
     names = [c for c in docs.columns if c not in ("n_tokens", "epochs", "take_tokens")]
-    docs = docs.select(*names).withColumns(added).where("n_tokens > 0")
-    keys = {"domain": "_domain", "lang": "_lang", "source": "_source"}
-    slim = materialise(docs.select(F.col(id_col).alias("id"), *[F.col(c).alias(k) for k, c in keys.items()], "n_tokens"), "mix-sizes")
+    # The columns of docs travel in one, so that no name of theirs clashes. Rows without an id are spread by their texts.
+    marks = F.when(F.col(id_col).isNull(), F.md5(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))).alias("mark")
+    placed = {"id": F.col(id_col), "domain": domain.cast("string"), "lang": F.col(lang_col).cast("string"), "source": F.col(source_col).cast("string"), "n_tokens": word_count(F.col(text_col))}
+    docs = docs.select(F.struct(*[F.col(c) for c in names]).alias("doc"), *[e.alias(c) for c, e in placed.items()], marks).where("n_tokens > 0")
+    slim = materialise(docs.drop("doc"), "mix-sizes")
     leaves = slim.groupBy(*LEVELS).agg(F.sum("n_tokens").alias("tokens"))
     plan = budgets(leaves, target_tokens, target_share, weights or {}, max_epochs)
     whole = F.expr("share div tokens").cast("long")
     plan = materialise(plan.withColumns({"epochs": whole, "rest": F.col("share") - whole * F.col("tokens")}).select(*LEVELS, "epochs", "rest"), "mix-budgets")
     small = plan.count() <= leaf_limit
 
-    def with_plan(df: DataFrame, table: DataFrame, left: Mapping[str, str]) -> DataFrame:
+    def with_plan(df: DataFrame, table: DataFrame) -> DataFrame:
         side = table.withColumnsRenamed({k: f"_p_{k}" for k in LEVELS})
         cond = F.lit(True)
         for k in LEVELS:
-            cond &= df[left[k]].eqNullSafe(F.col(f"_p_{k}"))
+            cond &= df[k].eqNullSafe(F.col(f"_p_{k}"))
         return df.join(F.broadcast(side) if small else side, cond).drop(*[f"_p_{k}" for k in LEVELS])
 
-    def place(i: Column) -> Column:
-        return F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("epochs").cast("string"), F.coalesce(i.cast("string"), F.lit("null"))).cast("binary"))
-
-    same = {k: k for k in LEVELS}
-    sums = with_plan(slim, plan.where("rest > 0"), same).withColumn("h", place(F.col("id")))
+    place = F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("epochs").cast("string"), F.coalesce(F.col("id").cast("string"), F.concat(F.lit("null:"), F.col("mark")))).cast("binary"))
+    sums = with_plan(slim, plan.where("rest > 0")).withColumn("h", place)
     sums = materialise(sums.groupBy(*LEVELS, "rest", F.substring("h", 1, 2).alias("b1"), F.substring("h", 3, 2).alias("b2")).agg(F.sum("n_tokens").alias("t")), "mix-buckets")
     one = _cut(sums.groupBy(*LEVELS, "rest", "b1").agg(F.sum("t").alias("t")), [*LEVELS], "b1")
     inner = sums.drop("rest").join(one.withColumnsRenamed({k: f"_p_{k}" for k in LEVELS}).withColumnRenamed("b1", "_b1"), F.expr(" and ".join([*(f"{k} <=> _p_{k}" for k in LEVELS), "b1 = _b1"])))
@@ -132,15 +125,18 @@ def mix(
     side = two.withColumnsRenamed({k: f"_c_{k}" for k in LEVELS})
     full = plan.join(side, F.expr(" and ".join(f"{k} <=> _c_{k}" for k in LEVELS)), "left").select(*LEVELS, "epochs", "cut", "room")
     full = materialise(full, "mix-cuts")
-    marked = with_plan(docs, full, keys).withColumn("_h", place(F.col(id_col)))
-    at = F.substring("_h", 1, 4)
-    names_out = [*names, "n_tokens", "epochs", "take_tokens"]
+    marked = with_plan(docs, full).withColumn("h", place)
+    at = F.substring("h", 1, 4)
+    names_out = [*[F.col(f"doc.`{c}`").alias(c) for c in names], "n_tokens", "epochs", "take_tokens"]
     sure = marked.where(F.col("cut").isNull() | (at != F.col("cut"))).withColumn("take_tokens", F.when(at < F.col("cut"), F.col("n_tokens")).otherwise(0).cast("long")).select(*names_out)
     # Only the documents of a leaf's one cut bucket, a 65,536th of it, are sorted.
-    order = Window.partitionBy("_domain", "_lang", "_source").orderBy("_h", id_col, "_m").rowsBetween(Window.unboundedPreceding, -1)
-    edge = marked.where(at == F.col("cut")).withColumn("_m", F.md5(F.col(text_col).cast("binary")))
+    order = Window.partitionBy(*LEVELS).orderBy("h", "id", "m").rowsBetween(Window.unboundedPreceding, -1)
+    edge = marked.where(at == F.col("cut")).withColumn("m", F.md5(F.col(f"doc.`{text_col}`").cast("binary")))
     before = F.coalesce(F.sum("n_tokens").over(order), F.lit(0))
     edge = edge.withColumn("take_tokens", F.greatest(F.least(F.col("room") - before, F.col("n_tokens")), F.lit(0)).cast("long")).select(*names_out)
+    discard(slim)
+    discard(sums)
+    discard(plan)
     return sure.unionByName(edge).where("epochs > 0 or take_tokens > 0")
 
 

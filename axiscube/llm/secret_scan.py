@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import crf
-from .common import map_columns, texts_of
+from .common import map_columns, one_text_each, texts_of
 from .models import fit_in_task, hash_order
 
 DIMS = 1 << 16
@@ -157,9 +157,10 @@ def fit(rows: list[tuple], most_words: int = 300_000) -> dict:
 
 
 def fit_secrets(docs: DataFrame, rows: int = 6000, words: int = 300_000, id_col: str = "doc_id", text_col: str = "text") -> dict:
-    """A model from at most `rows` documents, chosen by a hash of the id, of which about `words` words train it; only the ids are ranked and broadcast."""
+    """A model from at most `rows` documents, chosen by a hash of the id (of rows that repeat one, the least text), of which about `words` words train it; only the ids are ranked and broadcast."""
     ids = docs.select(F.col(id_col).alias("_id")).where("_id is not null").distinct().orderBy(F.xxhash64("_id"), "_id").limit(rows)
-    return fit_in_task(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id"), partial(fit, most_words=words))
+    sample = one_text_each(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(ids), "_id"))
+    return fit_in_task(sample, partial(fit, most_words=words))
 
 
 def crf_spans(texts: list[bytes], model: dict, lexicon: crf.Lexicon, caution: float = 1.0) -> list[list[tuple[int, int]]]:

@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, discard, map_columns, materialise, sliced, texts_of, trimmed
+from .common import LOWER, discard, fresh, map_columns, materialise, sliced, texts_of, trimmed
 from .components import connected_components, forest
 from .repeats import Repeats
 from pyspark.sql import types as T
@@ -96,23 +96,21 @@ def near_links(fps: DataFrame, radius: int = 3, segments: int = 2) -> DataFrame:
                         )
 
     def match(batches):
-        left = None
+        left: list[list[np.ndarray]] = []  # pieces of the run that may go on
         edges = _Edges()
         for batch in batches:
             rows = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(4)]
-            if left is not None:
-                rows = [np.concatenate(x) for x in zip(left, rows, strict=True)]
             if not len(rows[0]):
                 continue
-            last = (rows[0] == rows[0][-1]) & (rows[1] == rows[1][-1])
-            cut = int(np.argmax(last))
-            left = [x[cut:] for x in rows]
-            if cut:
-                _runs(edges, *[x[:cut] for x in rows], radius)
+            cut = int(np.argmax((rows[0] == rows[0][-1]) & (rows[1] == rows[1][-1])))
+            if cut or (left and (left[-1][0][-1], left[-1][1][-1]) != (rows[0][0], rows[1][0])):
+                _runs(edges, *[np.concatenate(x) for x in zip(*left, [x[:cut] for x in rows], strict=True)], radius)
+                left = []
+            left.append([x[cut:] for x in rows])
             if edges.size > 1 << 18:
                 edges.contract()
-        if left is not None:
-            _runs(edges, *left, radius)
+        if left:
+            _runs(edges, *[np.concatenate(x) for x in zip(*left, strict=True)], radius)
         yield from edges.batches()
 
     tables = fps.select("fp").mapInArrow(trimmed(probes), "seg tinyint, key bigint, fp bigint, stored boolean")
@@ -523,26 +521,28 @@ def near_copies(
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """docs less the documents that near_copies lists. Rows alike in id and text fall to one; rows of null ids all stay."""
-    gone = near_copies(docs, id_col=id_col, text_col=text_col, **options).select(F.col("doc_id").alias("_gone"))
-    left = docs.join(gone, docs[id_col] == F.col("_gone"), "left_anti")
-    twice = docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("_twice")).count().where("count > 1").select("_twice")
+    name = fresh(docs, "_gone")
+    gone = near_copies(docs, id_col=id_col, text_col=text_col, **options).select(F.col("doc_id").alias(name))
+    left = docs.join(gone, docs[id_col] == F.col(name), "left_anti")
+    twice = docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias(name)).agg(F.count("*").alias("_k")).where("_k > 1").select(name)
     if twice.isEmpty():
         return left
-    once = left.join(twice, left[id_col] == F.col("_twice"), "left_anti")
-    again = left.join(twice, left[id_col] == F.col("_twice"), "left_semi").dropDuplicates([id_col, text_col])
+    once = left.join(twice, left[id_col] == F.col(name), "left_anti")
+    again = left.join(twice, left[id_col] == F.col(name), "left_semi").dropDuplicates([id_col, text_col])
     return once.unionByName(again)
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """docs less all but the document of the smallest id of each class. Rows that repeat that id fall to one of them; rows of null ids stay only if no row of their class has an id."""
     classes = near_duplicate_classes(docs, id_col=id_col, **options)
-    dropped = classes.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct()
-    left = docs.join(dropped, docs[id_col].eqNullSafe(F.col("_gone")), "left_anti")
+    name = fresh(docs, "_gone")
+    dropped = classes.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias(name)).distinct()
+    left = docs.join(dropped, docs[id_col].eqNullSafe(F.col(name)), "left_anti")
     repeats = classes.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").count().where("count > 1")
     if repeats.isEmpty():
         return left
     # Rows that share an id: the identical ones, and those of one class, fall to one row.
-    twice = repeats.select(F.col("doc_id").alias("_twice"))
-    once = left.join(twice, left[id_col].eqNullSafe(F.col("_twice")), "left_anti")
-    again = left.join(twice, left[id_col].eqNullSafe(F.col("_twice")), "left_semi").dropDuplicates([id_col])
+    twice = repeats.select(F.col("doc_id").alias(name))
+    once = left.join(twice, left[id_col].eqNullSafe(F.col(name)), "left_anti")
+    again = left.join(twice, left[id_col].eqNullSafe(F.col(name)), "left_semi").dropDuplicates([id_col])
     return once.unionByName(again)

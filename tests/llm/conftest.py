@@ -34,7 +34,7 @@ def odd(spark):
     df = spark.createDataFrame(rows, SCHEMA)
     from pyspark.sql import functions as F
 
-    clash = ["n_lines", "n_dropped", "fingerprint", "component_id", "n_words", "n_hit", "items", "matches", "n_tokens", "epochs", "take_tokens", "media", "payload", "feature", "secrets", "toxic_score", "toxic_spans", "quality_score", "n_bytes"]
+    clash = ["n_lines", "n_dropped", "fingerprint", "component_id", "n_words", "n_hit", "items", "matches", "n_tokens", "epochs", "take_tokens", "media", "payload", "feature", "secrets", "toxic_score", "toxic_spans", "quality_score", "n_bytes", "_gone", "_twice", "_domain", "_lang", "_source", "_h", "_m", "_doc", "_text", "_id", "cut", "room", "h", "m", "doc", "id", "domain", "_lines", "_out", "count", "node", "first"]
     return df.withColumns({c: F.lit("old") for c in clash})
 
 
