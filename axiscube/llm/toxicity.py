@@ -2,7 +2,7 @@
 
 Labels are of documents; the tokens' labels for training are those words of toxic documents whose form or
 beginning is far more frequent there than in other documents, copies left out. Forward-backward marginals of all tokens give a document's
-expected number of toxic words and its most toxic word; a logistic curve fitted on labelled documents turns both into a score.
+expected number and share of toxic words; a logistic curve fitted on labelled documents turns them into a score.
 """
 
 from __future__ import annotations
@@ -40,7 +40,7 @@ def features(word: bytes) -> tuple[list[int], list[int], list[int]]:
     return own, [_h(b"b", word)], [_h(b"a", word)]
 
 
-def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: float = 20.0) -> set[bytes]:
+def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: float = 6.0) -> set[bytes]:
     """Word forms and beginnings (marked by a leading ^) of toxic documents that are `times` more frequent there."""
     def forms(words: list[bytes]) -> set[bytes]:
         own = set(words)
@@ -77,9 +77,9 @@ def _words(text: bytes | None) -> list[bytes]:
 
 
 def _summary(p: np.ndarray) -> tuple[float, float]:
-    """Of a document's marginals: the logit of the largest, and the log of one plus those over a half, summed."""
-    top = min(max(float(p.max()), 1e-6), 1 - 1e-6) if len(p) else 1e-6
-    return float(np.log(top / (1 - top))), float(np.log1p(p[p > 0.5].sum())) if len(p) else 0.0
+    """Of a document's marginals, the expected number of toxic words, in all and in a thousand words: logs of one plus each."""
+    many = float(p.sum())
+    return float(np.log1p(many)), float(np.log1p(1000 * many / max(1, len(p))))
 
 
 def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
@@ -144,7 +144,7 @@ def score_toxicity(docs: DataFrame, model: dict, out: str = "toxic_score", spans
         texts = texts_of(batch, text_col)
         at = _scored([_words(t) for t in texts], kept[0], model["trans"])
         curve = model["curve"]
-        z = np.array([_summary(p) for p in at]) @ curve[:2] + curve[2]
+        z = np.array([_summary(p) for p in at]) @ curve[:-1] + curve[-1]
         found = [_offsets(t, p, least) if len(p) and p.max() >= least else [] for t, p in zip(texts, at, strict=True)]
         return {out: pa.array(logistic(z), pa.float64()), spans: pa.array(found, arrow_spans)}
 
