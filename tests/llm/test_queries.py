@@ -2,18 +2,23 @@
 
 import hashlib
 import os
+import re
 import zlib
 from fractions import Fraction
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 
 import corpus_pipeline
-from axiscube.llm import mpeg_audio, queries, secret_scan
+from axiscube.llm import mpeg_audio, queries, secret_scan, token_counts
 from axiscube.llm.simhash import fingerprint
 
 
+LOW = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
 @pytest.fixture(scope="module")
 def docs(spark, sf):
     return {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
@@ -104,24 +109,102 @@ def test_op10(spark, sf, docs):
         assert (r["tail_crc32"], r["feature"], r["duration_us"]) == (zlib.crc32(payload[-16:]), feature, micros)
 
 
+def alike(a: set, b: set) -> float:
+    return len(a & b) / max(1, len(a | b))
+
+
+def shingles(text: str) -> frozenset:
+    words = re.findall(r"[^\x20\x09-\x0D]+", text.translate(LOW))
+    return frozenset(tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))) if words else frozenset()
+
+
+def windows(text: str, size: int) -> set:
+    words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.translate(LOW))
+    return {tuple(words[i : i + size]) for i in range(len(words) - size + 1)}
+
+
+def expected(rows: list[dict], toxic: set, items: list[str]) -> list[list[dict]]:
+    """What each stage but the last leaves, in plain code: rejected documents are given, as a model decides them."""
+    out = [[r for r in rows if r["doc_id"] not in toxic]]
+    keys = {r["doc_id"]: [x.strip(" \t\n\x0b\x0c\r").translate(LOW) for x in (r["text"] or "").split("\n")] for r in out[0]}
+    found, first = {}, {}
+    for i in sorted(keys):
+        for n, k in enumerate(keys[i]):
+            found.setdefault(k, set()).add(i)
+            first.setdefault(k, (i, n))
+    lines = []
+    for r in out[0]:
+        gone = {n for n, k in enumerate(keys[r["doc_id"]]) if k and len(found[k]) >= 2 and first[k] != (r["doc_id"], n)}
+        text = None if r["text"] is None else "\n".join(x for n, x in enumerate(r["text"].split("\n")) if n not in gone)
+        lines.append(r | {"text": text, "n_chars": None if text is None else len(text)})
+    out.append(lines)
+    sets = {r["doc_id"]: shingles(r["text"] or "") for r in lines}
+    copies = {i for i in sets for j in sets if j < i and (sets[i] == sets[j] or (4 * len(sets[i]) <= 5 * len(sets[j]) and 4 * len(sets[j]) <= 5 * len(sets[i]) and alike(sets[i], sets[j]) >= 0.8))}
+    out.append([r for r in lines if r["doc_id"] not in copies])
+    wanted = {}
+    for t in items:
+        n = len(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.translate(LOW)))
+        wanted.setdefault(min(10, n), set()).update(windows(t, min(10, n)) if n else ())
+    out.append([r for r in out[2] if not any(windows(r["text"] or "", n) & w for n, w in wanted.items())])
+    return out
+
+
 def test_pipeline(spark, sf, docs):
+    """Every stage against plain code on what its predecessor kept, the last against SQL, and the whole run against the stages."""
     names = [n for n, _ in corpus_pipeline.STAGES]
     assert names == ["toxicity", "line_dedup", "simhash_near_dedup", "benchmark_decontamination", "mixing"]
     table = spark.read.parquet(f"{sf}/documents.parquet")
-    at, seen = table, []
+    toxic = {r["doc_id"] for r in queries.op7_toxicity(spark, sf).where("predicted = 1").collect()}
+    items = [r["text"] or "" for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    want = expected([r.asDict() for r in table.collect()], toxic, items)
+    at = table
     from axiscube.llm.common import materialise
 
-    for name, stage in corpus_pipeline.STAGES:
+    for (name, stage), rows in zip(corpus_pipeline.STAGES, [*want, None], strict=True):
         at = materialise(stage(spark, at, sf), name)
-        if name != "mixing":
+        if rows is not None:
             assert at.columns == table.columns
-        seen.append({r["doc_id"] for r in at.select("doc_id").collect()})
-    for a, b in zip([set(docs), *seen], seen, strict=False):
-        assert b <= a and b
-    toxic = {r["doc_id"] for r in queries.op7_toxicity(spark, sf).where("predicted = 1").collect()}
-    assert seen[0] == set(docs) - toxic and seen[1] == seen[0]
+            got = {r["doc_id"]: r.asDict() for r in at.collect()}
+            assert got == {r["doc_id"]: r for r in rows} and 0 < len(got) <= len(docs)
+            last = rows
+    con = duckdb.connect()
+    con.register("documents", pa.Table.from_pylist(last))
+    cur = con.execute(queries.OP3_SQL)
+    cols = [d[0] for d in cur.description]
+    assert sorted(map(str, cur.fetchall())) == sorted(str(tuple(r)) for r in at.select(*cols).collect())
     again = corpus_pipeline.run(spark, sf)
     assert sorted(map(str, again.collect())) == sorted(map(str, at.collect()))
+    assert len(docs) > len(want[2]) > len(want[3]) > 0 and {r["text"] for r in want[0]} != {r["text"] for r in want[1]}
+
+
+LABELLED = "/root/testdata/sf0.01"
+
+
+@pytest.mark.skipif(not os.path.isdir(LABELLED), reason="no larger tables here")
+@pytest.mark.parametrize("name,label,precision,recall", [("op6_quality", "quality", 0.9, 0.9), ("op7_toxicity", "toxic", 0.9, 0.6)])
+def test_held_out_labels(name, label, precision, recall, spark):
+    """Of the labelled rows that nothing was learnt from; some toxic ones are repeated junk of one word, which no word tells."""
+    labels = spark.read.parquet(f"{LABELLED}/labels.parquet")
+    rows = queries.queries()[name](spark, LABELLED).where("held_out").join(labels, "doc_id").where(f"{label} is not null").select("predicted", label).collect()
+    hit = sum(r["predicted"] and r[label] for r in rows)
+    assert len(rows) > 80
+    assert hit >= precision * sum(r["predicted"] for r in rows) and hit >= recall * sum(r[label] for r in rows)
+
+
+@pytest.mark.skipif(not os.path.exists(queries.VOCABULARY), reason="no vocabulary files")
+def test_op9(spark, sf, docs):
+    """Every document against greedy matching that tries every length."""
+    first, later = token_counts.vocabulary(queries.VOCABULARY)
+    counts = {}
+    rows = queries.op9_token_counts(spark, sf).collect()
+    assert len(rows) == len(docs)
+    for r in rows:
+        words = re.findall(r"[^\x20\x09-\x0D]+", docs[r["doc_id"]] or "")
+        for w in words:
+            if w not in counts:
+                counts[w] = token_counts.greedy_count("▁" + w, first, later) if len(w) < 400 else token_counts.Automaton(first, later).count("▁" + w)
+        mine = [counts[w] for w in words]
+        assert (r["n_words"], r["n_tokens"], r["n_unknown"]) == (len(mine), sum(1 if c < 0 else c for c in mine), mine.count(-1))
 
 
 def test_pipeline_stages_on_odd_rows(spark, sf, odd, empty):
