@@ -1,4 +1,8 @@
-"""Linear-chain conditional random field over hashed word features: a text is one sequence, and all sequences of a batch are stepped together."""
+"""Linear-chain conditional random field over hashed word features: a text is one sequence.
+
+The recursions are over whole texts, yet not a word at a time: each sequence is cut into pieces, what a piece does to any state that enters it is worked out for all
+pieces together, the states are carried from piece to piece, and then all pieces run from the states that enter them. The result is that of one long recursion.
+"""
 
 from __future__ import annotations
 
@@ -6,70 +10,167 @@ from collections.abc import Callable
 
 import numpy as np
 
+PIECE = 64
+NEVER = -1e30
+
 
 class Layout:
-    """Steps through sequences of given lengths that lie one after the other."""
+    """Sequences of given lengths that lie one after the other, as pieces of PIECE tokens at most; pieces are ordered from long to short."""
 
     def __init__(self, lengths: np.ndarray) -> None:
         lengths = np.asarray(lengths, np.int64)
         lengths = lengths[lengths > 0]
-        starts = np.r_[0, np.cumsum(lengths)[:-1]] if len(lengths) else np.zeros(0, np.int64)
-        order = np.argsort(-lengths, kind="stable")
-        self.starts, self.lengths = starts[order], lengths[order]
+        starts = np.cumsum(lengths) - lengths
         self.n = int(lengths.sum())
-        most = int(self.lengths[0]) if len(lengths) else 0
-        self.active = np.searchsorted(-self.lengths, -np.arange(most), "left")  # sequences longer than t
         self.first = np.zeros(self.n, bool)
         self.first[starts] = True
+        count = -(-lengths // PIECE)
+        own = np.repeat(np.arange(len(lengths)), count)
+        turn = np.arange(len(own)) - np.repeat(np.cumsum(count) - count, count)
+        length = np.minimum(PIECE, lengths[own] - turn * PIECE)
+        order = np.argsort(-length, kind="stable")
+        self.begin, self.length = (starts[own] + turn * PIECE)[order], length[order]
+        self.end = self.begin + self.length - 1
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        by_turn = np.argsort(turn, kind="stable")
+        cuts = np.searchsorted(turn[by_turn], np.arange(1, int(turn.max(initial=-1)) + 1))
+        #: For each turn, the pieces that have it, and for all but the first the pieces before them.
+        self.turns = [(place[i], place[i - 1] if k else None) for k, i in enumerate(np.split(by_turn, cuts))] if len(order) else []
+        self.last = np.ones(len(order), bool)
+        for _, before in self.turns[1:]:
+            self.last[before] = False
+        most = int(self.length[0]) if len(order) else 0
+        self.active = np.searchsorted(-self.length, -np.arange(most), "left")  # pieces longer than t
 
     def steps(self):
         for t, k in enumerate(self.active.tolist()):
-            yield t, self.starts[:k] + t
+            yield t, self.begin[:k] + t
 
 
-def _lse(x: np.ndarray, axis: int) -> np.ndarray:
-    m = x.max(axis=axis, keepdims=True)
-    return np.log(np.exp(x - m).sum(axis=axis)) + m.squeeze(axis)
+def _passages(e: np.ndarray, trans: np.ndarray, layout: Layout) -> np.ndarray:
+    """(pieces, K, K): the score of the best way through each piece from a tag of its first token to one of its last, all emissions included."""
+    k = e.shape[1]
+    through = np.full((len(layout.begin), k, k), NEVER)
+    through[:, np.arange(k), np.arange(k)] = e[layout.begin]
+    for t, idx in layout.steps():
+        if t:
+            m = len(idx)
+            through[:m] = (through[:m, :, :, None] + trans[None, None]).max(axis=2) + e[idx][:, None, :]
+    return through
+
+
+def _scaled(x: np.ndarray) -> np.ndarray:
+    """Rows (or matrices) as shares; only their proportions count."""
+    return x / np.maximum(x.sum(axis=tuple(range(1, x.ndim)), keepdims=True), 1e-300)
 
 
 def forward_backward(e: np.ndarray, trans: np.ndarray, layout: Layout) -> tuple[np.ndarray, np.ndarray, float]:
-    """(marginals (n, K), expected transitions (K, K), log partition) for emission scores e."""
-    a, b = np.empty_like(e), np.zeros_like(e)
+    """(marginals (n, K), expected transitions (K, K), log partition) for emission scores e: the recursions on weights that are scaled at every step."""
+    if not len(e):
+        return np.zeros(e.shape), np.zeros(trans.shape), 0.0
+    top = e.max(axis=1, keepdims=True)
+    weight, move = np.exp(e - top), np.exp(trans - trans.max())
+    k = e.shape[1]
     steps = [idx for _, idx in layout.steps()]
+    through = np.zeros((len(layout.begin), k, k))  # of all ways from a tag of a piece's first token to one of its last
+    through[:, np.arange(k), np.arange(k)] = weight[layout.begin]
+    for idx in steps[1:]:
+        through[: len(idx)] = _scaled((through[: len(idx)] @ move) * weight[idx][:, None, :])
+    enter, leave = np.ones((len(through), k)), np.ones((len(through), k))
+    for own, before in layout.turns[1:]:
+        enter[own] = _scaled(np.einsum("pi,pij->pj", enter[before], through[before]) @ move)
+    for own, before in layout.turns[:0:-1]:
+        leave[before] = _scaled(np.einsum("pij,pj->pi", through[own], leave[own]) @ move.T)
+    a, b = np.empty_like(e), np.empty_like(e)
+    total = np.empty(len(e))
     for t, idx in enumerate(steps):
-        a[idx] = e[idx] if not t else e[idx] + _lse(a[idx - 1][:, :, None] + trans[None], 1)
-    for t in range(len(steps) - 1, 0, -1):
-        idx = steps[t]
-        b[idx - 1] = _lse(trans[None] + (e[idx] + b[idx])[:, None, :], 2)
-    log_z = _lse(a + b, 1) if len(e) else np.zeros(0)
-    marginal = np.exp(a + b - log_z[:, None])
+        got = (a[idx - 1] @ move if t else enter) * weight[idx]
+        total[idx] = got.sum(axis=1)
+        a[idx] = got / total[idx][:, None]
+    b[layout.end] = leave
+    for idx in steps[:0:-1]:
+        b[idx - 1] = _scaled((weight[idx] * b[idx]) @ move.T)
+    marginal = _scaled(a * b)
     idx = np.flatnonzero(~layout.first)
-    pairs = np.exp(a[idx - 1][:, :, None] + trans[None] + (e[idx] + b[idx])[:, None, :] - log_z[idx][:, None, None]).sum(axis=0)
-    return marginal, pairs, float(log_z[layout.first].sum()) if len(e) else 0.0
+    after = weight[idx] * b[idx]
+    each = 1 / np.maximum(((a[idx - 1] @ move) * after).sum(axis=1), 1e-300)
+    pairs = ((a[idx - 1] * each[:, None]).T @ after) * move
+    # What a piece was entered with was scaled once more.
+    begin = layout.begin[~layout.first[layout.begin]]
+    log_z = np.log(total).sum() + top.sum() + trans.max() * len(idx) + np.log((a[begin - 1] @ move).sum(axis=1)).sum()
+    return marginal, pairs, float(log_z)
 
 
 def marginals(e: np.ndarray, trans: np.ndarray, layout: Layout) -> np.ndarray:
-    """(n,) probability of tag 1 of a two-tag chain: the forward and backward recursions on odds."""
+    """(n,) probability of tag 1 of a two-tag chain: the forward and backward recursions on odds, each step of which is a fraction of linear forms."""
+    if not len(e):
+        return np.zeros(0)
     x = np.exp(np.clip(e[:, 1] - e[:, 0], -30, 30))
     (oo, oi), (io, ii) = np.exp(trans)
-    f, g = np.empty_like(x), np.ones_like(x)
     steps = [idx for _, idx in layout.steps()]
+    # Each piece as two linear forms of the odds before it (forwards: numerator over denominator) and of those after it (backwards).
+    size = len(layout.begin)
+    fwd, bwd = np.zeros((size, 2, 2)), np.zeros((size, 2, 2))
+    fwd[:] = bwd[:] = np.eye(2)
     for t, idx in enumerate(steps):
-        if t:
-            p = f[idx - 1]
-            f[idx] = x[idx] * (oi + p * ii) / (oo + p * io)
-        else:
-            f[idx] = x[idx]
-    for t in range(len(steps) - 1, 0, -1):
+        m, y = len(idx), x[idx]
+        top, low = fwd[:m, 0].copy(), fwd[:m, 1].copy()
+        fwd[:m, 0], fwd[:m, 1] = y[:, None] * (ii * top + oi * low), io * top + oo * low
+        fwd[:m] /= fwd[:m].max(axis=(1, 2), keepdims=True)
+    for t in range(len(steps) - 1, -1, -1):
         idx = steps[t]
+        m, y = len(idx), x[idx][:, None]
+        top, low = bwd[:m, 0].copy(), bwd[:m, 1].copy()
+        bwd[:m, 0], bwd[:m, 1] = ii * y * top + io * low, oi * y * top + oo * low
+        bwd[:m] /= bwd[:m].max(axis=(1, 2), keepdims=True)
+    before, after = np.empty(size), np.ones(size)  # odds at the token before each piece, and those that its last token gets from behind
+    for k, (own, prev) in enumerate(layout.turns):
+        if not k:
+            continue
+        if k == 1:
+            # What precedes the first piece is nothing: its first odds are those of its own emission.
+            start = x[layout.begin[prev]]
+            before[own] = _first_piece(start, x, layout, prev, (oo, oi, io, ii))
+        else:
+            p = before[prev]
+            before[own] = (fwd[prev, 0, 0] * p + fwd[prev, 0, 1]) / (fwd[prev, 1, 0] * p + fwd[prev, 1, 1])
+    for own, prev in layout.turns[:0:-1]:
+        g = after[own]
+        after[prev] = (bwd[own, 0, 0] * g + bwd[own, 0, 1]) / (bwd[own, 1, 0] * g + bwd[own, 1, 1])
+    f, g = np.empty_like(x), np.empty_like(x)
+    opens = layout.first[layout.begin]
+    p = np.where(opens, 0.0, before)
+    f[layout.begin] = np.where(opens, x[layout.begin], x[layout.begin] * (oi + p * ii) / (oo + p * io))
+    for idx in steps[1:]:
+        q = f[idx - 1]
+        f[idx] = x[idx] * (oi + q * ii) / (oo + q * io)
+    g[layout.end] = after
+    for idx in steps[:0:-1]:
         y = x[idx] * g[idx]
         g[idx - 1] = (io + ii * y) / (oo + oi * y)
     odds = f * g
     return odds / (1 + odds)
 
 
+def _first_piece(odds: np.ndarray, x: np.ndarray, layout: Layout, pieces: np.ndarray, rates: tuple[float, float, float, float]) -> np.ndarray:
+    """The odds at the last token of full first pieces."""
+    oo, oi, io, ii = rates
+    for t in range(1, PIECE):
+        y = x[layout.begin[pieces] + t]
+        odds = y * (oi + odds * ii) / (oo + odds * io)
+    return odds
+
+
 def viterbi(e: np.ndarray, trans: np.ndarray, layout: Layout) -> np.ndarray:
     """The best tag of each token; ties go to the smaller tag."""
+    n, k = e.shape
+    if not n:
+        return np.zeros(0, np.int64)
+    through, enter = _passages(e, trans, layout), np.zeros((len(layout.begin), k))
+    for own, before in layout.turns[1:]:
+        left = (enter[before][:, :, None] + through[before]).max(axis=1)
+        enter[own] = (left[:, :, None] + trans[None]).max(axis=1)
     best, back = np.empty_like(e), np.zeros(e.shape, np.int8)
     steps = [idx for _, idx in layout.steps()]
     for t, idx in enumerate(steps):
@@ -78,15 +179,20 @@ def viterbi(e: np.ndarray, trans: np.ndarray, layout: Layout) -> np.ndarray:
             back[idx] = s.argmax(axis=1)
             best[idx] = e[idx] + s.max(axis=1)
         else:
-            best[idx] = e[idx]
-    tags = np.zeros(len(e), np.int64)
-    for t in range(len(steps) - 1, -1, -1):
-        idx = steps[t]
-        go_on = len(steps[t + 1]) if t + 1 < len(steps) else 0  # the longer sequences come first
-        tags[idx[go_on:]] = best[idx[go_on:]].argmax(axis=1)
-        if go_on:
-            nxt = steps[t + 1]
-            tags[idx[:go_on]] = back[nxt, tags[nxt]]
+            best[idx] = e[idx] + enter
+    # Each piece is traced back from every tag that it may end with; then the ends are settled from the last piece to the first.
+    traced = np.empty(e.shape, np.int8)
+    traced[layout.end] = np.arange(k)
+    for idx in steps[:0:-1]:
+        traced[idx - 1] = np.take_along_axis(back[idx], traced[idx], axis=1)
+    ends = np.zeros(len(layout.begin), np.int64)
+    ends[layout.last] = best[layout.end[layout.last]].argmax(axis=1)
+    for own, before in layout.turns[:0:-1]:
+        head = traced[layout.begin[own], ends[own]]
+        ends[before] = (best[layout.end[before]] + trans[:, head].T).argmax(axis=1)
+    tags = np.empty(n, np.int64)
+    for idx in steps:
+        tags[idx] = traced[idx, ends[: len(idx)]]
     return tags
 
 

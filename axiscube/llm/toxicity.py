@@ -25,26 +25,44 @@ DIMS = 1 << 18
 _WORD = re.compile(rb"[^ ]+")
 
 
+_KIND = {k: crc32(k) for k in (b"w", b"p", b"s", b"b", b"a")}
+
+
 def _h(kind: bytes, x: bytes) -> int:
     return crc32(kind + x) & (DIMS - 1)
 
 
 def stems(word: bytes) -> list[bytes]:
     """Beginnings of 4 to 7 characters."""
+    if word.isascii():
+        return [word[:n] for n in range(4, min(8, len(word)))]
     w = word.decode("utf-8", "replace")
     return [w[:n].encode() for n in range(4, min(8, len(w)))]
 
 
 def features(word: bytes) -> tuple[list[int], list[int], list[int]]:
-    own = [0, _h(b"w", word), *(_h(b"p", s) for s in stems(word)), _h(b"s", word[-3:])]
-    return own, [_h(b"b", word)], [_h(b"a", word)]
+    own = [0, crc32(word, _KIND[b"w"]) & (DIMS - 1), crc32(word[-3:], _KIND[b"s"]) & (DIMS - 1)]
+    if not word.isascii():
+        own += [_h(b"p", s) for s in stems(word)]
+    elif len(word) > 4:
+        h = crc32(word[:4], _KIND[b"p"])
+        own.append(h & (DIMS - 1))
+        for i in range(4, min(7, len(word) - 1)):  # a longer beginning's checksum goes on from the shorter one's
+            h = crc32(word[i : i + 1], h)
+            own.append(h & (DIMS - 1))
+    return own, [crc32(word, _KIND[b"b"]) & (DIMS - 1)], [crc32(word, _KIND[b"a"]) & (DIMS - 1)]
 
 
 def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: float = 6.0) -> set[bytes]:
     """Word forms and beginnings (marked by a leading ^) of toxic documents that are `times` more frequent there."""
+    begun: dict[bytes, list[bytes]] = {}
+
     def forms(words: list[bytes]) -> set[bytes]:
         own = set(words)
-        return own | {b"^" + s for w in own for s in stems(w)}
+        for w in own:
+            if w not in begun:
+                begun[w] = [b"^" + s for s in stems(w)]
+        return own.union(*map(begun.__getitem__, own))
 
     toxic, others = Counter(), Counter()
     for words, t in zip(docs, y.tolist(), strict=True):
@@ -98,11 +116,12 @@ def fit(rows: list[tuple], most_words: int = 400_000) -> dict:
     words, lengths, tags = [], [], []
     order = sorted(range(len(rows)), key=lambda i: (1 - y[i], *hash_order(rows[i][0])))
     share = {1: most_words // 2, 0: most_words}  # of words, by when each class stops
+    marked = {w: int(w in marks or any(b"^" + s in marks for s in stems(w))) for i in order if y[i] for w in set(docs[i])}
     for i in order:
         if len(words) < share[int(y[i])]:
             words += docs[i]
             lengths.append(len(docs[i]))
-            tags += [int(y[i] == 1 and (w in marks or any(b"^" + s in marks for s in stems(w)))) for w in docs[i]]
+            tags += map(marked.__getitem__, docs[i]) if y[i] else [0] * len(docs[i])
     weight, trans = crf.train(words, np.array(lengths), np.array(tags, np.int64), features, DIMS, 2)
     model = {"weight": weight.astype(np.float32), "trans": trans}
     lexicon = crf.Lexicon(model["weight"], features)

@@ -43,6 +43,49 @@ def test_recursions_against_enumeration(k):
         assert np.allclose(crf.marginals(e, trans, layout), marginal[:, 1])
 
 
+@pytest.mark.parametrize("k", [2, 3])
+@pytest.mark.parametrize("piece", [1, 2, 7, 64])
+def test_pieces_change_nothing(k, piece, monkeypatch):
+    """Marginals, transitions, partition and best tags of sequences longer and shorter than a piece, against recursions a token at a time."""
+    monkeypatch.setattr(crf, "PIECE", piece)
+    r = np.random.default_rng(piece + k)
+    lengths = np.array([0, 1, 130, 7, 64, 65, 0, 128, 3, 200])
+    e, trans = 3 * r.normal(size=(lengths.sum(), k)), r.normal(size=(k, k))
+    layout = crf.Layout(lengths)
+    marginal, pairs, log_z = crf.forward_backward(e, trans, layout)
+    tags = crf.viterbi(e, trans, layout)
+
+    def lse(x, axis):
+        return np.logaddexp.reduce(x, axis=axis)
+
+    at, total, expected = 0, 0.0, np.zeros((k, k))
+    for n in lengths[lengths > 0]:
+        part = e[at : at + n]
+        a, b, v, back = [part[0]], [np.zeros(k)], [part[0]], []
+        for x in part[1:]:
+            a.append(x + lse(a[-1][:, None] + trans, 0))
+            s = v[-1][:, None] + trans
+            back.append(s.argmax(axis=0))
+            v.append(x + s.max(axis=0))
+        for x in part[:0:-1]:
+            b.append(lse(trans + (x + b[-1])[None], 1))
+        b = b[::-1]
+        z = lse(a[-1], 0)
+        total += z
+        assert np.allclose(marginal[at : at + n], np.exp(np.array(a) + np.array(b) - z))
+        for i in range(1, n):
+            expected += np.exp(a[i - 1][:, None] + trans + (part[i] + b[i])[None] - z)
+        want = [int(v[-1].argmax())]
+        for p in back[::-1]:
+            want.append(int(p[want[-1]]))
+        assert tags[at : at + n].tolist() == want[::-1]
+        at += n
+    assert np.isclose(log_z, total) and np.allclose(pairs, expected)
+    if k == 2:
+        assert np.allclose(crf.marginals(e, trans, layout), marginal[:, 1])
+    assert crf.viterbi(e[:0], trans, crf.Layout([])).shape == (0,) and crf.marginals(e[:0], trans, crf.Layout([0])).shape == (0,)
+
+
 def test_training_learns_a_chain():
     r = random.Random(1)
     words, lengths, tags = [], [], []
@@ -182,6 +225,14 @@ def test_decoded_spans_add_to_base_ones(make, odd, empty):
     assert secret_scan.find_secrets(odd, secret_scan.fit_secrets(empty)).count() == odd.count()
 
 
+def test_features_of_words():
+    for word in (b"a", b"four", b"fives", b"sevens7", b"eighteen8", "é".encode(), "çaéüöñß".encode(), b"abcdefghijkl"):
+        own, before, after = toxicity.features(word)
+        text = word.decode()
+        want = [0, toxicity._h(b"w", word), toxicity._h(b"s", word[-3:]), *(toxicity._h(b"p", text[:n].encode()) for n in range(4, min(8, len(text))))]
+        assert (sorted(own), before, after) == (sorted(want), [toxicity._h(b"b", word)], [toxicity._h(b"a", word)])
+
+
 def test_a_text_is_one_chain():
     """No cut of a long text changes its marginals, and a secret is found beside its name wherever it stands."""
     r = np.random.default_rng(3)
