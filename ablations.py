@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import os
 import sys
-import tempfile
 import time
 from pathlib import Path
 
@@ -32,11 +31,11 @@ def main() -> None:
     from axiscube.operators.base import base_cube
     from axiscube.sources import facts
     from axiscube.sources.facts import CUBES
-    from axiscube.sources.store import CubeStore
+    from axiscube.sources.store import CubeStore, work_folder
 
     spark = SparkSession.builder.master(f"local[{CPUS}]").config("spark.driver.memory", "12g").config("spark.sql.shuffle.partitions", CPUS).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    folder = tempfile.mkdtemp(prefix="ablations-")
+    folder = work_folder(spark)
 
     def say(*cells) -> None:
         print("| " + " | ".join(f"{c:.2f}" if isinstance(c, float) else str(c) for c in cells) + " |", flush=True)

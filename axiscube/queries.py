@@ -16,7 +16,7 @@ from .functions import ordinals as o
 from .measures import Measure
 from .operators import advisor, baselines, construct, costs, query, update
 from .operators.base import base_cube, densify, grid
-from .sources import facts
+from .sources import cube_format, facts, store
 from .sources.facts import CUBES, table
 from .streaming import stream
 from .techniques.core import Anchored, Local, Nested, Prefix, Raw, averaging, bit_tree, check_complete, encoding_from_hierarchy
@@ -297,6 +297,28 @@ def retract_c1(s, d):
     return update.compact(update.apply_batch(cube, spec, back), spec)
 
 
+@query_of(sql.batch_sql(sql.FACTS["c1"], 2, Q1))
+def store_layers_c1(s, d):
+    """A cube in a store: nine tenths of the orders as its first layer, the tenth held out appended as another, both compacted, its first tile written anew from all orders; then asked from the files."""
+    old, new = _held_out(s, d)
+    spec = CUBES["c1"].spec.with_encodings(*PRODUCTION_C1)
+    held = store.CubeStore(s, f"{store.work_folder(s)}/cube", tile=4096)
+    held.create(construct.build_cube(old, spec), spec)
+    held.append(update.layer_of(new, spec))
+    held.compact()
+    again = w.cube_of(s, d, "c1", PRODUCTION_C1)[0].where(F.col("addr") < 4096)
+    held.overwrite_tiles(again, held.layers()[0])
+    return w.answer_batch(held.read(), held.spec, Q1)
+
+
+@query_of(f"SELECT l.j, l.lo, count(t.j)::INT AS updates FROM ({sql.lo_sql('anchored', 2405, 49)}) l JOIN ({sql.lo_sql('anchored', 2405, 49)}) t ON l.j BETWEEN t.lo AND t.j WHERE l.j BETWEEN 900 AND 1100 GROUP BY l.j, l.lo")
+def axis_source(s, d):
+    """Stored cells of an axis from the data source, with a range filter pushed into its reader."""
+    cube_format.register(s)
+    got = s.read.format("axiscube").options(encoding="anchored", n="2405", s="49").load()
+    return got.where((F.col("j") >= 900) & (F.col("j") <= 1100)).select("j", "lo", F.col("updates").cast("int").alias("updates"))
+
+
 # competitors
 
 def _both(encs: list, direct: Callable[[DataFrame, CubeSpec], DataFrame]) -> Query:
@@ -656,6 +678,12 @@ def exactness_c1(s, d):
     return costs.max_abs_error(mine, baselines.base_range_agg_batch(base_of(s, d, "c1"), spec, w.frame(s, Q1)), ["qid"], "v_sum")
 
 
+@query_of(f"SELECT count(*)::BIGINT AS rows FROM ({sql.base_sql(sql.FACTS['c3'], 1)})")
+def run_rows_c3(s, d):
+    """Rows that a run of the base cube makes, as its measures say."""
+    return s.createDataFrame([(costs.measure_run(base_of(s, d, "c3"))["rows"],)], "rows bigint")
+
+
 # calendar workloads
 
 MONTHS = [(i, *r) for i, r in enumerate(w.aligned())]

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from axiscube.llm import decontaminate, line_dedup, mixing, simhash, toxicity
-from axiscube.llm.common import materialise
+from axiscube.llm.common import discard, materialise
 from axiscube.llm.queries import MAX_EPOCHS, TOXIC_AT, WEIGHTS, domain_of, table
 
 LINE_DOCS = 2  # documents from which a line counts as repeated
@@ -25,7 +25,7 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents less those whose five-word shingles are to four fifths those of another; by three SimHash fingerprints at three differing bits, then by prefixes of the shingles, which miss no pair."""
+    """Documents less those whose five-word shingles are to four fifths those of one of a smaller id; by three SimHash fingerprints at three differing bits, then by prefixes of the shingles, which miss no pair."""
     return simhash.drop_near_copies(docs, similarity=0.8, shingle=5, radius=3)
 
 
@@ -46,12 +46,13 @@ STAGES = [
     ("benchmark_decontamination", decontamination_stage),
     ("mixing", mixing_stage),
 ]
-#: A trained model and Hamming classes are no SQL: tests compare the stages with brute force instead.
+#: A trained model is no SQL: tests/llm/test_queries.py holds every stage against plain code on what the one before kept, and the last against SQL.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        docs = materialise(stage(spark, docs, sf_dir), name)
+        done, docs = docs, materialise(stage(spark, docs, sf_dir), name)
+        discard(done)
     return STAGES[-1][1](spark, docs, sf_dir)
