@@ -6,6 +6,7 @@ pieces together, the states are carried from piece to piece, and then all pieces
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Callable
 
 import numpy as np
@@ -243,11 +244,12 @@ def train(
     layout = Layout(lengths)
     distinct = {w: i for i, w in enumerate(dict.fromkeys(words))}
     ids = np.fromiter(map(distinct.__getitem__, words), np.int64, len(words))
-    made = [features(w) for w in distinct]
-    flat, owner = [], []
-    for role in range(3):
-        flat.append(np.array([f for m in made for f in m[role]], np.int64))
-        owner.append(np.repeat(np.arange(len(made)), [len(m[role]) for m in made]))
+    flat, owner = [array("q") for _ in range(3)], [array("q") for _ in range(3)]
+    for i, w in enumerate(distinct):
+        for role, f in enumerate(features(w)):
+            flat[role].extend(f)
+            owner[role].extend([i] * len(f))
+    flat, owner = ([np.frombuffer(x, np.int64) for x in xs] for xs in (flat, owner))
     weight, trans = np.zeros((dims, k)), np.zeros((k, k))
     square, square_t = np.full((dims, k), 1e-8), np.full((k, k), 1e-8)
     joined = np.flatnonzero(~layout.first)
@@ -260,7 +262,7 @@ def train(
         return np.stack([np.bincount(role, values[:, c], rows) for c in range(k)], axis=1)
 
     for _ in range(rounds):
-        table = [summed(o, weight[f], len(made)) for f, o in zip(flat, owner, strict=True)]
+        table = [summed(o, weight[f], len(distinct)) for f, o in zip(flat, owner, strict=True)]
         e = table[0][ids]
         e[joined] += table[1][ids[joined - 1]]
         e[joined - 1] += table[2][ids[joined]]
@@ -269,7 +271,7 @@ def train(
         marginal, pairs, _ = forward_backward(e, trans, layout)
         diff = truth - marginal
         grad = -ridge * len(words) * 1e-3 * weight
-        for role, rows in enumerate((summed(ids, diff, len(made)), summed(ids[joined - 1], diff[joined], len(made)), summed(ids[joined], diff[joined - 1], len(made)))):
+        for role, rows in enumerate((summed(ids, diff, len(distinct)), summed(ids[joined - 1], diff[joined], len(distinct)), summed(ids[joined], diff[joined - 1], len(distinct)))):
             grad += summed(flat[role], rows[owner[role]], dims)
         if extra is not None:
             grad += summed(extra, diff, dims)

@@ -221,4 +221,4 @@ def find_secrets(docs: DataFrame, model: dict, out: str = "secrets", text_col: s
             rows.append([{"kind": k, "start": x, "end": y} for k, x, y in sorted(spans, key=lambda p: (p[1], (*KINDS, "crf").index(p[0]), p[2]))])
         return {out: pa.array(rows, kind)}
 
-    return map_columns(docs, work, {out: T.ArrayType(SPAN)}, 2 << 20)
+    return map_columns(docs, work, {out: T.ArrayType(SPAN)}, 1 << 20)

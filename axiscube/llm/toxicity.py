@@ -55,14 +55,9 @@ def features(word: bytes) -> tuple[list[int], list[int], list[int]]:
 
 def _suspicious(docs: list[list[bytes]], y: np.ndarray, least: int = 5, times: float = 6.0) -> set[bytes]:
     """Word forms and beginnings (marked by a leading ^) of toxic documents that are `times` more frequent there."""
-    begun: dict[bytes, list[bytes]] = {}
-
     def forms(words: list[bytes]) -> set[bytes]:
         own = set(words)
-        for w in own:
-            if w not in begun:
-                begun[w] = [b"^" + s for s in stems(w)]
-        return own.union(*map(begun.__getitem__, own))
+        return own | {b"^" + s for w in own for s in stems(w)}
 
     toxic, others = Counter(), Counter()
     for words, t in zip(docs, y.tolist(), strict=True):
@@ -167,7 +162,7 @@ def score_toxicity(docs: DataFrame, model: dict, out: str = "toxic_score", spans
         found = [_offsets(t, p, least) if len(p) and p.max() >= least else [] for t, p in zip(texts, at, strict=True)]
         return {out: pa.array(logistic(z), pa.float64()), spans: pa.array(found, arrow_spans)}
 
-    return map_columns(docs, work, {out: T.DoubleType(), spans: SPANS}, 2 << 20)
+    return map_columns(docs, work, {out: T.DoubleType(), spans: SPANS}, 1 << 20)
 
 
 def _offsets(text: bytes, p: np.ndarray, least: float) -> list[dict]:
