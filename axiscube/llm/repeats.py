@@ -76,9 +76,10 @@ def _twice_filter(rows: DataFrame, hashes: Hashes, bits: int) -> np.ndarray:
     if fan > 1:
         merged = merged.groupBy("piece").applyInArrow(_merge, shape)
     out = np.zeros(bits // 8, np.uint8)
-    for row in merged.select("piece", "twice").toLocalIterator():  # bits / 8 bytes in all at most
-        piece = np.frombuffer(zlib.decompress(bytes(row["twice"])), np.uint8)
-        out[row["piece"] * PIECE_BYTES : row["piece"] * PIECE_BYTES + len(piece)] = piece
+    got = merged.select("piece", "twice").toArrow()  # bits / 8 bytes in all at most
+    for at, twice in zip(got["piece"].to_pylist(), got["twice"].to_pylist(), strict=True):
+        piece = np.frombuffer(zlib.decompress(twice), np.uint8)
+        out[at * PIECE_BYTES : at * PIECE_BYTES + len(piece)] = piece
     return out
 
 

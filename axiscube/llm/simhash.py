@@ -352,8 +352,9 @@ def _bits_of(ids: DataFrame, most: int = 1 << 28) -> np.ndarray:
     place = ids.select(F.col("p").bitwiseAND(F.lit(bits - 1)).alias("p")).distinct()
     made = place.select(F.shiftright("p", 19).alias("piece"), F.col("p").bitwiseAND(F.lit((1 << 19) - 1)).alias("at"))
     out = np.zeros(bits // 8, np.uint8)
-    for r in made.groupBy("piece").applyInArrow(piece, "piece bigint, bits binary").toLocalIterator():  # bits / 8 bytes in all at most
-        out[r["piece"] << 16 : (r["piece"] + 1) << 16] = np.frombuffer(bytes(r["bits"]), np.uint8)
+    got = made.groupBy("piece").applyInArrow(piece, "piece bigint, bits binary").toArrow()  # bits / 8 bytes in all at most
+    for at, bits in zip(got["piece"].to_pylist(), got["bits"].to_pylist(), strict=True):
+        out[at << 16 : (at + 1) << 16] = np.frombuffer(bits, np.uint8)
     return out
 
 
