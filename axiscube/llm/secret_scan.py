@@ -64,6 +64,20 @@ def _shape(w: str) -> str:
 _EDGE_BYTES = _EDGE.encode()
 
 
+def _plain_form(core: bytes, size: int) -> tuple | None:
+    """The form of a short word of letters in one of the usual cases, without a look at each letter; None for others."""
+    if len(core) >= 16:
+        return None
+    w = core if core.isascii() else core.decode("utf-8", "replace")
+    if not w.isalpha():
+        return None
+    if w.islower():
+        return ("a", size, 1, "", False, 0)
+    if w.isupper():
+        return ("A", size, 1, "", False, 0)
+    return ("Aa", size, 2, "", False, 0) if w.istitle() else None
+
+
 class WordFeatures:
     """Features of words as themselves and as neighbours. Words of one form share their features; a name counts only if it is one of `names`, those that stood in or beside marked tokens in training."""
 
@@ -76,9 +90,8 @@ class WordFeatures:
         name = re.split(rb"[:=\"']", core, maxsplit=1)[0].lower() if b"=" in core or b":" in core else core.lower()
         name = name if name in self.names else b""
         size = min(len(core) // 4, 12)
-        if core.isalpha() and core.islower() and len(core) < 16:
-            form = ("a", size, 1, "", False, 0)
-        else:
+        form = _plain_form(core, size)
+        if form is None:
             w = core.decode("utf-8", "replace")
             kinds = sum((any(c.islower() for c in w), any(c.isupper() for c in w), any(c.isdigit() for c in w), any(not c.isalnum() for c in w)))
             odd = len(w) >= 16 and all(c in "0123456789abcdef" for c in w)

@@ -225,6 +225,13 @@ def test_decoded_spans_add_to_base_ones(make, odd, empty):
     assert secret_scan.find_secrets(odd, secret_scan.fit_secrets(empty)).count() == odd.count()
 
 
+def test_plain_forms_are_the_general_ones(monkeypatch):
+    words = ["word", "Word", "WORD", "wOrd", "élan", "Élan", "ÉLAN", "a", "A", "éa", "x1", "a-b", "(word)", "Word.", "abcdefghijklmnopq", "Ünderscore_", "straße", ""]
+    fast = [secret_scan.WordFeatures(frozenset({b"word"}))(w.encode()) for w in words]
+    monkeypatch.setattr(secret_scan, "_plain_form", lambda core, size: None)
+    assert fast == [secret_scan.WordFeatures(frozenset({b"word"}))(w.encode()) for w in words]
+
+
 def test_features_of_words():
     for word in (b"a", b"four", b"fives", b"sevens7", b"eighteen8", "é".encode(), "çaéüöñß".encode(), b"abcdefghijkl"):
         own, before, after = toxicity.features(word)
