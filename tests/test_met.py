@@ -15,10 +15,11 @@ from axiscube.techniques.core import Anchored, Local, Nested, Prefix, Raw
 
 # Rows that the thinned tables keep.
 KEPT = {
+    "part": "p_size % 8 not in (1, 4) and p_brand <> 'Brand#13'",
     "orders": "month(o_orderdate) in (2, 3, 7) and year(o_orderdate) not in (1996, 1997)",
     "lineitem": "day(l_shipdate) <= 9 and month(l_shipdate) in (2, 3, 7) and l_quantity not in (1, 17, 50) and l_discount > 0.02",
 }
-QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source"]
+QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs"]
 
 
 @pytest.fixture(scope="module")
