@@ -8,18 +8,21 @@ import pytest
 from pyspark.sql import functions as F
 
 from axiscube import queries as q
-from axiscube.operators import advisor, costs
-from axiscube.operators.base import places
 from axiscube.domain import CubeSpec, axes
+from axiscube.operators import advisor, baselines, costs
+from axiscube.operators.base import base_cube, places
+from axiscube.sources import facts
 from axiscube.techniques.core import Anchored, Local, Nested, Prefix, Raw
+from helpers import same
 
 # Rows that the thinned tables keep.
 KEPT = {
+    "customer": "c_nationkey not in (1, 6, 20) and c_custkey % 3 = 0",
     "part": "p_size % 8 not in (1, 4) and p_brand <> 'Brand#13'",
     "orders": "month(o_orderdate) in (2, 3, 7) and year(o_orderdate) not in (1996, 1997)",
     "lineitem": "day(l_shipdate) <= 9 and month(l_shipdate) in (2, 3, 7) and l_quantity not in (1, 17, 50) and l_discount > 0.02",
 }
-QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs"]
+QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs", "band_touched_c5"]
 
 
 @pytest.fixture(scope="module")
@@ -49,18 +52,18 @@ def test_results_follow_the_table(spark, sf, thin, name):
 
 def test_met_costs(spark):
     """Places 0, 2, 3 and 7 of ten hold facts, so many that sums of pairs leave a bigint."""
-    facts = {0: 3, 2: 3_000_000_000, 3: 1, 7: 4_000_000_000}
-    held = spark.createDataFrame([("a", c, k) for c, k in facts.items()] + [("other", 1, 5)], "axis string, c int, facts bigint")
+    many = {0: 3, 2: 3_000_000_000, 3: 1, 7: 4_000_000_000}
+    held = spark.createDataFrame([("a", c, k) for c, k in many.items()] + [("other", 1, 5)], "axis string, c int, facts bigint")
     encs = [Raw(10), Prefix(10), Anchored(10), Nested(10), Local(10)]
     got = {r["choice"]: r for r in costs.met_costs(held, [("a", e) for e in encs]).collect()}
     assert len(got) == 5
     for e in encs:
-        ranges = [(len(e.needed_for(x, y)), facts[x] * facts[y]) for x, y in combinations_with_replacement(facts, 2)]
-        changes = [(len(e.touched_by(u)), k) for u, k in facts.items()]
+        ranges = [(len(e.needed_for(x, y)), many[x] * many[y]) for x, y in combinations_with_replacement(many, 2)]
+        changes = [(len(e.touched_by(u)), k) for u, k in many.items()]
         r = got[e.describe()]
         assert (r["worst_query"], r["worst_update"]) == (max(c for c, _ in ranges), max(c for c, _ in changes))
         assert r["avg_query"] == pytest.approx(sum(c * k for c, k in ranges) / sum(k for _, k in ranges), rel=1e-12)
-        assert r["avg_update"] == pytest.approx(sum(c * k for c, k in changes) / sum(facts.values()), rel=1e-12)
+        assert r["avg_update"] == pytest.approx(sum(c * k for c, k in changes) / sum(many.values()), rel=1e-12)
 
 
 def test_places_and_advice_by_facts(spark):
@@ -71,3 +74,14 @@ def test_places_and_advice_by_facts(spark):
     assert {tuple(r) for r in met.collect()} == {("day", 63, 3), ("kind", 0, 1), ("kind", 1, 2)}
     choice = advisor.advise(spark, spec, queries_per_update=0.001, choices={"day": [Prefix(64), Anchored(64)]}, met=met).where(F.col("choice1") == Prefix(64).describe())
     assert choice.agg(F.min("update_cost")).first()[0] == 1.0
+
+
+def test_band_fan_out_adds_up(spark, sf):
+    """Changes by all customers, summed by cell, are the band cube; each source cell changes what it is counted to change."""
+    c = facts.CUBES["c5"]
+    base, bands = base_cube(c.facts(spark, sf), c.spec), baselines.Bands(c.spec, [(5, 5), (1, 5)])
+    fan = bands.fan_out(base)
+    cube = fan.groupBy("addr", *c.spec.coords).agg(*[F.sum(v).alias(v) for v in c.spec.values])
+    assert same(cube, bands.cube(base).where(F.col("addr").isin([r["addr"] for r in cube.collect()])))
+    counted = bands.update_costs()
+    assert all(counted[r["u1"], r["u2"]] == r["count"] for r in fan.groupBy("u1", "u2").count().collect())
