@@ -18,11 +18,12 @@ from helpers import same
 # Rows that the thinned tables keep.
 KEPT = {
     "customer": "c_nationkey not in (1, 6, 20) and c_custkey % 3 = 0",
+    "events": "hour(ts) in (3, 4, 11, 20) and minute(ts) > 20",
     "part": "p_size % 8 not in (1, 4) and p_brand <> 'Brand#13'",
     "orders": "month(o_orderdate) in (2, 3, 7) and year(o_orderdate) not in (1996, 1997)",
     "lineitem": "day(l_shipdate) <= 9 and month(l_shipdate) in (2, 3, 7) and l_quantity not in (1, 17, 50) and l_discount > 0.02",
 }
-QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs", "band_touched_c5", "complete_encodings"]
+QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs", "band_touched_c5", "complete_encodings", "cost_local_family"]
 
 
 @pytest.fixture(scope="module")
