@@ -149,8 +149,9 @@ def test_selection_example():
         assert (costs.worst_query(encs), costs.worst_update(encs)) == (16 * k * k, n * k * k)
 
 
-def test_cost_report_holds(spark):
-    assert q.queries()["cost_report"](spark, "").where("not holds").isEmpty()
+def test_cost_report_holds(spark, sf):
+    got = q.queries()["cost_report"](spark, sf)
+    assert got.where("not holds").isEmpty() and got.select("axis").distinct().count() == len(q.REPORT)
 
 
 # A nine by nine grid, and what blocks of three on both axes make of it along rows and then along columns.
