@@ -23,7 +23,7 @@ KEPT = {
     "orders": "month(o_orderdate) in (2, 3, 7) and year(o_orderdate) not in (1996, 1997)",
     "lineitem": "day(l_shipdate) <= 9 and month(l_shipdate) in (2, 3, 7) and l_quantity not in (1, 17, 50) and l_discount > 0.02",
 }
-QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs", "band_touched_c5", "complete_encodings", "cost_local_family", "cost_report", "cost_section5_pairs", "cost_selection_example"]
+QUERIES = ["advise_c2", "aligned_vs_unaligned_cost", "avg_cost_axes", "axis_source", "band_costs", "band_touched_c5", "complete_encodings", "cost_local_family", "cost_report", "cost_section5_pairs", "cost_selection_example", "cost_table_1d"]
 
 
 @pytest.fixture(scope="module")
