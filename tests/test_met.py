@@ -67,6 +67,29 @@ def test_met_costs(spark):
         assert r["avg_update"] == pytest.approx(sum(c * k for c, k in changes) / sum(many.values()), rel=1e-12)
 
 
+def test_cost_report_has_every_axis(spark, sf):
+    """Of each cube, also axes of 720 to 2500 cells, and those of two, where no form is published."""
+    got = q.queries()["cost_report"](spark, sf).collect()
+    assert {(r["axis"], r["n"]) for r in got} == {(f"{k}.{a.name}", a.n) for k, c in facts.CUBES.items() for a in c.spec.axes}
+    assert len(got) == 5 * len({r["axis"] for r in got}) and {r["n"] for r in got if r["holds"] is None} == {2}
+    lines = facts.CUBES["c3"].facts(spark, sf).agg(F.min("c1"), F.max("c1")).first()
+    assert [(r["worst_query"], r["worst_update"]) for r in got if r["axis"] == "c3.ship_day" and r["technique"] == "raw"] == [(lines[1] - lines[0] + 1, 1)]
+
+
+def test_met_costs_of_long_axes_in_pieces(spark):
+    """Every range of 400 cells is counted, though tasks take two starts each; sums of reads leave a bigint."""
+    many = {c: 1 + (c * 7919 % 13) * 200_000_000_000_000 for c in range(400) if c % 3}
+    held = spark.createDataFrame([("a", c, k) for c, k in many.items()], "axis string, c int, facts bigint")
+    encs = [Raw(400), Prefix(400), Anchored(400), Nested(400), Local(400)]
+    got = {r["choice"]: r for r in costs.met_costs(held, [("a", e) for e in encs], entries=802).collect()}
+    for e in encs:
+        reads, ups, r = e.range_costs(), e.update_costs(), got[e.describe()]
+        ranges = [(int(reads[x, y]), many[x] * many[y]) for x, y in combinations_with_replacement(many, 2)]
+        assert (r["worst_query"], r["worst_update"]) == (max(c for c, _ in ranges), max(ups[u] for u in many))
+        assert r["avg_query"] == pytest.approx(sum(c * k for c, k in ranges) / sum(k for _, k in ranges), rel=1e-12)
+        assert r["avg_update"] == pytest.approx(sum(int(ups[u]) * k for u, k in many.items()) / sum(many.values()), rel=1e-12)
+
+
 def test_places_and_advice_by_facts(spark):
     """Facts on the last day alone: running sums cost one change a fact, though a change of any day costs many on average."""
     spec = CubeSpec(axes(("day", 64), ("kind", 2)), ())
